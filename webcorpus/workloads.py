@@ -1,0 +1,4 @@
+"""The registered queries of the corpus engine and their SQL."""
+
+QUERIES: dict = {}
+ORACLES: dict = {}
