@@ -127,8 +127,8 @@ def nearest(
     id_col: str = "vec_id",
     k: int = 5,
     cells: int = 64,
-    probes: int = 24,
-    rerank: int = 200,
+    probes: int = 48,
+    rerank: int = 32,
     sample: int = 10_000,
     block_rows: int = 4096,
     eta: float = 4.0,
@@ -183,7 +183,7 @@ def nearest(
             return pa.table({"query_id": pa.array([], pa.int64()), "_id": pa.array([], pa.int64()), "score": pa.array([], pa.float64())})
         order = np.argsort(ids, kind="stable")
         ids, vectors = ids[order], vectors[order]
-        raw = left.column("_v").take(pa.array(order)).to_pylist()
+        raw = np.array(left.column("_v").take(pa.array(order)).to_pylist(), np.float64)
         packed = np.stack([np.frombuffer(c, np.uint8) for c in left.column("_codes").to_pylist()])[order]
         qs, ps, ss = [], [], []
         for at in range(0, right.num_rows, 256):
@@ -194,7 +194,7 @@ def nearest(
             top = np.argsort(-rough, axis=1, kind="stable")[:, :rerank] if rerank < len(ids) else np.tile(np.arange(len(ids)), (len(vq), 1))
             for r, (qid, v) in enumerate(zip(asked_ids.tolist(), vq)):
                 some = np.sort(top[r][np.isfinite(rough[r][top[r]])])
-                x, y = np.array([raw[i] for i in some], np.float64).reshape(len(some), -1), np.array(v, np.float64)
+                x, y = raw[some], np.array(v, np.float64)
                 score = (x * y).sum(axis=1) / (np.sqrt((x * x).sum(axis=1)) * np.sqrt((y * y).sum()))
                 best = np.lexsort((ids[some], -score))[:k]
                 qs += [qid] * len(best)
