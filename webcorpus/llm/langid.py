@@ -184,7 +184,7 @@ class LanguageModel:
             self._c_ids: dict[str, int] = {}
             self._c_scores, self._c_letters = np.zeros((0, len(self.langs)), np.float32), np.zeros(0, np.float32)
         ids = self._c_ids
-        new = sorted(set().union(*split) - ids.keys()) if split else []
+        new = sorted(w for w in set().union(*split) if w not in ids)
         if new:
             cores = [core(w) for w in new]
             self._c_scores = np.vstack([self._c_scores, self.word_scores(cores)])

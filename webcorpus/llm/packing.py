@@ -87,7 +87,9 @@ class ChunkTokenizer:
         split = [t.replace("\n", " ").split(" ") for t in texts]
         new, old = self.new, self.old
         missing = []
-        for chunk in set().union(*split) - new.keys() if split else ():
+        for chunk in set().union(*split):
+            if chunk in new:
+                continue
             got = old.get(chunk)
             if got is None:
                 missing.append(chunk)
