@@ -39,11 +39,6 @@ _LOWER = bytes(range(97, 123))
 _FOLD = bytes.maketrans(_UPPER, _LOWER)
 
 
-def words_of(text: str) -> list[bytes]:
-    """Words between blanks, with A-Z lowered."""
-    return text.encode("utf-8", "surrogatepass").translate(_FOLD).split()  # bytes split at 0x20 and 0x09-0x0D
-
-
 _MIX = [np.uint64(x) for x in (0xBF58476D1CE4E5B9, 0x94D049BB133111EB)]
 
 
@@ -53,41 +48,83 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-class WordHashes:
-    """64-bit hashes of words, remembered per worker up to a bound."""
-
-    limit = 500_000
-
-    def __init__(self):
-        self.known: dict[bytes, int] = {}
-
-    def __call__(self, words: list[bytes]) -> np.ndarray:
-        known = self.known
-        if len(known) > self.limit:
-            known.clear()
-        for w in words:
-            if w not in known:
-                known[w] = xxhash.xxh3_64_intdigest(w)
-        return np.fromiter(map(known.__getitem__, words), np.uint64, len(words))
-
-
-_hashes = WordHashes()
+#: Bytes of text that are hashed at once.
+HASH_BYTES = 1 << 19
+_BASE = 0x9E3779B97F4A7C15
+_LETTERS = np.random.default_rng(17).integers(0, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+_powers: list[np.ndarray] = []
+
+
+def _base_powers(n: int) -> list[np.ndarray]:
+    """Powers of an odd base and of its inverse, modulo 2^64."""
+    if not _powers or len(_powers[0]) < n:
+        size = max(n, HASH_BYTES + 4096)
+        with np.errstate(over="ignore"):
+            for k, b in enumerate((_BASE, pow(_BASE, -1, 1 << 64))):
+                steps = np.full(size, b, np.uint64)
+                steps[0] = 1
+                _powers[k : k + 1] = [np.cumprod(steps, dtype=np.uint64)]
+    return _powers
+
+
+def _word_hashes(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """64-bit hashes of all words of the texts behind each other, and every text's number of words.
+
+    A word's hash is its polynomial in a fixed base over random values of its bytes, mixed: a difference of two prefix
+    sums, so that no word is touched by itself.
+    """
+    data = np.frombuffer(b" " + b" ".join(texts) + b" ", np.uint8)
+    blank = (data == 32) | ((data >= 9) & (data <= 13))
+    edge = np.flatnonzero(blank[1:] != blank[:-1]) + 1
+    starts, ends = edge[::2], edge[1::2]
+    up, down = _base_powers(len(data) + 1)
+    with np.errstate(over="ignore"):
+        sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(_LETTERS[data] * up[: len(data)], dtype=np.uint64)])
+        hashes = _mix((sums[ends] - sums[starts]) * down[starts] + (ends - starts).astype(np.uint64))
+    first = 1 + np.cumsum([0, *(len(t) + 1 for t in texts)])
+    return hashes, np.diff(np.searchsorted(starts, first))
+
+
+def shingle_sets(texts: list[str], words: int) -> list[np.ndarray]:
+    """Per text the sorted distinct 64-bit hashes of its shingles."""
+    out: list[np.ndarray] = []
+    group: list[bytes] = []
+    size = 0
+
+    def flush() -> None:
+        h, counts = _word_hashes(group)
+        n = max(0, len(h) - words + 1)
+        rolled = np.zeros(n, np.uint64)
+        with np.errstate(over="ignore"):
+            for j in range(words):
+                rolled = _mix(rolled * np.uint64(_BASE) + h[j : j + n] + np.uint64(j + 1))
+            at = 0
+            for k in counts.tolist():
+                if k >= words:
+                    out.append(np.unique(rolled[at : at + k - words + 1]))
+                elif k:
+                    one = np.zeros(1, np.uint64)
+                    for j in range(k):
+                        one = _mix(one * np.uint64(_BASE) + h[at + j] + np.uint64(j + 1))
+                    out.append(_mix(one ^ np.uint64(k)))
+                else:
+                    out.append(np.zeros(0, np.uint64))
+                at += k
+
+    for text in texts:
+        raw = text.encode("utf-8", "surrogatepass").translate(_FOLD)
+        if group and size + len(raw) > HASH_BYTES:
+            flush()
+            group, size = [], 0
+        group.append(raw)
+        size += len(raw)
+    if group:
+        flush()
+    return out
 
 
 def shingle_set(text: str, words: int) -> np.ndarray:
-    """Sorted distinct 64-bit hashes of the text's shingles."""
-    parts = words_of(text)
-    if not parts:
-        return np.zeros(0, np.uint64)
-    h = _hashes(parts)
-    n = max(1, len(h) - words + 1)
-    out = np.zeros(n, np.uint64)
-    with np.errstate(over="ignore"):
-        for j in range(min(words, len(h))):
-            out = _mix(out * np.uint64(0x9E3779B97F4A7C15) + h[j : j + n] + np.uint64(j + 1))
-        if len(h) < words:
-            out = _mix(out ^ np.uint64(len(h)))
-    return np.unique(out)
+    return shingle_sets([text], words)[0]
 
 
 def _permutations(seed: int = 5) -> tuple[np.ndarray, np.ndarray]:
@@ -134,7 +171,7 @@ def signatures(df: DataFrame, text_col: str, id_col: str, words: int) -> DataFra
     lanes = SYMBOLS // 4
 
     def run(texts, part):
-        sets = [shingle_set(t, words) for t in texts]
+        sets = shingle_sets(texts, words)
         sigs = np.stack([signature(s) for s in sets]) if sets else np.zeros((0, SYMBOLS), np.uint16)
         lane = sigs.view(np.int64)
         keys = [xxhash.xxh3_128_digest(s.tobytes()) for s in sets]
