@@ -31,8 +31,10 @@ CHUNKS, CHUNK, ERRORS = 8, 5, 1
 SYMBOLS = CHUNKS * CHUNK
 #: Largest signature distance that the index is sure to find.
 MAX_DISTANCE = CHUNKS * (ERRORS + 1) - 1
-#: Pairs whose signatures differ in more symbols aren't compared on full sets; at similarity 0.8, 8 of 40 differ on average.
-SIEVE = 26
+#: Symbols of 8 bits that only the sieve reads. Of all ``SYMBOLS + MORE`` symbols, 24 differ on average at similarity 0.8, with a
+#: standard deviation of 4.4; pairs in which more than ``SIEVE`` differ aren't compared on full sets.
+MORE, SIEVE = 80, 45
+LANES = SYMBOLS // 4 + MORE // 8
 
 _UPPER = bytes(range(65, 91))
 _LOWER = bytes(range(97, 123))
@@ -129,31 +131,32 @@ def shingle_set(text: str, words: int) -> np.ndarray:
 
 def _permutations(seed: int = 5) -> tuple[np.ndarray, np.ndarray]:
     r = np.random.default_rng(seed)
-    return r.integers(1, 1 << 32, SYMBOLS, dtype=np.uint64).astype(np.uint32) | np.uint32(1), r.integers(0, 1 << 32, SYMBOLS, dtype=np.uint64).astype(np.uint32)
+    n = SYMBOLS + MORE
+    return r.integers(1, 1 << 32, n, dtype=np.uint64).astype(np.uint32) | np.uint32(1), r.integers(0, 1 << 32, n, dtype=np.uint64).astype(np.uint32)
 
 
 _A, _B = _permutations()
 
 
 def signature(hashes: np.ndarray) -> np.ndarray:
-    """``SYMBOLS`` MinHash symbols of 16 bits."""
+    """Bytes of one MinHash signature: ``SYMBOLS`` symbols of 16 bits, then ``MORE`` of 8."""
     low, high = (hashes & np.uint64(0xFFFFFFFF)).astype(np.uint32), (hashes >> np.uint64(32)).astype(np.uint32)
-    best = np.full(SYMBOLS, 0xFFFFFFFF, np.uint32)
-    for at in range(0, len(low), 4096):
-        x = low[None, at : at + 4096] * _A[:, None]
-        x ^= (high[None, at : at + 4096] + _B[:, None])
+    best = np.full(SYMBOLS + MORE, 0xFFFFFFFF, np.uint32)
+    for at in range(0, len(low), 1024):
+        x = low[None, at : at + 1024] * _A[:, None]
+        x ^= (high[None, at : at + 1024] + _B[:, None])
         x *= np.uint32(0x85EBCA6B)
         x ^= x >> np.uint32(15)
         x *= np.uint32(0xC2B2AE35)
         np.minimum(best, x.min(axis=1), out=best)
     best ^= best >> np.uint32(16)
     best *= np.uint32(0x7FEB352D)  # the smallest values have like high bits
-    return (best >> np.uint32(16)).astype(np.uint16)
+    return np.concatenate([(best[:SYMBOLS] >> np.uint32(16)).astype(np.uint16).view(np.uint8), (best[SYMBOLS:] >> np.uint32(24)).astype(np.uint8)])
 
 
 def index_keys(sig: np.ndarray) -> np.ndarray:
-    """Keys of signatures (n, SYMBOLS): (n, CHUNKS * CHUNK) 64-bit values, one per chunk and left-out symbol."""
-    parts = sig.reshape(len(sig), CHUNKS, CHUNK).astype(np.uint64)
+    """Keys of signatures (n, bytes): (n, CHUNKS * CHUNK) 64-bit values, one per chunk and left-out symbol."""
+    parts = np.ascontiguousarray(sig[:, : 2 * SYMBOLS]).view(np.uint16).reshape(len(sig), CHUNKS, CHUNK).astype(np.uint64)
     out = np.empty((len(sig), CHUNKS, CHUNK), np.uint64)
     with np.errstate(over="ignore"):
         for left_out in range(CHUNK):
@@ -167,12 +170,12 @@ def index_keys(sig: np.ndarray) -> np.ndarray:
 
 
 def signatures(df: DataFrame, text_col: str, id_col: str, words: int) -> DataFrame:
-    """Rows (_id, _n, _set, _sig, _l0.._l9): size and hash of the set, signature as bytes and as 64-bit lanes."""
-    lanes = SYMBOLS // 4
+    """Rows (_id, _n, _set, _l0, _l1, ...): size and hash of the set, and the signature in lanes of 64 bits."""
+    lanes = LANES
 
     def run(texts, part):
         sets = shingle_sets(texts, words)
-        sigs = np.stack([signature(s) for s in sets]) if sets else np.zeros((0, SYMBOLS), np.uint16)
+        sigs = np.stack([signature(s) for s in sets]) if sets else np.zeros((0, 8 * LANES), np.uint8)
         lane = sigs.view(np.int64)
         keys = [xxhash.xxh3_128_digest(s.tobytes()) for s in sets]
         return [part.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array(keys, pa.binary()), *(pa.array(lane[:, i]) for i in range(lanes))]
@@ -190,7 +193,7 @@ def _keys_of(reps: DataFrame) -> DataFrame:
     def run(batches):
         for b in batches:
             sig = np.stack([b.column(1 + i).to_numpy() for i in range(lanes)], axis=1)
-            keys = index_keys(np.ascontiguousarray(sig).view(np.uint16))
+            keys = index_keys(np.ascontiguousarray(sig).view(np.uint8))
             rows = np.repeat(np.arange(b.num_rows), keys.shape[1])
             yield pa.RecordBatch.from_arrays([pa.array(keys.ravel()), b.column(0).take(pa.array(rows))], names=["_key", "_doc"])
 
@@ -200,11 +203,12 @@ def _keys_of(reps: DataFrame) -> DataFrame:
 def _distance(a: str, b: str):
     """Symbols in which two signatures differ, from their lanes, inside generated code."""
     total = F.lit(0)
-    for i in range(SYMBOLS // 4):
+    for i in range(LANES):
         x = F.col(f"{a}._l{i}").bitwiseXOR(F.col(f"{b}._l{i}"))
-        for shift in (8, 4, 2, 1):
+        wide = i < SYMBOLS // 4
+        for shift in (8, 4, 2, 1)[not wide :]:
             x = x.bitwiseOR(F.shiftrightunsigned(x, shift))
-        total = total + F.bit_count(x.bitwiseAND(F.lit(0x0001000100010001)))
+        total = total + F.bit_count(x.bitwiseAND(F.lit(0x0001000100010001 if wide else 0x0101010101010101)))
     return total
 
 
@@ -259,7 +263,7 @@ def components(edges: DataFrame) -> DataFrame:
 def near_duplicates(df: DataFrame, text_col: str = "text", id_col: str = "doc_id", words: int = 5, percent: int = 80) -> DataFrame:
     """Rows (id, n_shingles, component_id, kept), one per input row; ids are integers."""
     sigs = materialise(signatures(df, text_col, id_col, words), "signatures")
-    lanes = [f"_l{i}" for i in range(SYMBOLS // 4)]
+    lanes = [f"_l{i}" for i in range(LANES)]
     full = sigs.where("_n > 0 and _id is not null")
     groups = full.groupBy("_set").agg(F.min("_id").alias("_doc"))
     # a set's rows differ in nothing but the id: the signature of any is the signature of all
