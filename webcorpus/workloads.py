@@ -11,12 +11,12 @@ from webcorpus import sqltext as q
 from webcorpus.functions.text import host_of, url_depth
 from webcorpus.operators import blocks as B
 from webcorpus.operators import bootstrap, frontier, language, links, measures, neardup, pairs, topic
-from webcorpus.plans import fixtures
+from webcorpus.plans import fixtures, operator_queries
 from webcorpus.sources.tables import table
 
 Query = Callable[[SparkSession, str], DataFrame]
-QUERIES: dict[str, Query] = {}
-ORACLES: dict[str, str] = {}
+QUERIES: dict[str, Query] = dict(operator_queries.QUERIES)
+ORACLES: dict[str, str] = dict(operator_queries.ORACLES)
 
 
 def query(sql: str | None = None) -> Callable[[Query], Query]:
