@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from webcorpus.functions.text import ENTITIES, NOTHING, SPACES
+from webcorpus.operators.baselines import TAGS
 from webcorpus.operators.blocks import NOTICE
 from webcorpus.operators.language import STOPWORDS
 
@@ -197,3 +198,21 @@ terms AS (SELECT DISTINCT article, title AS term FROM titles JOIN (SELECT DISTIN
 TRANSLATED = """,
 langs(lang, m) AS (VALUES ('de', 2), ('fr', 3), ('es', 5)),
 translated AS (SELECT DISTINCT lang, reverse(p_name) || ' lang ' || p_partkey AS term, t.term AS en_term FROM part JOIN langs ON p_partkey % m = 0 JOIN terms t ON t.article = p_partkey)"""
+
+RESCORED = """,
+good AS (SELECT term FROM counts LEFT JOIN (SELECT doc_id, 1 AS t FROM truth) USING (doc_id) GROUP BY term HAVING count(t) * 5 >= count(*)),
+again AS (SELECT doc_id, sum(n * weight) AS p, count(DISTINCT term) AS m FROM counts JOIN good USING (term) GROUP BY doc_id)
+SELECT 'all terms' AS terms, count(*) AS kept, count(t.doc_id) AS hits FROM scores LEFT JOIN truth t USING (doc_id) WHERE p > 5 AND m > 3
+UNION ALL SELECT 'kept terms', count(*), count(t.doc_id) FROM again LEFT JOIN truth t USING (doc_id) WHERE p > 5 AND m > 3"""
+
+SEARCHED = """,
+single_words AS (SELECT DISTINCT term FROM domain WHERE NOT contains(term, ' ')),
+numbered AS (SELECT term, row_number() OVER (ORDER BY md5(term), term) - 1 AS t FROM single_words),
+picks AS (SELECT q AS query, (q * 7919 + j * 104729) % (SELECT count(*) FROM single_words) AS t FROM range(100) a(q), range(3) b(j)),
+wanted AS (SELECT DISTINCT query, term FROM picks JOIN numbered USING (t)),
+found AS (SELECT query, doc_id, count(*) AS n FROM doc_words JOIN wanted USING (term) GROUP BY ALL)
+SELECT query, rank, doc_id FROM (SELECT query, doc_id, row_number() OVER (PARTITION BY query ORDER BY n DESC, doc_id) AS rank FROM found) WHERE rank <= 10"""
+
+SOURCES = f""",
+seqs AS (SELECT page_id, array_to_string(list_transform(regexp_extract_all(lower(html), '<([a-z0-9]+)', 1), lambda x: chr((coalesce(list_position({list(TAGS)!r}, x), 0) + 64)::INT)), '') AS s FROM pages)
+SELECT a, b, round(levenshtein(x.s, y.s) / greatest(length(x.s), length(y.s), 1), 9) AS distance FROM {_CANDIDATES} c JOIN seqs x ON x.page_id = a JOIN seqs y ON y.page_id = b"""

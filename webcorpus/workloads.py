@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from webcorpus import sqltext as q
 from webcorpus.functions.text import host_of, url_depth
 from webcorpus.operators import blocks as B
-from webcorpus.operators import bootstrap, frontier, language, links, measures, neardup, pairs, topic
+from webcorpus.operators import baselines, bootstrap, frontier, language, links, measures, neardup, pairs, topic
 from webcorpus.plans import fixtures, operator_queries
 from webcorpus.sources.tables import table
 
@@ -141,6 +141,32 @@ def domain_scores_stemmed(spark, sf_dir):
     return topic.relevance(topic.count_terms(zones, domain, "doc_id", max_words=2), "doc_id")
 
 
+@query(q.domain_scores() + " SELECT doc_id, lang FROM scores JOIN documents USING (doc_id) WHERE p > 20 AND m > 8")
+def monolingual_corpus(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents").select("doc_id", "lang")
+    scores = topic.relevance(_document_counts(spark, sf_dir), "doc_id")
+    return topic.classify(docs, scores, 20, 8, "doc_id").where("relevant").select("doc_id", "lang")
+
+
+@query(q.domain_scores() + ", " + q.TRUTH + q.RESCORED)
+def rescored_precision(spark, sf_dir):
+    """Terms that hit the domain in fewer than a fifth of their documents go; the rest score anew from the stored counts."""
+    counts = _stored(_document_counts(spark, sf_dir), "counts")
+    truth = fixtures.domain_truth(table(spark, sf_dir, "benchmark"), table(spark, sf_dir, "documents")).withColumn("t", F.lit(1))
+    good = counts.join(truth, "doc_id", "left").groupBy("term").agg(F.count("*").alias("docs"), F.count("t").alias("hits")).where("hits * 5 >= docs").select("term")
+    out = None
+    for name, rows in (("all terms", counts), ("kept terms", counts.join(good, "term"))):
+        kept = topic.relevance(rows, "doc_id").where("p > 5 AND m > 3").join(truth, "doc_id", "left")
+        one = kept.agg(F.count("*").alias("kept"), F.count("t").alias("hits")).select(F.lit(name).alias("terms"), "kept", "hits")
+        out = one if out is None else out.union(one)
+    return out
+
+
+@query(q.domain_definition() + q.SEARCHED)
+def search_bootstrap(spark, sf_dir):
+    return baselines.query_bootstrap(_domain(spark, sf_dir), table(spark, sf_dir, "documents"))
+
+
 # ---------------------------------------------------------------- links and frontier
 
 
@@ -332,6 +358,27 @@ def _structure_report(spark, sf_dir, degree, coarse=False):
     return measures.precision_recall(pairs.pairs_by_structure(model, test), test.where("label = 1"), ["a", "b"])
 
 
+@query(q.FEATURES + q.SOURCES)
+def source_similarity(spark, sf_dir):
+    """The rejected alternative: edit distance of the tag sequences of the raw sources."""
+    cand = pairs.candidate_pairs(_features(spark, sf_dir), "en", "de").select("a", "b")
+    return baselines.source_similarity(cand, _pages(spark, sf_dir)).select("a", "b", F.round("distance", 9).alias("distance"))
+
+
+@query()
+def acquire_pairs(spark, sf_dir):
+    """Crawl, then both detectors on what was fetched; planted translations of fetched pages are the truth."""
+    pages = _pages(spark, sf_dir)
+    fetched = _crawl(spark, sf_dir, "score").join(pages.select("url", "page_id"), "url").select("page_id").distinct()
+    ex = _stored(_twin_examples(spark, sf_dir), "examples")
+    model = pairs.train_pair_svm(ex.where("dev"), 2)
+    test = ex.where(~F.col("dev")).join(fetched.withColumnRenamed("page_id", "a"), "a")
+    kept = pairs.asset_lists(pages, "href").join(_critical(spark, sf_dir).where("critical").select("asset"), "asset")
+    found = pairs.detect_pairs(pairs.pairs_by_assets(test, kept), pairs.pairs_by_structure(model, test))
+    truth = test.where("label = 1").select("a", "b", F.lit(1).alias("t"))
+    return found.join(truth, ["a", "b"], "left").groupBy("method").agg(F.count("*").alias("pairs"), F.count("t").alias("planted"))
+
+
 @query()
 def structure_pairs_polynomial(spark, sf_dir):
     return _structure_report(spark, sf_dir, 2)
