@@ -87,7 +87,8 @@ class ByteConvNet:
         return np.concatenate(out) if out else np.zeros(0)
 
 
-def fit(texts: list[bytes], labels: np.ndarray, epochs: int = 6, batch: int = 32, rate: float = 0.01, seed: int = 7) -> ByteConvNet:
+def fit(texts: list[bytes], labels: np.ndarray, steps: int = 800, batch: int = 32, rate: float = 0.01, seed: int = 7) -> ByteConvNet:
+    """Whole epochs of mini-batches, at least ``steps`` in all, so that small samples are seen more often."""
     rng = np.random.default_rng(seed)
     net = ByteConvNet(rng.normal(0, 0.15, (WIDTH, 256, FILTERS)).astype(np.float32), rng.normal(0, 0.1, 2 * FILTERS).astype(np.float32), 0.0)
     if len(labels) == 0 or labels.min() == labels.max():
@@ -96,7 +97,9 @@ def fit(texts: list[bytes], labels: np.ndarray, epochs: int = 6, batch: int = 32
     params = [net.tables, net.weights, np.zeros(1, np.float32)]
     moments = [(np.zeros_like(p), np.zeros_like(p)) for p in params]
     order, step = np.arange(len(texts)), 0
-    total = epochs * -(-len(texts) // batch)
+    per_epoch = -(-len(texts) // batch)
+    epochs = -(-steps // per_epoch)
+    total = epochs * per_epoch
     for _ in range(epochs):
         rng.shuffle(order)
         for at in range(0, len(order), batch):
