@@ -218,26 +218,32 @@ def _close(a: str, b: str, percent: int):
     return (small * 100 >= large * percent) & (_distance(a, b) <= SIEVE)
 
 
-def confirm(pairs: DataFrame, docs: DataFrame, text_col: str, id_col: str, words: int, percent: int) -> DataFrame:
+def candidate_texts(docs: DataFrame, candidates: DataFrame, text_col: str, id_col: str) -> DataFrame:
+    """Rows (_id, _text) of the documents that share a key with another one, written once for both confirmations.
+
+    The joins name their strategy: it must not change with the size of the input.
+    """
+    texts = docs.select(F.col(id_col).alias("_id"), F.col(text_col).cast("string").alias("_text")).where("_id is not null and _text is not null")
+    return materialise(texts.join(candidates.hint("merge"), "_id", "left_semi"), "texts")
+
+
+def confirm(pairs: DataFrame, texts: DataFrame, words: int, percent: int) -> DataFrame:
     """The pairs (_a, _b) whose full sets are similar enough; texts travel to the pairs once per side."""
-    ends = pairs.select(F.col("_a").alias("_id")).union(pairs.select(F.col("_b").alias("_id"))).distinct()
-    texts = docs.select(F.col(id_col).alias("_id"), F.col(text_col).cast("string").alias("_text")).join(ends, "_id", "left_semi")
     left = texts.select(F.col("_id").alias("_a"), F.col("_text").alias("_ta"))
     right = texts.select(F.col("_id").alias("_b"), F.col("_text").alias("_tb"))
-    both = pairs.join(right, "_b").join(left, "_a").select("_a", "_b", "_ta", "_tb")
+    both = pairs.hint("merge").join(right, "_b").hint("merge").join(left, "_a").select("_a", "_b", "_ta", "_tb")
     id_type = pairs.schema["_a"].dataType.simpleString()
 
     def run(batches):
-        last: tuple[str | None, np.ndarray] = (None, np.zeros(0, np.uint64))
         for batch in batches:
-            for part in text_slices(batch, 2, BATCH_BYTES):
+            for part in text_slices(batch, 2, BATCH_BYTES // 4):
+                ta, tb = part.column(2).to_pylist(), part.column(3).to_pylist()
+                distinct = list(dict.fromkeys(ta + tb))
+                sets = dict(zip(distinct, shingle_sets(distinct, words)))
                 ok = []
-                for ta, tb in zip(part.column(2).to_pylist(), part.column(3).to_pylist()):
-                    if ta != last[0]:
-                        last = (ta, shingle_set(ta, words))
-                    other = shingle_set(tb, words)
-                    shared = len(np.intersect1d(last[1], other, assume_unique=True))
-                    ok.append(100 * shared >= percent * (len(last[1]) + len(other) - shared))
+                for x, y in zip(map(sets.__getitem__, ta), map(sets.__getitem__, tb)):
+                    shared = len(np.intersect1d(x, y, assume_unique=True))
+                    ok.append(100 * shared >= percent * (len(x) + len(y) - shared))
                 keep = pa.array(ok, pa.bool_())
                 yield pa.RecordBatch.from_arrays([part.column(0).filter(keep), part.column(1).filter(keep)], names=["_a", "_b"])
 
@@ -274,8 +280,8 @@ def near_duplicates(df: DataFrame, text_col: str = "text", id_col: str = "doc_id
     star = index.where("_doc <> _head").select(F.col("_head").alias("_a"), F.col("_doc").alias("_b")).distinct()
     star = star.join(reps.alias("x"), F.col("_a") == F.col("x._doc")).join(reps.alias("y"), F.col("_b") == F.col("y._doc")).where(_close("x", "y", percent)).select("_a", "_b")
     star = materialise(star, "stars")
-    one_text = df.where(df[text_col].isNotNull() & df[id_col].isNotNull())
-    links = materialise(confirm(star, one_text, text_col, id_col, words, percent), "links")
+    texts = candidate_texts(df, index.select(F.col("_doc").alias("_id")).distinct(), text_col, id_col)
+    links = materialise(confirm(star, texts, words, percent), "links")
     comps = components(links)
     placed = index.select("_key", "_doc").join(comps, "_doc", "left").select("_key", "_doc", F.coalesce("_comp", "_doc").alias("_comp"))
     per = placed.groupBy("_key", "_comp").agg(F.count("*").alias("_c"))
@@ -287,7 +293,7 @@ def near_duplicates(df: DataFrame, text_col: str = "text", id_col: str = "doc_id
     apart = (F.col("x._comp") < F.col("y._comp")) | (F.col("y._comp") == F.col("y._main"))
     rest = x.join(y, (F.col("x._key") == F.col("y._key")) & (F.col("x._comp") != F.col("y._comp")) & apart & _close("x", "y", percent))
     rest = rest.select(F.least("x._doc", "y._doc").alias("_a"), F.greatest("x._doc", "y._doc").alias("_b")).distinct().join(star, ["_a", "_b"], "left_anti")
-    more = confirm(materialise(rest, "rest"), one_text, text_col, id_col, words, percent)
+    more = confirm(materialise(rest, "rest"), texts, words, percent)
     more = materialise(more, "more")
     if more.head(1):
         comps = components(links.union(more))
