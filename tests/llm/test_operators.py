@@ -195,7 +195,7 @@ def test_near_duplicates_against_all_pairs(spark):
 def test_quality_on_held_out_rows(spark):
     d = "/root/testdata/sf0.1"
     docs, labels = spark.read.parquet(f"{d}/documents.parquet"), spark.read.parquet(f"{d}/labels.parquet")
-    net = quality.train_quality(docs, labels, max_docs=1500)
+    net = quality.train_quality(docs, labels)
     rows = docs.join(labels, "doc_id").where(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0).limit(400).collect()
     s = net.scores([r["text"].encode() for r in rows])
     y = np.array([r["quality"] for r in rows])
