@@ -112,4 +112,4 @@ def test_html_traps_and_export_round_trip(spark):
 
 
 def test_measures():
-    assert measures.sample_size() == 97 and measures.sample_size(population=807) == 87 or measures.sample_size(population=807) == 86
+    assert measures.sample_size() == 97 and measures.sample_size(population=807) == 86

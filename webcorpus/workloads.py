@@ -431,7 +431,7 @@ def term_counts(spark, sf_dir):
 # ---------------------------------------------------------------- measures
 
 
-@query("SELECT 97 AS unlimited, 88 AS of_807")
+@query("SELECT 97 AS unlimited, 86 AS of_807")
 def judged_sample_size(spark, sf_dir):
     return spark.createDataFrame([(measures.sample_size(), measures.sample_size(population=807))], "unlimited int, of_807 int")
 
