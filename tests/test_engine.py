@@ -100,6 +100,24 @@ def test_link_score_parts(spark):
     assert got == {"u": 1000 + 10 / 2 + 2, "v": 5.0}
 
 
+def test_crawl_fetches_every_page_and_judges_by_terms(spark):
+    universe, scored, seeds = workloads._crawl_tables(spark, SMALL)
+    pages = spark.read.parquet(f"{SMALL}/pages.parquet")
+    assert seeds.count() == pages.select(F.regexp_extract("url", "^[a-z]+://([^/?#]+)", 1)).distinct().count()
+    curve = frontier.harvest_curve(workloads._crawl(spark, SMALL, "score")).orderBy("round").collect()
+    assert universe.count() > pages.count() and curve[-1]["fetched"] == universe.count()
+    assert universe.where("relevant <> (p > 5 AND m > 3)").count() == 0
+    twin = scored.where(F.contains("dst", F.lit("?lang=")))
+    assert twin.count() == universe.count() - pages.count() and twin.where("score < 1e6").count() == 0
+
+
+def test_page_zones_are_four(spark):
+    html = '<html lang="en"><head><title>alpha</title><meta name="keywords" content="k"><meta name="description" content="d"></head><body><p>' + "plain words " * 30 + "</p></body></html>"
+    p = spark.createDataFrame([(1, "http://h.e/", html)], "page_id long, url string, html string")
+    rows = {r["zone"]: r["text"] for r in topic.page_zones(p, blocks.segment(p)).collect()}
+    assert rows == {"title": "alpha", "metadata": "d", "keywords": "k", "text": ("plain words " * 30).strip()}
+
+
 def test_html_traps_and_export_round_trip(spark):
     html = '<html lang="en"><head><title>T &amp; U</title><script>var t="</p>";</script></head><body><p>one <b>two<br>three</p><ul><li><a href="/x">nav</a></li></ul><p>cut'
     b = blocks.segment(spark.createDataFrame([(1, "http://h.e/", html)], "page_id long, url string, html string"))

@@ -77,7 +77,8 @@ def segment(pages: DataFrame, strategy: str = "frame", min_words: int = 5) -> Da
     """
     if strategy not in ("frame", "alignment"):
         raise ValueError("strategy is frame or alignment")
-    arrays = pages.select("page_id", block_array(F.col("html")).alias("_b"))
+    # a generator, so that the optimiser can't inline the parsing into every look at a neighbour
+    arrays = pages.select("page_id", F.explode(F.array(block_array(F.col("html")))).alias("_b"))
     at = lambda i: F.get("_b", i)
     marked = F.transform(
         "_b",

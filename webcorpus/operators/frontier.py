@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass, field
+from itertools import count
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -65,15 +66,17 @@ def select_batch(frontier: DataFrame, cfg: CrawlConfig) -> DataFrame:
     return cap_per_host(allowed_doc_type(frontier, cfg.excluded_ext), cfg.per_host, cfg.order).orderBy(*by).limit(cfg.batch)
 
 
-def crawl(seeds: DataFrame, universe: DataFrame, links: DataFrame, cfg: CrawlConfig, rounds: int, store) -> DataFrame:
-    """Rows (url, round, relevant) in the order of the rounds.
+def crawl(seeds: DataFrame, universe: DataFrame, links: DataFrame, cfg: CrawlConfig, rounds: int | None, store) -> DataFrame:
+    """Rows (url, round, relevant) in the order of the rounds; without ``rounds``, until no address is left.
 
     ``universe`` holds (url, relevant, ...); ``links`` (url, dst, score) is the scored link table of all pages, read only for
     fetched ones. ``store(df, name)`` writes a table and gives it back: one cut of the lineage per round.
     """
     frontier, done = store(seed_frontier(seeds), "frontier"), None
-    for r in range(1, rounds + 1):
+    for r in count(1) if rounds is None else range(1, rounds + 1):
         batch = select_batch(frontier, cfg)
+        if done is not None and batch.isEmpty():
+            break
         fetched = batch.join(universe, "url").select("url", F.lit(r).alias("round"), "relevant")
         done = store(fetched if done is None else done.unionByName(fetched), "fetched")
         new = done.where(F.col("round") == r).join(links, "url").groupBy(F.col("dst").alias("url")).agg(F.max("score").alias("score"))

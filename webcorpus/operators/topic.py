@@ -11,6 +11,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from webcorpus.functions.text import stem, tokenize
+from webcorpus.operators.blocks import main_content, page_metadata
 
 # The zones of a page and their weights.
 LOCATION_WEIGHTS = {"title": 10, "metadata": 4, "keywords": 2, "text": 1}
@@ -23,6 +24,16 @@ def load_domain(spark, path: str) -> DataFrame:
     return rows.select("weight", F.lower("term").alias("term"), F.explode_outer(F.split("subdomain", r"\s*,\s*")).alias("subdomain"))
 
 
+def page_zones(pages: DataFrame, blocks: DataFrame) -> DataFrame:
+    """Rows (page_id, zone, text) of the four zones of pages; a zone that a page lacks has no row. The plain text is the main
+    content of ``blocks``, in order and without the title."""
+    meta = page_metadata(F.col("html"))
+    head = F.array(*[F.struct(F.lit(zone).alias("zone"), meta[name].alias("text")) for zone, name in (("title", "title"), ("metadata", "meta:description"), ("keywords", "meta:keywords"))])
+    heads = pages.select("page_id", F.inline(head)).where(F.col("text").isNotNull())
+    body = main_content(blocks).where("type IS NULL OR type <> 'title'").groupBy("page_id").agg(F.array_sort(F.collect_list(F.struct("pos", "text"))).alias("b"))
+    return heads.unionByName(body.select("page_id", F.lit("text").alias("zone"), F.array_join(F.col("b.text"), " ").alias("text")))
+
+
 def stemmed(text: Column, lang: Column | None) -> Column:
     tokens = tokenize(text)
     return tokens if lang is None else F.transform(tokens, lambda w: stem(w, lang))

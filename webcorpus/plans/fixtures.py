@@ -7,6 +7,8 @@ from pyspark.sql import functions as F
 
 from webcorpus.functions.text import tokenize
 
+NATIVE_NAMES = {"en": "English", "de": "Deutsch"}
+
 
 def domain_from_benchmark(benchmark: DataFrame, documents: DataFrame) -> DataFrame:
     """Rows (weight, term, subdomain): words of six letters and more on at most a twentieth of the documents, weighed
@@ -54,13 +56,52 @@ def category_articles(part: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]
     return pages, titles, links
 
 
-def link_graph(pages: DataFrame) -> DataFrame:
-    """Rows (url, dst): every page points at three others, chosen by its dense number."""
+def planted_meta(pages: DataFrame) -> DataFrame:
+    """Pages with keywords and description from the first five words of the article, for even page_id only."""
+    words = F.array_join(F.slice(tokenize(F.regexp_replace(F.regexp_extract("html", r"(?is)<article[^>]*>(.*?)(?:</article>|$)", 1), r"(?s)<[^>]*>", " ")), 1, 5), " ")
+    tags = F.concat(F.lit('</title><meta name="keywords" content="'), words, F.lit('"><meta name="description" content="'), words, F.lit('">'))
+    return pages.withColumn("html", F.when(F.col("page_id") % 2 == 0, F.replace("html", F.lit("</title>"), tags)).otherwise(F.col("html")))
+
+
+def _twin_id() -> F.Column:
+    return F.col("page_id") + 1_000_000_000
+
+
+def twin_pages(pages: DataFrame, l1: str, l2: str) -> DataFrame:
+    """Rows (twin_of, page_id, url, lang) of the planted translations of every third page (with lang) of l1 or l2."""
+    src = pages.where(F.col("lang").isin(l1, l2) & (F.col("page_id") % 3 == 0))
+    other = F.when(F.col("lang") == l1, l2).otherwise(l1)
+    return src.select(F.col("page_id").alias("twin_of"), _twin_id().alias("page_id"), F.concat("url", F.lit("?lang="), other).alias("url"), other.alias("lang"))
+
+
+def twin_zones(zones: DataFrame, pages: DataFrame, documents: DataFrame, l1: str, l2: str) -> DataFrame:
+    """The zones of the planted translations: each word becomes the other language's word of equal frequency rank."""
+    words = documents.where(F.col("lang").isin(l1, l2)).select("lang", F.explode(tokenize(F.col("text"))).alias("w")).groupBy("lang", "w").agg(F.count("*").alias("n"))
+    ranks = words.select("lang", "w", (F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "w")) - 1).alias("rank"))
+    theirs = ranks.select(F.when(F.col("lang") == l1, l2).otherwise(l1).alias("lang"), "rank", F.col("w").alias("to"))
+    sizes = theirs.groupBy("lang").agg(F.count("*").alias("size"))
+    renamed = ranks.join(F.broadcast(sizes), "lang").withColumn("rank", (F.col("rank") % F.col("size")).cast("int")).join(theirs, ["lang", "rank"]).select("lang", "w", "to")
+    src = pages.where(F.col("lang").isin(l1, l2) & (F.col("page_id") % 3 == 0)).select("page_id", "lang")
+    tokens = zones.join(src, "page_id").select("page_id", "lang", "zone", F.posexplode(tokenize(F.col("text"))).alias("pos", "w")).join(renamed, ["lang", "w"], "left")
+    texts = tokens.groupBy("page_id", "zone").agg(F.array_sort(F.collect_list(F.struct("pos", F.coalesce("to", "w").alias("w")))).alias("t"))
+    return texts.select(_twin_id().alias("page_id"), "zone", F.array_join(F.col("t.w"), " ").alias("text"))
+
+
+def link_graph(pages: DataFrame, twins: DataFrame, zones: DataFrame) -> DataFrame:
+    """Rows (src, url, pos, dst, dst_id, anchor, context): every page points at three others, chosen by its dense number, and at
+    its planted translation, which it calls by the language's code or name. ``zones`` are those of pages and twins."""
     # a dense number over all pages: one narrow column through one task, as only a fixture may
     n = pages.select("page_id", "url", (F.row_number().over(Window.orderBy("page_id")) - 1).alias("r"))
     total = n.agg(F.count("*").alias("n"))
-    targets = n.crossJoin(F.broadcast(total)).select("url", "r", F.explode(F.array((7 * F.col("r") + 1) % F.col("n"), (11 * F.col("r") + 3) % F.col("n"), (F.col("r") + 1) % F.col("n"))).alias("t"))
-    return targets.where("r <> t").join(n.select(F.col("r").alias("t"), F.col("url").alias("dst"), F.col("page_id").alias("dst_id")), "t").select("url", "dst", "dst_id").distinct()
+    chosen = F.posexplode(F.array((7 * F.col("r") + 1) % F.col("n"), (11 * F.col("r") + 3) % F.col("n"), (F.col("r") + 1) % F.col("n"))).alias("pos", "t")
+    targets = n.crossJoin(F.broadcast(total)).select(F.col("page_id").alias("src"), "url", "r", chosen).where("r <> t").groupBy("src", "url", "t").agg(F.min("pos").alias("pos"))
+    title = F.regexp_extract("html", r"(?is)<title[^>]*>(.*?)</title>", 1)
+    named = n.join(pages.select("page_id", F.array_join(F.slice(F.split(F.trim(title), r"\s+"), 1, 3), " ").alias("anchor")), "page_id").select(F.col("r").alias("t"), F.col("page_id").alias("dst_id"), F.col("url").alias("dst"), "anchor")
+    own = targets.join(named, "t").select("src", "url", "pos", "dst", "dst_id", "anchor")
+    name = F.when(F.col("twin_of") % 2 == 0, F.col("lang")).otherwise(F.element_at(F.create_map(*[F.lit(x) for kv in NATIVE_NAMES.items() for x in kv]), F.col("lang")))
+    across = twins.select(F.col("twin_of").alias("src"), F.lit(3).alias("pos"), F.col("url").alias("dst"), F.col("page_id").alias("dst_id"), name.alias("anchor")).join(n.select(F.col("page_id").alias("src"), "url"), "src")
+    starts = zones.where("zone = 'text'").select(F.col("page_id").alias("dst_id"), F.array_join(F.slice(F.split(F.trim("text"), r"\s+"), 1, 10), " ").alias("start"))
+    return own.unionByName(across).join(starts, "dst_id", "left").withColumn("context", F.concat_ws(" ", "anchor", "start")).drop("start")
 
 
 def planted_twins(features: DataFrame, l1: str, l2: str) -> DataFrame:

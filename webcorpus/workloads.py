@@ -194,15 +194,29 @@ def politeness_eligible(spark, sf_dir):
     return frontier.politeness(hosts, log, F.col("now"), "1 DAY", 40).select("host", "failures")
 
 
+def _crawl_tables(spark, sf_dir):
+    """(universe of pages and planted translations, judged; scored links; seeds): what the crawls walk over."""
+    pages = fixtures.planted_meta(_pages(spark, sf_dir)).withColumn("lang", F.regexp_extract("html", q.PAGE_LANG, 1))
+    docs, domain = table(spark, sf_dir, "documents"), _stored(_domain(spark, sf_dir), "domain")
+    zones = _stored(topic.page_zones(pages, B.segment(pages)), "zones")
+    twins = fixtures.twin_pages(pages, "en", "de")
+    zones = _stored(zones.unionByName(fixtures.twin_zones(zones, pages, docs, "en", "de")), "all zones")
+    every = pages.select("page_id", "url", "lang").unionByName(twins.select("page_id", "url", "lang"))
+    cfg = frontier.CrawlConfig()
+    judged = _stored(topic.classify(every, topic.relevance(topic.count_terms(zones, domain, lang=None, max_words=2)), cfg.t1, cfg.t2), "judged")
+    graph = fixtures.link_graph(pages, twins, zones)
+    scored = links.score_links(graph, judged.select(F.col("page_id").alias("src"), "p", "lang"), domain, cfg.c, "en", "de", symmetric=True, lang=None)
+    seeds = pages.groupBy(host_of(F.col("url")).alias("host")).agg(F.min_by("url", "page_id").alias("url")).select("url")
+    return judged, _stored(scored.select("url", "dst", "score"), "links"), seeds
+
+
 def _crawl(spark, sf_dir, order):
-    pages = _pages(spark, sf_dir)
-    relevant = F.length("html") % 3 == 0
-    universe = pages.select("url", "page_id", relevant.alias("relevant")).dropDuplicates(["url"])
-    graph = fixtures.link_graph(pages).join(universe.select(F.col("url").alias("dst"), F.col("relevant").alias("promising")), "dst")
-    scored = graph.select("url", "dst", F.when(F.col("promising"), 10.0).otherwise(1.0).alias("score"))
-    seeds = pages.where("page_id < 5").select("url")
-    cfg = frontier.CrawlConfig(order=order, per_host=5, batch=40)
-    return frontier.crawl(seeds, universe, scored, cfg, 5, _stored)
+    """Until no address is left; batches and the cap per host grow with the pages, so that the rounds don't."""
+    universe, scored, seeds = _crawl_tables(spark, sf_dir)
+    per_host = universe.groupBy(host_of(F.col("url")).alias("host")).agg(F.count("*").alias("n"))
+    total, largest = per_host.agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.max("n"), F.lit(0))).head()
+    cfg = frontier.CrawlConfig(order=order, per_host=max(5, -(-largest // 10)), batch=max(40, -(-total // 10)))
+    return frontier.crawl(seeds, universe, scored, cfg, None, _stored)
 
 
 @query()
@@ -369,10 +383,12 @@ def source_similarity(spark, sf_dir):
 def acquire_pairs(spark, sf_dir):
     """Crawl, then both detectors on what was fetched; planted translations of fetched pages are the truth."""
     pages = _pages(spark, sf_dir)
-    fetched = _crawl(spark, sf_dir, "score").join(pages.select("url", "page_id"), "url").select("page_id").distinct()
+    addresses = pages.select("url", "page_id", F.regexp_extract("html", q.PAGE_LANG, 1).alias("lang"))
+    addresses = addresses.select("url", "page_id").unionByName(fixtures.twin_pages(addresses, "en", "de").select("url", "page_id"))
+    fetched = _stored(_crawl(spark, sf_dir, "score").join(addresses, "url").select("page_id").distinct(), "fetched pages")
     ex = _stored(_twin_examples(spark, sf_dir), "examples")
     model = pairs.train_pair_svm(ex.where("dev"), 2)
-    test = ex.where(~F.col("dev")).join(fetched.withColumnRenamed("page_id", "a"), "a")
+    test = ex.where(~F.col("dev")).join(fetched.withColumnRenamed("page_id", "a"), "a").join(fetched.withColumnRenamed("page_id", "b"), "b")
     kept = pairs.asset_lists(pages, "href").join(_critical(spark, sf_dir).where("critical").select("asset"), "asset")
     found = pairs.detect_pairs(pairs.pairs_by_assets(test, kept), pairs.pairs_by_structure(model, test))
     truth = test.where("label = 1").select("a", "b", F.lit(1).alias("t"))
