@@ -216,6 +216,19 @@ def test_language_paths_and_held_out_rows(spark):
     assert model.label(["", "12 !!", None or ""])[2] == [("und", 0.0)] * 3
 
 
+def test_language_reads_long_runs_to_their_end():
+    en, de = "the quick brown fox jumps over the lazy dog and runs through the woods", "der schnelle braune fuchs springt über den faulen hund und läuft durch den wald"
+    model = langid.fit([en, de, "быстрая лиса прыгает через ленивую собаку"], ["en", "de", "ru"])
+    joined = en.replace(" ", "") + de.replace(" ", "") * 6
+    assert model.label([joined])[2][0][0] == "de"
+    assert model.label(["the" + "быстраялисапрыгает" * 3])[2][0][0] == "ru"
+    for text in (joined, "abcабв中文かな字.ไทย" * 40, "x" * 1000, "a\u0301б"):
+        assert "".join(langid.pieces(text)) == text and max(map(len, langid.pieces(text))) <= langid.PIECE
+    assert langid.pieces("日本語のテキスト") == ["日本語のテキスト"] and langid.pieces("2009年,") == ["2009年,"]
+    split, labels, _ = model.label([joined + " the dog", "", "der hund"])
+    assert [len(x) for x in split] == [len(x) for x in labels] == [3, 0, 2]
+
+
 def test_secret_queries_find_what_a_full_scan_finds():
     scanner = secret_scan.Scanner()
     rng = random.Random(3)

@@ -6,6 +6,10 @@ languages that were seen in that script; the others pay ``OTHER_SCRIPT``. The be
 words, where every change of label costs ``SWITCH``, gives spans of one language each; the document's language is the
 label that covers most letters, its score that label's share of all letters.
 
+Words are runs between white space. A run whose letters change their script, or that is longer than ``PIECE`` characters, is
+cut there into consecutive pieces, which enter the path like words, so that every character is scored. Spans count whole
+runs: a run belongs to the label of most of its letters.
+
 Word scores are kept in a bounded cache per worker; many documents walk their paths together.
 
 Defined cases: null text, or text without a letter, is ``und`` with score 0; letters of a script that no training text used
@@ -26,6 +30,8 @@ from pyspark.sql import functions as F
 from webcorpus.llm.common import crc32_of_id, over_texts, text_slices
 
 SWITCH, OTHER_SCRIPT, SMOOTH, MIN_SHARE, CACHE_ENTRIES = 12.0, 30.0, 0.5, 0.01, 600_000
+#: Longest piece of a run in characters; every one of them is scored.
+PIECE = 60
 #: Words per block, and the number of languages up to which walking from every label is the cheaper way.
 BLOCK_WORDS, MAX_BLOCK_LANGUAGES = 64, 8
 _EDGES = re.compile(r"^[\W\d_]+|[\W\d_]+$")
@@ -51,6 +57,25 @@ def core(word: str) -> str:
     return _EDGES.sub("", word).lower()
 
 
+# Scripts that are written together in one language count as one when runs are cut.
+_ONE = {"Kana": "Han"}
+_OF_SCRIPT = re.compile("|".join(f"(?P<s{i}>[{''.join(f'{chr(a)}-{chr(b - 1)}' for (a, x), (b, _) in zip(_RANGES, _RANGES[1:]) if x and _ONE.get(x, x) == name)}]+)" for i, name in enumerate(sorted({_ONE.get(x, x) for _, x in _RANGES if x}))))
+
+
+def pieces(run: str) -> list[str]:
+    """A run between white space, cut where the script of its letters changes and after every ``PIECE`` characters."""
+    if run.isascii() and len(run) <= PIECE:
+        return [run]
+    cuts, last = [0], None
+    if not run.isascii():
+        for m in _OF_SCRIPT.finditer(run):
+            if m.lastgroup != last and any(c.isalpha() for c in m[0]):
+                if last is not None:
+                    cuts.append(m.start())
+                last = m.lastgroup
+    return [run[i : min(i + PIECE, b)] for a, b in zip(cuts, [*cuts[1:], len(run)]) for i in range(a, b, PIECE)]
+
+
 def grams(word: str) -> list[str]:
     w = f" {word} "
     return [w[i : i + 3] for i in range(len(w) - 2)]
@@ -71,7 +96,7 @@ class LanguageModel:
         get = self.table.get
         for i, word in enumerate(words):
             if word:
-                found = [get(g, unknown) for g in grams(word[:60])]
+                found = [get(g, unknown) for g in grams(word)]
                 index += found
                 owner.append((i, len(found)))
         if index:
@@ -195,7 +220,8 @@ class LanguageModel:
 
     def label(self, texts: list[str]) -> tuple[list[list[str]], list[np.ndarray], list[tuple[str, float]]]:
         split = [t.split() for t in texts]
-        rows = self._recall(split)
+        cut, runs = self._cut(split)
+        rows = self._recall(cut)
         if not self.langs:
             return split, [np.zeros(len(s), np.int8) for s in split], [("und", 0.0)] * len(texts)
         lengths = np.array([len(r) for r in rows], np.int64)
@@ -212,17 +238,39 @@ class LanguageModel:
                 answers.append((self.langs[int(weight.argmax())], float(weight.max() / total)))
             else:
                 answers.append(("und", 0.0))
+        labels = [path if run is None else self._of_runs(path, self._c_letters[r], run) for path, r, run in zip(labels, rows, runs)]
         return split, labels, answers
 
+    def _cut(self, split: list[list[str]]) -> tuple[list[list[str]], list[np.ndarray | None]]:
+        """The pieces of every text's runs, and the number of each one's run (None for a text where nothing was cut)."""
+        known = getattr(self, "_c_ids", {})  # pieces only: none of them would be cut again
+        odd = {w: p for w in set().union(*split) if w not in known and not (len(w) <= PIECE and w.isascii()) and len(p := pieces(w)) > 1}
+        cut, runs = [], []
+        for words in split:
+            if odd.keys().isdisjoint(words):
+                cut.append(words)
+                runs.append(None)
+            else:
+                some = [odd.get(w) or [w] for w in words]
+                cut.append([p for ps in some for p in ps])
+                runs.append(np.repeat(np.arange(len(some)), [len(ps) for ps in some]))
+        return cut, runs
+
+    def _of_runs(self, path: np.ndarray, letters: np.ndarray, run: np.ndarray) -> np.ndarray:
+        """One label per run: that of most of its letters, the first language in ties."""
+        n = len(self.langs)
+        weight = np.bincount(run * n + path, letters + 1e-3, (int(run[-1]) + 1) * n).reshape(-1, n)
+        return weight.argmax(axis=1).astype(np.int8)
+
 
 def fit(texts: list[str], langs: list[str]) -> LanguageModel:
     names = sorted(set(langs))
     counts = {x: Counter() for x in names}
     scripts: dict[str, Counter] = {}
     for text, lang in zip(texts, langs):
-        for word, k in Counter(core(w) for w in text.split()).items():
+        for word, k in Counter(core(p) for w in text.split() for p in pieces(w)).items():
             if word:
-                for g in grams(word[:60]):
+                for g in grams(word):
                     counts[lang][g] += k
                 scripts.setdefault(script_of(next((c for c in word if c.isalpha()), " ")), Counter())[lang] += k * len(word)
     table = {g: i for i, g in enumerate(sorted(set().union(*counts.values()) if counts else ()))}
