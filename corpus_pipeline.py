@@ -15,7 +15,7 @@ def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the documents whose text has a language at all; mixed documents stay."""
+    """Keeps the documents whose letters a learned language explains, by scripts and trigrams; mixed documents stay."""
     return langid.keep_identified(docs, langid.train_languages(table(spark, sf_dir, "documents")))
 
 

@@ -229,6 +229,18 @@ def test_language_reads_long_runs_to_their_end():
     assert [len(x) for x in split] == [len(x) for x in labels] == [3, 0, 2]
 
 
+def test_language_stage_rejects_what_no_language_explains(spark):
+    import corpus_pipeline as cp
+
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet")
+    clean = [r["text"] for r in docs.where("lang IS NOT NULL AND length(text) > 200").orderBy("doc_id").groupBy("lang").agg(F.min_by("text", "doc_id").alias("text")).collect()]
+    foreign = ["Быстрая лиса прыгает через ленивую собаку. " * 9, "敏捷的棕色狐狸跳过了懒狗" * 20, "zqxj wvkq xjzzq qqkxv jxwqz kvvzx " * 20, "12 34", None]
+    mixed = ["\n".join(t[:200] for t in clean), clean[0][:400] + " " + foreign[0][:200]]
+    rows = spark.createDataFrame(list(enumerate([*clean, *mixed, *foreign])), "doc_id long, text string")
+    kept = {r["doc_id"] for r in cp.known_language(spark, rows, SMALL).collect()}
+    assert kept == set(range(len(clean) + len(mixed)))
+
+
 def test_secret_queries_find_what_a_full_scan_finds():
     scanner = secret_scan.Scanner()
     rng = random.Random(3)

@@ -34,6 +34,7 @@ SWITCH, OTHER_SCRIPT, SMOOTH, MIN_SHARE, CACHE_ENTRIES = 12.0, 30.0, 0.5, 0.01,
 PIECE = 60
 #: Words per block, and the number of languages up to which walking from every label is the cheaper way.
 BLOCK_WORDS, MAX_BLOCK_LANGUAGES = 64, 8
+_DIGIT = re.compile(r"\d")
 _EDGES = re.compile(r"^[\W\d_]+|[\W\d_]+$")
 # First code points of ranges and the script that starts there ("" ends a range).
 _RANGES = (
@@ -89,14 +90,17 @@ class LanguageModel:
     def __getstate__(self):
         return {k: v for k, v in self.__dict__.items() if not k.startswith("_c")}
 
-    def word_scores(self, words: list[str]) -> np.ndarray:
+    def word_scores(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Scores per language, and which words the model explains: letters of a script, and half of the trigrams, seen in training."""
         n = len(self.langs)
+        known = np.zeros(len(words), bool)
         out = np.zeros((len(words), n), np.float32)
         index, owner, unknown = [], [], len(self.logp) - 1
         get = self.table.get
         for i, word in enumerate(words):
             if word:
                 found = [get(g, unknown) for g in grams(word)]
+                known[i] = 2 * found.count(unknown) <= len(found)
                 index += found
                 owner.append((i, len(found)))
         if index:
@@ -106,11 +110,12 @@ class LanguageModel:
         for i, word in enumerate(words):
             if word and not word.isascii():
                 allowed = self.scripts.get(script_of(next((c for c in word if c.isalpha()), " ")))
+                known[i] &= allowed is not None
                 if allowed and not all(allowed):
                     out[i] -= np.where(allowed, 0, OTHER_SCRIPT).astype(np.float32)
             elif word and not all(self.scripts.get("Latin") or [True]):
                 out[i] -= np.where(self.scripts["Latin"], 0, OTHER_SCRIPT).astype(np.float32)
-        return out
+        return out, known
 
     def paths(self, scores: list[np.ndarray]) -> list[np.ndarray]:
         """Best labels per word; documents of like lengths walk together, padded with words of no evidence."""
@@ -208,38 +213,54 @@ class LanguageModel:
         if not hasattr(self, "_c_ids") or len(self._c_ids) > CACHE_ENTRIES:
             self._c_ids: dict[str, int] = {}
             self._c_scores, self._c_letters = np.zeros((0, len(self.langs)), np.float32), np.zeros(0, np.float32)
+            self._c_known, self._c_plain = np.zeros(0, np.float32), np.zeros(0, np.float32)
         ids = self._c_ids
         new = sorted(w for w in set().union(*split) if w not in ids)
         if new:
             cores = [core(w) for w in new]
-            self._c_scores = np.vstack([self._c_scores, self.word_scores(cores)])
-            self._c_letters = np.append(self._c_letters, [np.float32(len(c)) for c in cores])
+            scores, known = self.word_scores(cores)
+            letters = np.array([len(c) for c in cores], np.float32)
+            self._c_scores = np.vstack([self._c_scores, scores])
+            self._c_letters = np.append(self._c_letters, letters)
+            plain = letters * np.array([_DIGIT.search(c) is None for c in cores])  # keys and numbers are no language's words
+            self._c_known, self._c_plain = np.append(self._c_known, plain * known), np.append(self._c_plain, plain)
             ids.update(zip(new, range(len(ids), len(ids) + len(new))))
         get = ids.__getitem__
         return [np.fromiter(map(get, words), np.int64, len(words)) for words in split]
 
     def label(self, texts: list[str]) -> tuple[list[list[str]], list[np.ndarray], list[tuple[str, float]]]:
+        return self._walk(texts)[:3]
+
+    def trusted(self, texts: list[str]) -> list[tuple[str, float, float]]:
+        """(language, share of letters that the model explains, share of the language's explained letters); of words without digits."""
+        _, _, answers, trust = self._walk(texts)
+        return [(lang, *t) for (lang, _), t in zip(answers, trust)]
+
+    def _walk(self, texts: list[str]):
         split = [t.split() for t in texts]
         cut, runs = self._cut(split)
         rows = self._recall(cut)
         if not self.langs:
-            return split, [np.zeros(len(s), np.int8) for s in split], [("und", 0.0)] * len(texts)
+            return split, [np.zeros(len(s), np.int8) for s in split], [("und", 0.0)] * len(texts), [(0.0, 0.0)] * len(texts)
         lengths = np.array([len(r) for r in rows], np.int64)
         if len(self.langs) <= MAX_BLOCK_LANGUAGES and rows:
             flat = self.block_paths(self._c_scores[np.concatenate(rows)], lengths)
             labels = np.split(flat, np.cumsum(lengths)[:-1])
         else:
             labels = self.paths([self._c_scores[r] for r in rows])
-        answers = []
-        for text, r, path in zip(texts, rows, labels):
+        answers, trust = [], []
+        for r, path in zip(rows, labels):
             weight = np.bincount(path, self._c_letters[r], len(self.langs)) if len(r) else np.zeros(1)
             total = weight.sum()
             if total > 0:
+                known = np.bincount(path, self._c_known[r], len(self.langs)) / max(self._c_plain[r].sum(), 1)
+                trust.append((float(known.sum()), float(known[weight.argmax()])))
                 answers.append((self.langs[int(weight.argmax())], float(weight.max() / total)))
             else:
+                trust.append((0.0, 0.0))
                 answers.append(("und", 0.0))
         labels = [path if run is None else self._of_runs(path, self._c_letters[r], run) for path, r, run in zip(labels, rows, runs)]
-        return split, labels, answers
+        return split, labels, answers, trust
 
     def _cut(self, split: list[list[str]]) -> tuple[list[list[str]], list[np.ndarray | None]]:
         """The pieces of every text's runs, and the number of each one's run (None for a text where nothing was cut)."""
@@ -329,14 +350,19 @@ def language_spans(df: DataFrame, model: LanguageModel, text_col: str = "text",
     return over_texts(df, text_col, [id_col], schema, run)
 
 
-def keep_identified(df: DataFrame, model: LanguageModel, min_score: float = 0.0, langs: tuple[str, ...] | None = None, text_col: str = "text") -> DataFrame:
-    """The rows whose language is known (and among ``langs``) with at least ``min_score``, with all their columns."""
+def keep_identified(df: DataFrame, model: LanguageModel, min_score: float = 0.2, langs: tuple[str, ...] | None = None, text_col: str = "text", min_known: float = 0.5) -> DataFrame:
+    """The rows whose language is known (and among ``langs``), with all their columns.
+
+    Known: the model explains at least ``min_known`` of the letters (words in a script, and with half of their trigrams, that
+    training saw), and the language's own explained letters are at least ``min_score`` of all; words with digits count for neither. A mixed document shares its
+    letters between its languages, so the second bound stays below a quarter.
+    """
     shared, at = df.sparkSession.sparkContext.broadcast(model), df.columns.index(text_col)
 
     def run(batches):
         for batch in batches:
             for part in text_slices(batch, at):
-                answers = shared.value.label([t or "" for t in part.column(at).to_pylist()])[2]
-                yield part.filter(pa.array([p != "und" and s >= min_score and (langs is None or p in langs) for p, s in answers], pa.bool_()))
+                answers = shared.value.trusted([t or "" for t in part.column(at).to_pylist()])
+                yield part.filter(pa.array([p != "und" and k >= min_known and s >= min_score and (langs is None or p in langs) for p, k, s in answers], pa.bool_()))
 
     return df.mapInArrow(run, df.schema)
