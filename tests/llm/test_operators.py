@@ -202,6 +202,21 @@ def test_quality_on_held_out_rows(spark):
     assert (s[y == 1] >= 0.3).mean() > 0.97 and (s[y == 0] < 0.3).mean() > 0.8
 
 
+def test_quality_sees_repeated_words_at_every_offset(spark):
+    d = "/root/testdata/sf0.1"
+    docs, labels = spark.read.parquet(f"{d}/documents.parquet"), spark.read.parquet(f"{d}/labels.parquet")
+    net = quality.train_quality(docs, labels)
+    rows = docs.join(labels, "doc_id").where("quality = 0").where(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0).select("text").collect()
+    words = [t.split() for (t,) in rows]
+    repeated = [" ".join(w).encode() for w in words if len(set(w)) < 0.3 * len(w)]
+    for shift in range(4):
+        assert (net.scores([b"x" * shift + t for t in repeated]) < 0.3).mean() > 0.9
+    several = [b"the cat sat", b"ab ab ab ab ab ab ab ab ab", b"", repeated[0] * 400]
+    assert np.allclose(net.scores(several), [net.scores([t])[0] for t in several], atol=1e-6)
+    long = docs.where("length(text) > 30000").select("text", quality.spread(F.col("text"), 8192).alias("s")).head()
+    assert len(long["s"]) <= 8192 and long["s"].endswith(long["text"][-1000:]) and long["s"].startswith(long["text"][:1000])
+
+
 def test_language_paths_and_held_out_rows(spark):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     model = langid.train_languages(docs, per_language=60)

@@ -3,11 +3,12 @@
 The text's UTF-8 bytes meet ``FILTERS`` learned filters of ``WIDTH`` bytes at every ``STRIDE``-th byte (a filter is a
 table of one weight per offset and byte value, which is an embedding and a convolution folded into one). Chunks of
 ``CHUNK`` positions overlap and cover the whole document; each filter is max-pooled inside each chunk and rectified; the mean and
-the maximum over the chunks feed one logistic unit. Training is Adam on the log loss, with the gradient of the
+the maximum over the chunks feed one logistic unit. Filters can't tell that two words are equal, so the share of a chunk's
+positions whose four bytes stood at most ``LAGS`` bytes before as well joins them as two more inputs. Training is Adam on the log loss, with the gradient of the
 pooling going to the winning positions only.
 
-The fit uses a bounded sample of labelled rows (``max_docs`` rows, the start of each up to ``max_bytes``); scoring
-reads whole texts. Defined cases: null or empty text is scored as an empty document (padding only); equal texts
+The fit uses a bounded sample of labelled rows (``max_docs`` rows; of texts beyond ``max_bytes``, pieces spread
+evenly from the start to the end, of ``max_bytes`` together); scoring reads whole texts. Defined cases: null or empty text is scored as an empty document (padding only); equal texts
 have equal scores; without labelled rows every score is 0.5; without both classes it is the only class's rate.
 """
 
@@ -22,15 +23,18 @@ from pyspark.sql import functions as F
 
 from webcorpus.llm.common import crc32_of_id, over_texts
 
-FILTERS, WIDTH, STRIDE, CHUNK, HOP = 16, 8, 4, 128, 112
+FILTERS, WIDTH, STRIDE, CHUNK, HOP = 16, 16, 1, 512, 448
+LAGS, REPEAT_SCALE = 32, 4.0
+#: Pieces, evenly spread over the text, that stand for a long text in the fit.
+TRAIN_PIECES = 8
 #: Bytes that are convolved at once, so that the responses stay in the processor's cache.
-BLOCK_BYTES = 1 << 18
+BLOCK_BYTES = 1 << 16
 
 
 @dataclass
 class ByteConvNet:
     tables: np.ndarray  # (WIDTH, 256, FILTERS)
-    weights: np.ndarray  # (2 * FILTERS,)
+    weights: np.ndarray  # (2 * FILTERS + 2,)
     bias: float
 
     @staticmethod
@@ -58,11 +62,33 @@ class ByteConvNet:
         return np.array(bounds, np.int64), np.array(firsts, np.int64)
 
     def respond(self, data: np.ndarray, n: int) -> np.ndarray:
-        out = self.tables[0][data[0 : n * STRIDE : STRIDE]]
-        for j in range(1, WIDTH):
-            out += self.tables[j][data[j : j + n * STRIDE : STRIDE]]
+        """Responses of all filters at every position; bytes are looked up in pairs, of which a block holds few."""
+        pair = data[:-1].astype(np.int64) * 256 + data[1:]
+        seen = np.flatnonzero(np.bincount(pair, minlength=1 << 16))
+        number = np.zeros(1 << 16, np.int64)
+        number[seen] = np.arange(len(seen))
+        code = number[pair]
+        first, second = seen >> 8, seen & 255
+        out = np.zeros((n, self.tables.shape[2]), np.float32)
+        part = np.empty_like(out)
+        for j in range(0, WIDTH, 2):
+            np.take(self.tables[j][first] + self.tables[j + 1][second], code[j : j + n * STRIDE : STRIDE], axis=0, out=part, mode="clip")
+            out += part
         return out
 
+    @staticmethod
+    def repeats(data: np.ndarray, positions: np.ndarray) -> np.ndarray:
+        """Per position 1 if its four bytes also start 1 to ``LAGS`` bytes before, in the same text; one 0 behind the last."""
+        n = int(positions.sum()) * STRIDE
+        sizes = positions * STRIDE
+        inside = (np.arange(n) - np.repeat(np.cumsum(sizes) - sizes, sizes)).astype(np.int32)
+        four = data[: n + 3].astype(np.uint32)
+        four = four[:n] | four[1 : n + 1] << 8 | four[2 : n + 2] << 16 | four[3 : n + 3] << 24
+        found = np.zeros(n, bool)
+        for lag in range(1, min(LAGS, n - 1) + 1):
+            found[lag:] |= (four[lag:] == four[:-lag]) & (inside[lag:] >= lag)
+        return np.append(found[::STRIDE], False).astype(np.float32)
+
     def pool(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, tuple]:
         data, positions = self.lay_out(texts)
         bounds, firsts = self.chunk_bounds(positions)
@@ -73,7 +99,9 @@ class ByteConvNet:
         counts = np.diff(np.append(firsts, len(bounds)))
         mean = np.add.reduceat(active, firsts, axis=0) / counts[:, None]
         top = np.maximum.reduceat(active, firsts, axis=0)
-        return np.hstack([mean, top]), counts, (data, responses, bounds, best, active, firsts)
+        share = np.add.reduceat(self.repeats(data, positions), bounds.ravel())[::2] / (bounds[:, 1] - bounds[:, 0]) * np.float32(REPEAT_SCALE)
+        again = np.stack([np.add.reduceat(share, firsts) / counts, np.maximum.reduceat(share, firsts)], axis=1)
+        return np.hstack([mean, top, again.astype(np.float32)]), counts, (data, responses, bounds, best, active, firsts)
 
     def scores(self, texts: list[bytes]) -> np.ndarray:
         out, group, size = [], [], 0
@@ -90,7 +118,7 @@ class ByteConvNet:
 def fit(texts: list[bytes], labels: np.ndarray, steps: int = 800, batch: int = 32, rate: float = 0.01, seed: int = 7) -> ByteConvNet:
     """Whole epochs of mini-batches, at least ``steps`` in all, so that small samples are seen more often."""
     rng = np.random.default_rng(seed)
-    net = ByteConvNet(rng.normal(0, 0.15, (WIDTH, 256, FILTERS)).astype(np.float32), rng.normal(0, 0.1, 2 * FILTERS).astype(np.float32), 0.0)
+    net = ByteConvNet(rng.normal(0, 0.15, (WIDTH, 256, FILTERS)).astype(np.float32), rng.normal(0, 0.1, 2 * FILTERS + 2).astype(np.float32), 0.0)
     if len(labels) == 0 or labels.min() == labels.max():
         rate_of = 0.5 if len(labels) == 0 else float(np.clip(labels.mean(), 0.001, 0.999))
         return ByteConvNet(net.tables * 0, net.weights * 0, float(np.log(rate_of / (1 - rate_of))))
@@ -110,8 +138,8 @@ def fit(texts: list[bytes], labels: np.ndarray, steps: int = 800, batch: int = 3
             err = ((p - labels[some]) / len(some)).astype(np.float32)
             dz = err[:, None] * net.weights[None, :]
             owner = np.repeat(np.arange(len(some)), counts)
-            top = z[:, FILTERS:][owner]
-            d_active = (dz[:, :FILTERS] / counts[:, None])[owner] + dz[:, FILTERS:][owner] * (active == top)
+            top = z[:, FILTERS : 2 * FILTERS][owner]
+            d_active = (dz[:, :FILTERS] / counts[:, None])[owner] + dz[:, FILTERS : 2 * FILTERS][owner] * (active == top)
             d_best = d_active * (best > 0)
             wins = np.array([a + responses[a:b].argmax(axis=0) for a, b in bounds.tolist()])
             cell = data[wins[:, :, None] * STRIDE + np.arange(WIDTH)] + 256 * np.arange(WIDTH)
@@ -128,6 +156,13 @@ def fit(texts: list[bytes], labels: np.ndarray, steps: int = 800, batch: int = 3
     return net
 
 
+def spread(text, max_chars: int) -> F.Column:
+    """A short text whole; of a longer one ``TRAIN_PIECES`` pieces from its start to its end, on lines of their own."""
+    piece = max_chars // TRAIN_PIECES - 1
+    at = [(F.floor((F.length(text) - piece) * k / (TRAIN_PIECES - 1)) + 1).cast("int") for k in range(TRAIN_PIECES)]
+    return F.when(F.length(text) <= max_chars, text).otherwise(F.concat_ws("\n", *[F.substring(text, p, F.lit(piece)) for p in at]))
+
+
 def training_sample(docs: DataFrame, labels: DataFrame, max_docs: int, max_bytes: int, text_col: str, id_col: str) -> tuple[list[bytes], np.ndarray]:
     """A bounded sample of labelled rows outside the held-out fold, by hash order of the id."""
     marks = labels.select(F.col(id_col).alias("_id"), F.col("quality").alias("_q")).where(F.col("_q").isin(0, 1) & (crc32_of_id(F.col(id_col)) % 5 != 0))
@@ -135,8 +170,8 @@ def training_sample(docs: DataFrame, labels: DataFrame, max_docs: int, max_bytes
     # the sample holds at most max_docs small rows: a proven bound
     rows = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_t")).join(F.broadcast(chosen), "_id")
     # the ids in the sample may have several rows: one text for each, still bounded
-    rows = rows.groupBy("_id", "_q").agg(F.min(F.substring(F.coalesce("_t", F.lit("")), 1, max_bytes)).alias("_t")).toPandas().sort_values("_id")
-    return [t.encode("utf-8", "surrogatepass")[:max_bytes] for t in rows["_t"]], rows["_q"].to_numpy(np.float32)
+    rows = rows.groupBy("_id", "_q").agg(F.min(spread(F.coalesce("_t", F.lit("")), max_bytes)).alias("_t")).toPandas().sort_values("_id")
+    return [t.encode("utf-8", "surrogatepass") for t in rows["_t"]], rows["_q"].to_numpy(np.float32)
 
 
 _fitted: dict[tuple, ByteConvNet] = {}
