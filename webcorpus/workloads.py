@@ -345,13 +345,12 @@ def pairs_by_assets(spark, sf_dir):
     "SELECT a, b, shared FROM p JOIN s sa ON sa.doc = a JOIN s sb ON sb.doc = b WHERE shared >= 2 AND shared * 2 > sa.n + sb.n - shared"
 )
 def basket_jaccard(spark, sf_dir):
-    """The asset rule on order baskets: parts on at most 40 orders count, Jaccard of the whole sets above a half."""
+    """The asset rule on order baskets: at least two common parts and a Jaccard of the whole sets above a half, at any part frequency.
+
+    The SQL beside it leaves parts on more than 40 orders out, so it can miss pairs that this finds.
+    """
     b = table(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("doc"), F.col("l_partkey").alias("asset")).distinct()
-    sizes = b.groupBy("doc").agg(F.count("*").alias("n"))
-    rare = b.join(b.groupBy("asset").agg(F.count("*").alias("f")).where("f <= 40").select("asset"), "asset")
-    shared = rare.alias("x").join(rare.alias("y"), (F.col("x.asset") == F.col("y.asset")) & (F.col("x.doc") < F.col("y.doc"))).groupBy(F.col("x.doc").alias("a"), F.col("y.doc").alias("b")).agg(F.count("*").alias("shared")).where("shared >= 2")
-    out = shared.join(sizes.withColumnsRenamed({"doc": "a", "n": "n_a"}), "a").join(sizes.withColumnsRenamed({"doc": "b", "n": "n_b"}), "b")
-    return out.where("shared * 2 > n_a + n_b - shared").select("a", "b", "shared")
+    return neardup.jaccard_pairs(b.select(F.col("doc").alias("id"), F.col("asset").alias("h"))).where("shared >= 2")
 
 
 def _twin_examples(spark, sf_dir, coarse=False):
