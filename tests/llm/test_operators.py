@@ -88,6 +88,29 @@ def test_tagger_gradients_windows_and_schedule():
     assert pii.masked("mail a@b.c now", [(0, 5, 10)]) == "mail [EMAIL] now"
 
 
+def test_tagger_joins_parts_and_decodes_spaced_forms():
+    class Words:  # calls every run of characters without a blank an address
+        def forward(self, x):
+            self.x = x
+            return np.ones((x.shape[1], len(x), pii.TAGS), np.float32), None
+
+        def viterbi(self, emit):
+            inside = (self.x != pii.classes_of(" ")[0]) & (self.x != 0)
+            return np.where(inside, np.where(np.roll(inside, 1, axis=1) & (np.arange(self.x.shape[1]) > 0), 2, 1), 0)
+
+    for size in (10, 30, 40, 48, 100, 150):
+        made = "a" * size + "(at)" + "b" * size + ".org"
+        texts = [" " * (100 + k) + made + " " * 300 for k in range(48)]
+        want = [[(0, 100 + k, 100 + k + len(made))] for k in range(48)]
+        assert pii.tagged_spans(texts, Words()) == want == pii.tagged_spans(texts, Words(), everywhere=True)
+    net = pii.tagger()
+    spaced = "".join(random.Random(5).choice(["lorem ipsum ", "dolor sit ", "amet "]) for _ in range(60))
+    texts = [spaced[:k] + " jane.doe [ at ] example [ dot ] org " + spaced for k in range(0, 200, 7)]
+    got = pii.tagged_spans(texts, net)
+    assert got == pii.tagged_spans(texts, net, everywhere=True)
+    assert sum(any(k == 0 and "[ at ]" in t[a:b] for k, a, b in g) for g, t in zip(got, texts)) > 0.8 * len(texts)
+
+
 def test_tagger_accuracy_on_new_text():
     net, hit, found, true = pii.tagger(), 0, 0, 0
     for i in range(150):

@@ -3,9 +3,10 @@
 The base spans (e-mail, IP, card, phone) come from linear scans. The network labels characters with O or B/I of the four
 kinds; it is trained here, from generated text with labelled spans, by back-propagation through time and the
 CRF's forward-backward. Documents are decoded in windows of ``WINDOW`` characters every ``HOP``; a span that touches
-an inner window edge is left to the neighbour that sees it whole, and the best-scoring set of spans that don't
+an inner window edge is left to the neighbour that sees it whole; where none does, the parts that meet or overlap at window
+edges are joined. The best-scoring set of spans that don't
 overlap is chosen over the whole document. A decoded span counts only if it passes its kind's rule; every rule asks for a
-digit or an at sign (or a written one), so windows without one can't give a span and aren't decoded. Spans that
+digit or an at sign (or a written one), so only windows with one are decoded, and those next to an edge that a part touches. Spans that
 overlap no base span are added; base spans always stay.
 
 Defined cases: null or empty text has no spans; offsets are code points with exclusive ends; rows with equal ids are read each
@@ -241,7 +242,7 @@ def labelled_text(rng: random.Random, chars: int = WINDOW) -> tuple[str, list[Sp
         who = pick(word(), f"{word()}.{word()}", f"{word()}{digit(2)}", f"{word()}.{digit(2)}").replace("é", "e").replace("ü", "u").replace("ñ", "n")
         host = pick("mail", "example", "post", "web") + pick("", digit(1))
         end = pick("com", "org", "de", "net", "example.com")
-        return pick(f"{who}@{host}.{end}", f"{who}@{host}.{end}", f"{who} [at] {host}.{end}", f"{who} (at) {host}.{end}", f"{who} [at] {host} [dot] {end}", f"{who}(at){host}(dot){end}", f"{who} @ {host}.{end}")
+        return pick(f"{who}@{host}.{end}", f"{who}@{host}.{end}", f"{who} [at] {host}.{end}", f"{who} (at) {host}.{end}", f"{who} [at] {host} [dot] {end}", f"{who} [ at ] {host} [ dot ] {end}", f"{who}(at){host}(dot){end}", f"{who} @ {host}.{end}")
 
     ip = lambda: ".".join(str(rng.randrange(256)) for _ in range(4))
     shapes = ("dddd", "dd", "dd:dd", "20dd-dd-dd", "dd.dd.20dd", "vd.d.dd", "d,ddd,ddd", "#dddddd", "ddd%", "$dd.dd", "d" * 9, "d" * 20, 'token = "' + "x" * 40 + '"', "ddd-dd", "[dd]", "(dddd)", "ddd ddd", "(at)", "@wwww")
@@ -305,7 +306,7 @@ def tagger(**how) -> Tagger:
 
 # ---------------------------------------------------------------- decoding
 
-TRIGGER = re.compile(r"[0-9@]|[\[(]at[\])]", re.IGNORECASE)
+TRIGGER = re.compile(r"[0-9@]|[\[(]\s?at\s?[\])]", re.IGNORECASE)
 _WRITTEN_AT = re.compile(r"(?i)[A-Za-z0-9._%+-]+\s?(?:@|[\[(]\s?at\s?[\])])\s?[A-Za-z0-9-]+(?:\s?(?:\.|[\[(]\s?dot\s?[\])])\s?[A-Za-z0-9-]+)+")
 _PHONE_LIKE = re.compile(r"[+(]?[0-9][0-9 ().\-]*[0-9]")
 _CARD_LIKE = re.compile(r"[0-9]+(?:[ .-]?[0-9]+)*")
@@ -351,9 +352,27 @@ def best_spans(found: dict[Span, float]) -> list[Span]:
     return out[::-1]
 
 
+def joined_parts(parts: dict[Span, float], whole: dict[Span, float], text: str) -> dict[Span, float]:
+    """Plausible unions of parts of one kind that meet or overlap, where no span of that kind was seen whole."""
+    out: dict[Span, float] = {}
+    order = sorted(parts)
+    at = 0
+    while at < len(order):
+        kind, lo, hi = order[at]
+        score, end = parts[order[at]], at + 1
+        while end < len(order) and order[end][0] == kind and order[end][1] <= hi:
+            hi, score, end = max(hi, order[end][2]), score + parts[order[end]], end + 1
+        if end - at > 1 and plausible(kind, text[lo:hi]) and not any(k == kind and a < hi and b > lo for k, a, b in whole):
+            out[kind, lo, hi] = max(score, 1e-3)
+        at = end
+    return out
+
+
 def tagged_spans(texts: list[str], net: Tagger, everywhere: bool = False, rows: int = 1024) -> list[list[Span]]:
     """The network's plausible spans per text, reconciled over its windows. ``everywhere`` decodes all windows (for tests)."""
     found: list[dict[Span, float]] = [{} for _ in texts]
+    parts: list[dict[Span, float]] = [{} for _ in texts]
+    wanted: list[set[int]] = [set() for _ in texts]
     pending: list[tuple[int, int]] = []
     pages: dict[int, np.ndarray] = {}
 
@@ -380,25 +399,34 @@ def tagged_spans(texts: list[str], net: Tagger, everywhere: bool = False, rows:
             kind, b = (int(tags[t]) - 1) // 2, t + 1
             while b < size and tags[b] == 2 + 2 * kind:
                 b += 1
-            inner_edge = (t == 0 and a > 0) or (b == WINDOW and a + WINDOW < len(pages[i]))
-            if not inner_edge and plausible(kind, texts[i][a + t : a + b]):
+            left, right = t == 0 and a > 0, b == WINDOW and a + WINDOW < len(pages[i])
+            key = (kind, a + t, a + b)
+            if left or right:
+                parts[i][key] = max(parts[i].get(key, 0.0), float((emit[np.arange(t, b), tags[t:b]] - emit[t:b, 0]).sum()))
+                last = HOP * max(0, -(-(len(pages[i]) - WINDOW) // HOP))
+                wanted[i].update(s for s in ([a - HOP, a - 2 * HOP] if left else []) + ([a + HOP, a + 2 * HOP] if right else []) if 0 <= s <= last)
+            elif plausible(kind, texts[i][a + t : a + b]):
                 score = float((emit[np.arange(t, b), tags[t:b]] - emit[t:b, 0]).sum())
-                key = (kind, a + t, a + b)
                 found[i][key] = max(found[i].get(key, 0.0), score, 1e-3)
             t = b
 
-    for i, text in enumerate(texts):
-        starts = range(0, max(1, len(text) - WINDOW + HOP), HOP) if everywhere else windows_with_triggers(text)
-        for a in starts:
-            if i not in pages:
-                pages[i] = classes_of(text)
-            pending.append((i, a))
-            if len(pending) >= rows:
-                flush()
-                pages = {i: pages[i]}
-    if pending:
-        flush()
-    return [best_spans(f) for f in found]
+    done: list[set[int]] = [set() for _ in texts]
+    turn = [(i, range(0, max(1, len(text) - WINDOW + HOP), HOP) if everywhere else windows_with_triggers(text)) for i, text in enumerate(texts)]
+    while turn:
+        for i, starts in turn:
+            done[i].update(starts)
+            for a in starts:
+                if i not in pages:
+                    pages[i] = classes_of(texts[i])
+                pending.append((i, a))
+                if len(pending) >= rows:
+                    flush()
+                    pages = {i: pages[i]}
+        if pending:
+            flush()
+        pages = {}
+        turn = [(i, sorted(more)) for i, w in enumerate(wanted) if (more := w - done[i])]
+    return [best_spans(f | joined_parts(p, f, text) if p else f) for f, p, text in zip(found, parts, texts)]
 
 
 def all_spans(texts: list[str], net: Tagger) -> list[tuple[list[Span], list[Span]]]:
