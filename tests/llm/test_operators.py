@@ -311,6 +311,24 @@ def test_bpe_equals_the_library_and_the_plain_loop():
         assert list(tree.encode_piece(word.encode())) == list(library._encode_single_piece(word.encode()))
 
 
+def test_wrapped_and_commented_licences_are_found(spark):
+    import textwrap
+
+    texts, want = [], []
+    for licence, rule in (("MIT", "mit_text"), ("BSD-3-Clause", "bsd3_text"), ("BSD-2-Clause", "bsd2_text"), ("GPL-3.0", "gpl3_header"), ("ISC", "isc_text")):
+        for sep in ("\n", "\n\n"):
+            for width in (60, 72, 80):
+                lines = sep.join(textwrap.fill(s, width) for s in licenses.RULES[licence][rule].split("\n")).split("\n")
+                for mark in ("", "# ", " * ", "// "):
+                    texts.append("int x\n\n" + "\n".join(mark + x for x in lines) + "\n\nint y")
+                    want.append(licence)
+        texts.append("\n".join(f"{k}. {textwrap.fill(s, 70)}" for k, s in enumerate(licenses.RULES[licence][rule].split("\n"), 1)))
+        want.append(licence)
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: r["licenses"].split(",") for r in licenses.scan_licenses(df).collect()}
+    assert [i for i, w in enumerate(want) if w not in got[i]] == []
+
+
 def test_license_query_equals_sql(spark):
     from tests.oracle import connect, difference
 

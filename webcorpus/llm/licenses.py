@@ -3,7 +3,8 @@
 A text is cut into sentences at line ends and after ``. ! ? ;`` before white space; each is lower-cased, and everything but
 letters a-z and digits becomes one space. Sentences of known licence texts map to identifiers; a document's identifiers
 in order are its sequence (other sentences leave no identifier), and a rule holds where its identifiers follow each other
-in that sequence. A licence is found if any of its rules holds.
+in that sequence. Sentences that are wrapped over lines count as well: without comment marks, the lines of a paragraph (up to a
+blank line, a colon before a capital, or a list start) are joined and cut anew. A licence is found if any of its rules holds.
 
 Nothing is shuffled: the known sentences are literals of the plan. Defined cases: null or empty text has no sentences and no
 licences; repeated rows are scanned each for itself; an empty table gives an empty result.
@@ -60,6 +61,12 @@ If a copy of the MPL was not distributed with this file, You can obtain one at h
 }
 
 
+# Marks of comments at the starts of lines; ends of paragraphs (blank lines, a colon before a capital, list starts); list starts.
+COMMENT = r"(?m)^[ \t]*(?://+!?|/\*+|\*+/?|#+|;+|--+|>+|%+|<!--)(?=\s|$)"
+PARAGRAPH = r"\n(?:[ \t\r]*\n)+|(?<=:)[ \t\r]*\n(?=[ \t]*[A-Z])|\n(?=[ \t]*(?:[-\u2022\u00b7]|\(?[0-9]{1,2}[.)]|\(?(?:[a-z]|[ivx]{1,4})\))[ \t])"
+LIST_START = r"^[ \t]*(?:[-\u2022\u00b7]|\(?[0-9]{1,2}[.)]|\(?(?:[a-z]|[ivx]{1,4})\))[ \t]+"
+
+
 def normalised_sentences(text: str) -> list[str]:
     """The Python twin of the plan's cutting, for building the tables and for tests."""
     import re
@@ -90,12 +97,20 @@ def scan_licenses(df: DataFrame, text_col: str = "text", id_col: str = "doc_id",
     ``sentence_ids`` is in text order; ``rules`` and ``licenses`` hold each name once, sorted.
     """
     known = sentence_table(rules)
-    lowered = F.regexp_replace(F.lower(F.coalesce(df[text_col].cast("string"), F.lit(""))), r"([.!?;])[ \t\r\n]+", "$1\n")
-    plain = F.regexp_replace(lowered, r"[^a-z0-9\n]+", " ")
-    lines = F.split(F.replace(F.replace(plain, F.lit(" \n"), F.lit("\n")), F.lit("\n "), F.lit("\n")), "\n")
-    # the first and last line may keep a space at the text's ends
-    lines = F.transform(lines, lambda s: F.trim(s))
-    hits = F.filter(lines, lambda s: s.isin(list(known)))
+    text = F.regexp_replace(F.coalesce(df[text_col].cast("string"), F.lit("")), COMMENT, "")
+    paragraphs = F.split(F.regexp_replace(text, PARAGRAPH, "\x1e"), "\x1e")
+
+    def sentences(piece):
+        lowered = F.regexp_replace(F.lower(piece), r"([.!?;])[ \t\r\n]+", "$1\n")
+        lines = F.transform(F.split(F.regexp_replace(lowered, r"[^a-z0-9\n]+", " "), "\n"), lambda s: F.trim(s))
+        return F.filter(lines, lambda s: s.isin(list(known)))
+
+    joined = lambda p: F.regexp_replace(F.regexp_replace(p, LIST_START, ""), r"\s*\n\s*", " ")
+    found = F.transform(paragraphs, lambda p: F.struct(sentences(p).alias("lines"), F.when(F.contains(p, F.lit("\n")) | p.rlike(LIST_START), sentences(joined(p))).otherwise(F.array().cast("array<string>")).alias("joined")))
+    # a paragraph's lines count as they are unless joining them gives a sentence that no line holds
+    more = lambda x: F.exists(x["joined"], lambda s: ~F.array_contains(x["lines"], s))
+    both = lambda x: F.concat(F.filter(x["lines"], lambda s: ~F.array_contains(x["joined"], s)), x["joined"])
+    hits = F.flatten(F.transform(found, lambda x: F.when(more(x), both(x)).otherwise(x["lines"])))
     numbers = F.create_map(*[F.lit(x) for pair in known.items() for x in pair])
     table = F.array(*[F.struct(F.lit(lic).alias("licence"), F.lit(rule).alias("rule"), F.lit(seq).alias("seq")) for lic, rule, seq in rule_table(rules)])
     scanned = df.select(df[id_col].alias(id_col), hits.alias("_hits"))
