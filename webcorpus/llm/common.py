@@ -59,12 +59,14 @@ def _parse(spark: SparkSession, ddl: str):
 
 
 def shared_dir(spark: SparkSession, name: str) -> str:
-    """A fresh path in the folder that all executors share (``spark.checkpoint.dir``; set only where it is unset)."""
+    """A fresh path in the folder that all executors share (``spark.checkpoint.dir``; set only where it is unset, on one machine)."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("a cluster must name a shared folder in spark.checkpoint.dir")
         import tempfile
 
-        base = tempfile.mkdtemp(prefix="corpus-shared-")  # a single machine: nobody named a shared folder
+        base = tempfile.mkdtemp(prefix="corpus-shared-")
         spark.sparkContext.setCheckpointDir(base)
     return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
 
@@ -73,7 +75,17 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     """Write a table to the shared folder and read it again: cuts lineage and survives the loss of executors."""
     path = shared_dir(df.sparkSession, name)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.stored_at = path
+    return out
+
+
+def remove(*tables: DataFrame) -> None:
+    """Remove tables of ``materialise`` that no plan reads any more."""
+    for t in tables:
+        jvm, conf = t.sparkSession._jvm, t.sparkSession._jsc.hadoopConfiguration()
+        path = jvm.org.apache.hadoop.fs.Path(t.stored_at)
+        path.getFileSystem(conf).delete(path, True)
 
 
 def crc32_of_id(col) -> F.Column:

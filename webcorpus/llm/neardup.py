@@ -6,11 +6,15 @@ principle two signatures that differ in at most ``CHUNKS * (ERRORS + 1) - 1`` sy
 ``ERRORS`` symbols; the index therefore holds, per chunk, a key for every choice of ``ERRORS`` symbols left out, and two
 such signatures are sure to share a key.
 
-All pairs within a key are never formed. Every key's smallest document is compared with the others (stars); links that the
-full sets confirm make components. A key whose documents still lie in several components is then compared
-exhaustively between the components, where one side leaves out the key's largest component; so every pair under the
-signature distance either lies in one component or is compared. Components come from label propagation with pointer
-jumping over tables in the shared folder.
+All pairs within a key are never formed. Every key's smallest document is compared with the others (stars; a sieve on the whole
+signature leaves out stars that look hopeless, which only puts them off); links that the full sets confirm make components.
+Documents with a key that still holds several components are the residue. Any pair of it from two components is found exactly, if its full sets are
+similar enough, by an index of rare shingles: ordered by how many documents of the residue hold them, two similar sets share a shingle early enough in
+both orders that the rest can still make up the overlap. A position thus bounds the sizes that a partner can have, and the join is
+on the shingle and a class of sizes, one side leaving out the shingle's largest component; what the whole of a large group shares comes late in
+the order of a document that doesn't belong to it. So every pair under the signature distance that is similar enough either lies in one component
+or is compared. Components come from label propagation with pointer jumping over tables in the shared folder, which are
+removed when the last of their readers has been written.
 
 Defined cases: null text or a text without words has an empty set and no links; fewer words than a shingle make one
 shingle of the whole sequence; rows with equal ids count as one document each for its text, with the union of links; an
@@ -22,19 +26,21 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from webcorpus.llm.common import BATCH_BYTES, materialise, over_texts, text_slices
+from webcorpus.llm.common import BATCH_BYTES, materialise, over_texts, remove, text_slices
 
 CHUNKS, CHUNK, ERRORS = 8, 5, 1
 SYMBOLS = CHUNKS * CHUNK
 #: Largest signature distance that the index is sure to find.
 MAX_DISTANCE = CHUNKS * (ERRORS + 1) - 1
 #: Symbols of 8 bits that only the sieve reads. Of all ``SYMBOLS + MORE`` symbols, 24 differ on average at similarity 0.8, with a
-#: standard deviation of 4.4; pairs in which more than ``SIEVE`` differ aren't compared on full sets.
+#: standard deviation of 4.4; stars in which more than ``SIEVE`` differ are left to the index of rare shingles.
 MORE, SIEVE = 80, 45
 LANES = SYMBOLS // 4 + MORE // 8
+#: Pairs that a head's text is sent to at once; ratio of neighbouring classes of set sizes.
+BLOCK_PAIRS, SIZE_STEP = 256, 1.03
 
 _UPPER = bytes(range(65, 91))
 _LOWER = bytes(range(97, 123))
@@ -228,26 +234,87 @@ def candidate_texts(docs: DataFrame, candidates: DataFrame, text_col: str, id_co
 
 
 def confirm(pairs: DataFrame, texts: DataFrame, words: int, percent: int) -> DataFrame:
-    """The pairs (_a, _b) whose full sets are similar enough; texts travel to the pairs once per side."""
-    left = texts.select(F.col("_id").alias("_a"), F.col("_text").alias("_ta"))
-    right = texts.select(F.col("_id").alias("_b"), F.col("_text").alias("_tb"))
-    both = pairs.hint("merge").join(right, "_b").hint("merge").join(left, "_a").select("_a", "_b", "_ta", "_tb")
+    """The pairs (_a, _b) whose full sets are similar enough.
+
+    The pairs of an ``_a`` are dealt over blocks of about ``BLOCK_PAIRS``; its text goes to each block once and comes first there.
+    """
+    many = pairs.groupBy("_a").agg(F.count("*").alias("_c")).where(F.col("_c") > BLOCK_PAIRS)
+    block = F.pmod(F.xxhash64("_b"), F.ceil(F.coalesce("_c", F.lit(1)) / BLOCK_PAIRS)).cast("int")
+    dealt = pairs.hint("merge").join(many, "_a", "left").select("_a", block.alias("_block"), "_b")
+    first = texts.select(F.col("_id").alias("_a"), "_text")
+    second = texts.select(F.col("_id").alias("_b"), "_text")
     id_type = pairs.schema["_a"].dataType.simpleString()
+    heads = dealt.select("_a", "_block").distinct().hint("merge").join(first, "_a").select("_a", "_block", F.lit(None).cast(id_type).alias("_b"), "_text")
+    tails = dealt.hint("merge").join(second, "_b").select("_a", "_block", "_b", "_text")
+    rows = heads.unionByName(tails).repartition("_a", "_block").sortWithinPartitions("_a", "_block", F.asc_nulls_first("_b"))
+
+    def run(batches):
+        head = np.zeros(0, np.uint64)
+        for batch in batches:
+            for part in text_slices(batch, 3, BATCH_BYTES // 4):
+                a, b = part.column(0).to_pylist(), part.column(2).to_pylist()
+                left, right = [], []
+                for x, y, own in zip(a, b, shingle_sets(part.column(3).to_pylist(), words)):
+                    if y is None:
+                        head = own
+                        continue
+                    shared = len(np.intersect1d(head, own, assume_unique=True))
+                    if 100 * shared >= percent * (len(head) + len(own) - shared):
+                        left.append(x)
+                        right.append(y)
+                kind = part.schema.field(0).type
+                yield pa.RecordBatch.from_arrays([pa.array(left, kind), pa.array(right, kind)], names=["_a", "_b"])
+
+    return rows.mapInArrow(run, f"_a {id_type}, _b {id_type}")
+
+
+def tokens_of(texts: DataFrame, words: int) -> DataFrame:
+    """Rows (_doc, _n, _h): every shingle of the texts (_id, _text), with the size of its set."""
+    id_type = texts.schema["_id"].dataType.simpleString()
 
     def run(batches):
         for batch in batches:
-            for part in text_slices(batch, 2, BATCH_BYTES // 4):
-                ta, tb = part.column(2).to_pylist(), part.column(3).to_pylist()
-                distinct = list(dict.fromkeys(ta + tb))
-                sets = dict(zip(distinct, shingle_sets(distinct, words)))
-                ok = []
-                for x, y in zip(map(sets.__getitem__, ta), map(sets.__getitem__, tb)):
-                    shared = len(np.intersect1d(x, y, assume_unique=True))
-                    ok.append(100 * shared >= percent * (len(x) + len(y) - shared))
-                keep = pa.array(ok, pa.bool_())
-                yield pa.RecordBatch.from_arrays([part.column(0).filter(keep), part.column(1).filter(keep)], names=["_a", "_b"])
+            for part in text_slices(batch, 1, BATCH_BYTES // 4):
+                sets = shingle_sets(part.column(1).to_pylist(), words)
+                sizes = np.array([len(s) for s in sets])
+                rows = np.repeat(np.arange(len(sets)), sizes)
+                hashes = np.concatenate(sets).view(np.int64)
+                yield pa.RecordBatch.from_arrays([part.column(0).take(pa.array(rows)), pa.array(sizes[rows]), pa.array(hashes)], names=["_doc", "_n", "_h"])
+
+    return texts.select("_id", "_text").mapInArrow(run, f"_doc {id_type}, _n bigint, _h bigint")
 
-    return both.mapInArrow(run, f"_a {id_type}, _b {id_type}")
+
+def residual_pairs(residue: DataFrame, tokens: DataFrame, percent: int) -> DataFrame:
+    """Pairs (_a, _b), _a < _b, of the residue (_doc, _comp) that lie in two components and can be similar enough; none that is gets lost.
+
+    Sets of n and m shingles with overlap I are similar enough if (100 + percent) * I >= percent * (n + m). If their first common
+    shingle stands at place i of the one, I is at most n - i + 1; this bounds m from above, as percent * n / 100 does from below.
+    """
+    held = tokens.groupBy("_h").agg(F.count("*").alias("_df")).where("_df > 1")
+    shared = tokens.hint("merge").join(held, "_h")
+    of_doc = Window.partitionBy("_doc")
+    rank = F.row_number().over(of_doc.orderBy("_df", "_h"))
+    # shingles of one document alone come first and join nothing: they only push the others back
+    left = F.count("*").over(of_doc) - rank + 1
+    early = shared.withColumn("_left", left).where(F.col("_left") * 100 >= F.col("_n") * percent)
+    early = early.hint("merge").join(residue, "_doc").select("_h", "_doc", "_comp", "_n", "_left")
+    early = materialise(early, "early")
+    per = early.groupBy("_h", "_comp").agg(F.count("*").alias("_c"))
+    mixed = per.groupBy("_h").agg(F.count("*").alias("_k"), F.max_by("_comp", F.struct("_c", "_comp")).alias("_main")).where("_k > 1").select("_h", "_main")
+    early = materialise(early.hint("merge").join(mixed, "_h"), "early")
+
+    def size_class(n):
+        return F.floor(F.log(n) / float(np.log(SIZE_STEP))).cast("int")
+
+    least = F.ceil(F.col("_n") * percent / 100)
+    most = F.floor(F.col("_left") * (100 + percent) / percent) - F.col("_n")
+    aside = early.where("_comp <> _main").withColumn("_class", F.explode(F.sequence(size_class(least), size_class(F.greatest(most, least)))))
+    x, y = aside.alias("x"), early.withColumn("_class", size_class(F.col("_n"))).alias("y")
+    # pairs between two side components are met from both sides; only one of them is kept
+    apart = (F.col("x._comp") < F.col("y._comp")) | (F.col("y._comp") == F.col("y._main"))
+    room = F.least("x._left", "y._left") * (100 + percent) >= (F.col("x._n") + F.col("y._n")) * percent
+    met = x.hint("merge").join(y, (F.col("x._h") == F.col("y._h")) & (F.col("x._class") == F.col("y._class")) & (F.col("x._comp") != F.col("y._comp")) & apart & room)
+    return met.select(F.least("x._doc", "y._doc").alias("_a"), F.greatest("x._doc", "y._doc").alias("_b")).distinct()
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -261,8 +328,10 @@ def components(edges: DataFrame) -> DataFrame:
         new = new.join(jump, "_comp", "left").select("_doc", F.least("_comp", F.coalesce("_next", "_comp")).alias("_comp"))
         new = materialise(new, "labels")
         before, after = (t.agg(F.sum(F.col("_comp").cast("decimal(38,0)"))).head()[0] for t in (labels, new))
+        remove(labels)
         labels = new
         if before == after:
+            remove(both)
             return labels
 
 
@@ -271,9 +340,9 @@ def near_duplicates(df: DataFrame, text_col: str = "text", id_col: str = "doc_id
     sigs = materialise(signatures(df, text_col, id_col, words), "signatures")
     lanes = [f"_l{i}" for i in range(LANES)]
     full = sigs.where("_n > 0 and _id is not null")
-    groups = full.groupBy("_set").agg(F.min("_id").alias("_doc"))
     # a set's rows differ in nothing but the id: the signature of any is the signature of all
-    reps = materialise(full.groupBy("_set").agg(F.min("_id").alias("_doc"), F.first("_n").alias("_n"), *(F.first(x).alias(x) for x in lanes)).drop("_set"), "reps")
+    reps = full.groupBy("_set").agg(F.min("_id").alias("_doc"), F.count("*").alias("_c"), F.first("_n").alias("_n"), *(F.first(x).alias(x) for x in lanes))
+    reps = materialise(reps, "reps")
     index = _keys_of(reps)
     heads = index.groupBy("_key").agg(F.min("_doc").alias("_head"), F.count("*").alias("_c")).where("_c > 1").select("_key", "_head")
     index = materialise(index.join(heads, "_key"), "index")  # only documents that share a key
@@ -282,23 +351,26 @@ def near_duplicates(df: DataFrame, text_col: str = "text", id_col: str = "doc_id
     star = materialise(star, "stars")
     texts = candidate_texts(df, index.select(F.col("_doc").alias("_id")).distinct(), text_col, id_col)
     links = materialise(confirm(star, texts, words, percent), "links")
+    remove(star)
     comps = components(links)
-    placed = index.select("_key", "_doc").join(comps, "_doc", "left").select("_key", "_doc", F.coalesce("_comp", "_doc").alias("_comp"))
+    placed = materialise(index.select("_key", "_doc").join(comps, "_doc", "left").select("_key", "_doc", F.coalesce("_comp", "_doc").alias("_comp")), "placed")
+    remove(index)
     per = placed.groupBy("_key", "_comp").agg(F.count("*").alias("_c"))
-    mixed = per.groupBy("_key").agg(F.count("*").alias("_k"), F.max_by("_comp", F.struct("_c", "_comp")).alias("_main")).where("_k > 1").select("_key", "_main")
-    placed = placed.join(mixed, "_key").join(reps, "_doc")
-    placed = materialise(placed, "mixed")
-    x, y = placed.where("_comp <> _main").alias("x"), placed.alias("y")
-    # pairs between two side components are met from both sides; only one of them is kept
-    apart = (F.col("x._comp") < F.col("y._comp")) | (F.col("y._comp") == F.col("y._main"))
-    rest = x.join(y, (F.col("x._key") == F.col("y._key")) & (F.col("x._comp") != F.col("y._comp")) & apart & _close("x", "y", percent))
-    rest = rest.select(F.least("x._doc", "y._doc").alias("_a"), F.greatest("x._doc", "y._doc").alias("_b")).distinct().join(star, ["_a", "_b"], "left_anti")
-    more = confirm(materialise(rest, "rest"), texts, words, percent)
-    more = materialise(more, "more")
+    mixed = per.groupBy("_key").agg(F.count("*").alias("_k")).where("_k > 1").select("_key")
+    residue = materialise(placed.join(mixed, "_key").select("_doc", "_comp").distinct(), "residue")
+    remove(placed)
+    tokens = materialise(tokens_of(texts.hint("merge").join(residue.select(F.col("_doc").alias("_id")), "_id", "left_semi"), words), "tokens")
+    rest = materialise(residual_pairs(residue, tokens, percent), "rest")
+    remove(tokens, residue)
+    more = materialise(confirm(rest, texts, words, percent), "more")
+    remove(rest, texts)
     if more.head(1):
+        remove(comps)
         comps = components(links.union(more))
+    remove(links, more)
     id_type = df.schema[id_col].dataType.simpleString()
-    member = groups.join(comps, "_doc", "left").select("_set", F.coalesce("_comp", "_doc").alias("_comp"))
+    # a set of one row is its own representative, so that only copies and linked sets are looked up
+    member = reps.select("_set", "_doc", "_c").join(comps, "_doc", "left").where("_c > 1 or _comp is not null").select("_set", F.coalesce("_comp", "_doc").alias("_comp"))
     out = sigs.select("_id", "_n", "_set").join(member, "_set", "left")
     comp = F.when(F.col("_n") > 0, F.coalesce("_comp", "_id")).otherwise(F.col("_id")).cast(id_type)
     out = out.select(F.col("_id").alias(id_col), F.col("_n").alias("n_shingles"), comp.alias("component_id"))
@@ -306,6 +378,9 @@ def near_duplicates(df: DataFrame, text_col: str = "text", id_col: str = "doc_id
 
 
 def keep_one_each(df: DataFrame, text_col: str = "text", id_col: str = "doc_id", words: int = 5, percent: int = 80) -> DataFrame:
-    """The rows of ``df`` that lead their group, with all their columns."""
+    """The rows of ``df`` that lead their group, with all their columns, whatever they are called.
+
+    Rows without an id or without words stay; rows with one id stay or go together; an empty table stays empty.
+    """
     lost = near_duplicates(df, text_col, id_col, words, percent).where(~F.col("kept")).select(F.col(id_col).alias("_lost")).distinct()
-    return df.join(lost, df[id_col] == F.col("_lost"), "left_anti")
+    return df.join(lost, df[id_col] == lost["_lost"], "left_anti")
