@@ -1,11 +1,11 @@
 """Byte-level BPE by monoid tree reduction.
 
-A piece of text is encoded by halves: leaves of a few bytes are merged greedily by rank, neighbours are joined.
-A join re-encodes a window of tokens on both sides of the seam and grows it until both window edges are stable:
-the token left of the window followed by the window's first token, and the window's last token followed by its
-right neighbour, must each encode to exactly themselves. A token sequence whose neighbours all pass that test is
-the greedy encoding of its bytes, so nothing outside the window can change. Joining is associative, the empty
-sequence is neutral, and decoding is concatenation up the same tree.
+A piece of text is halved down to single bytes, and neighbours are joined up the tree. A join re-encodes a window of tokens on both
+sides of the seam, by plain merges in the order of ranks, and grows it until both window edges are stable: the token left of the window followed by
+the window's first token, and the window's last token followed by its right neighbour, must each encode to exactly themselves. A
+token sequence whose neighbours all pass that test is the greedy encoding of its bytes, so nothing outside the window can change.
+Joining is associative, the empty sequence is neutral, and decoding is concatenation up the same tree. Encodings of two neighbours are
+remembered, so most joins are one look-up. A piece that is a token as a whole is that token.
 
 Texts are cut only where no piece of the splitting pattern can cross (before a single space between two
 characters that aren't white space), every such chunk is encoded once and kept in a bounded cache per worker.
@@ -26,8 +26,8 @@ from pyspark.sql import DataFrame
 
 from webcorpus.llm.common import over_texts
 
-#: Leaves of the tree, in bytes. Chunks a worker remembers before it forgets the older half.
-LEAF_BYTES, CACHE_ENTRIES = 24, 250_000
+#: Pieces, chunks and pairs of tokens a worker remembers before it forgets the older half.
+CACHE_ENTRIES = 250_000
 
 _LOOSE_SPACE = re.compile(r"\s\x20|\x20\s|\x20\Z")
 #: Chunks that the pattern plainly splits in a word and a mark.
@@ -36,18 +36,13 @@ _CUT = re.compile(r"(?<=\S)(?=\x20\S)")
 
 
 class BytePairTree:
-    def __init__(self, ranks: dict[bytes, int], pattern: str, compiled: bool = True):
-        """compiled: leaves and windows are merged by the library's compiled loop for one piece, else by ``merge``."""
+    def __init__(self, ranks: dict[bytes, int], pattern: str):
         self.ranks = ranks
-        self.leaf = self.merge
-        if compiled:
-            import tiktoken
-
-            single = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})._core_bpe.encode_single_piece
-            self.leaf = lambda data: tuple(single(data))
+        self.byte = [ranks[bytes([b])] for b in range(256)]
+        self.joins = 0
         self.split = regex.compile(pattern)
         self.bytes_of = {i: b for b, i in ranks.items()}
-        self._pairs: dict[tuple[int, int], bool] = {}
+        self._pairs: list[dict[tuple[int, int], tuple[int, ...]]] = [{}, {}]
         self._pieces: list[dict[str, tuple[int, ...]]] = [{}, {}]
         self._chunks: list[dict[str, tuple[str, int, bytes]]] = [{}, {}]
 
@@ -56,9 +51,6 @@ class BytePairTree:
     def merge(self, data: bytes) -> tuple[int, ...]:
         """Greedy merges, lowest rank first, leftmost on ties."""
         ranks = self.ranks
-        whole = ranks.get(data)
-        if whole is not None:
-            return (whole,)
         parts = [data[i : i + 1] for i in range(len(data))]
         joined = [ranks.get(a + b) for a, b in zip(parts, parts[1:])]
         while True:
@@ -75,34 +67,46 @@ class BytePairTree:
             if at < len(joined):
                 joined[at] = ranks.get(parts[at] + parts[at + 1])
 
+    def two(self, a: int, b: int) -> tuple[int, ...]:
+        """The encoding of two tokens' bytes."""
+        new, old = self._pairs
+        got = new.get((a, b))
+        if got is None:
+            got = old.get((a, b))
+            if got is None:
+                got = self.merge(self.bytes_of[a] + self.bytes_of[b])
+            if len(new) >= CACHE_ENTRIES:
+                self._pairs = [{}, new]
+                new = self._pairs[0]
+            new[a, b] = got
+        return got
+
     def stable(self, a: int, b: int) -> bool:
-        known = self._pairs.get((a, b))
-        if known is None:
-            if len(self._pairs) > CACHE_ENTRIES:
-                self._pairs.clear()
-            known = self._pairs[a, b] = self.leaf(self.bytes_of[a] + self.bytes_of[b]) == (a, b)
-        return known
+        return self.two(a, b) == (a, b)
 
     def join(self, left: tuple[int, ...], right: tuple[int, ...]) -> tuple[int, ...]:
         if not left or not right:
             return left or right
-        i = j = 1
+        self.joins += 1
+        window, i, j = self.two(left[-1], right[0]), 1, 1
         while True:
-            i, j = min(i, len(left)), min(j, len(right))
-            window = self.leaf(self.decode(left[len(left) - i :]) + self.decode(right[:j]))
             left_ok = i == len(left) or self.stable(left[-i - 1], window[0])
             right_ok = j == len(right) or self.stable(window[-1], right[j])
             if left_ok and right_ok:
                 return left[: len(left) - i] + window + right[j:]
-            i, j = i + (not left_ok) * i, j + (not right_ok) * j
+            i, j = min(len(left), i + (not left_ok) * i), min(len(right), j + (not right_ok) * j)
+            window = self.merge(self.decode(left[len(left) - i :]) + self.decode(right[:j]))
 
-    def encode_piece(self, data: bytes) -> tuple[int, ...]:
-        if len(data) <= LEAF_BYTES:
-            return self.leaf(data) if data else ()
-        if data in self.ranks:
-            return (self.ranks[data],)
+    def reduced(self, data: bytes) -> tuple[int, ...]:
+        """The tree over the bytes; its depth is the logarithm of their number."""
+        if len(data) < 2:
+            return (self.byte[data[0]],) if data else ()
         half = len(data) // 2
-        return self.join(self.encode_piece(data[:half]), self.encode_piece(data[half:]))
+        return self.join(self.reduced(data[:half]), self.reduced(data[half:]))
+
+    def encode_piece(self, data: bytes) -> tuple[int, ...]:
+        whole = self.ranks.get(data)
+        return self.reduced(data) if whole is None else (whole,)
 
     def decode(self, ids) -> bytes:
         return b"".join(map(self.bytes_of.__getitem__, ids))
