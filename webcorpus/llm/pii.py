@@ -2,12 +2,13 @@
 
 The base spans (e-mail, IP, card, phone) come from linear scans. The network labels characters with O or B/I of the four
 kinds; it is trained here, from generated text with labelled spans, by back-propagation through time and the
-CRF's forward-backward. Documents are decoded in windows of ``WINDOW`` characters every ``HOP``; a span that touches
-an inner window edge is left to the neighbour that sees it whole; where none does, the parts that meet or overlap at window
-edges are joined. The best-scoring set of spans that don't
-overlap is chosen over the whole document. A decoded span counts only if it passes its kind's rule; every rule asks for a
-digit or an at sign (or a written one), so only windows with one are decoded, and those next to an edge that a part touches. Spans that
-overlap no base span are added; base spans always stay.
+CRF's forward-backward. Windows of ``WINDOW`` characters start every ``HOP``; where windows overlap, their emissions are averaged, each
+weighed by the distance to its window's edge, and one best path of tags is found over the whole stretch, so a span may be of any length and lie
+anywhere in the grid. The path's spans count if they pass their kind's check of numbers, which the network can't do (digits of a card and its
+check digit, digits of a phone, four parts up to 255; an address holds an at sign or a written one). Every check thus asks for a digit or
+an at sign, and only stretches of windows around them are decoded: between stretches the path is outside of all spans. A stretch with a
+span at its edge grows until there is none (a test decodes all windows and compares). Spans that overlap no base span are added;
+base spans always stay.
 
 Defined cases: null or empty text has no spans; offsets are code points with exclusive ends; rows with equal ids are read each
 for itself; an empty table gives an empty result.
@@ -69,12 +70,16 @@ def _card_ok(found: str) -> bool:
     return 13 <= len(digits) <= 19 and luhn(digits)
 
 
+def _octets(parts: list[str]) -> bool:
+    return all(len(p.lstrip("0")) <= 3 and int(p) <= 255 for p in parts)
+
+
 def base_spans(text: str) -> list[Span]:
     """By kind, then start."""
     out = [(0, a, b) for a, b in _emails(text)]
     if not _DIGIT.search(text):
         return out
-    out += [(1, *m.span()) for m in _IP.finditer(text) if all(len(p.lstrip("0")) <= 3 and int(p) <= 255 for p in m[0].split("."))]
+    out += [(1, *m.span()) for m in _IP.finditer(text) if _octets(m[0].split("."))]
     out += [(2, *m.span()) for m in _CARD.finditer(text) if m.end() - m.start() >= 13 and _card_ok(m[0])]
     if "+" in text:
         out += [(3, *m.span()) for m in _PHONE.finditer(text) if 9 <= len(_NO_DIGIT.sub("", m[0])) <= 15]
@@ -306,127 +311,127 @@ def tagger(**how) -> Tagger:
 
 # ---------------------------------------------------------------- decoding
 
-TRIGGER = re.compile(r"[0-9@]|[\[(]\s?at\s?[\])]", re.IGNORECASE)
-_WRITTEN_AT = re.compile(r"(?i)[A-Za-z0-9._%+-]+\s?(?:@|[\[(]\s?at\s?[\])])\s?[A-Za-z0-9-]+(?:\s?(?:\.|[\[(]\s?dot\s?[\])])\s?[A-Za-z0-9-]+)+")
-_PHONE_LIKE = re.compile(r"[+(]?[0-9][0-9 ().\-]*[0-9]")
-_CARD_LIKE = re.compile(r"[0-9]+(?:[ .-]?[0-9]+)*")
+_AT = re.compile(r"@|[\[(]\s?at\s?[\])]", re.IGNORECASE)
+TRIGGER = re.compile(rf"[0-9]|{_AT.pattern}", re.IGNORECASE)
+_NUMBER = re.compile(r"[0-9]+")
+#: Weights of a window's emissions where windows overlap.
+_TAPER = np.minimum(np.arange(1, WINDOW + 1), np.arange(WINDOW, 0, -1)).astype(np.float32)
+#: Characters times stretches that walk together.
+CELLS = 1 << 18
 
 
-def plausible(kind: int, found: str) -> bool:
-    digits = _NO_DIGIT.sub("", found)
+def sound(kind: int, found: str) -> bool:
+    """The checks of numbers; which characters make up a span is the network's say."""
     if kind == 0:
-        return _WRITTEN_AT.fullmatch(found) is not None
+        at = _AT.search(found)
+        return at is not None and any(map(str.isalnum, found[: at.start()])) and any(map(str.isalnum, found[at.end() :]))
+    numbers = _NUMBER.findall(found)
+    digits = "".join(numbers)
+    if any(map(str.isalpha, found)):
+        return False
     if kind == 1:
-        return _IP.fullmatch(found) is not None and all(int(p) <= 255 for p in found.split(".") if len(p) < 9)
+        return len(numbers) == 4 and _octets(numbers)
     if kind == 2:
-        return _CARD_LIKE.fullmatch(found) is not None and 13 <= len(digits) <= 19 and luhn(digits)
-    return _PHONE_LIKE.fullmatch(found) is not None and 9 <= len(digits) <= 15 and not found.isdigit()
+        return 13 <= len(digits) <= 19 and luhn(digits)
+    return 9 <= len(digits) <= 15 and not found.isdigit()
 
 
-def windows_with_triggers(text: str) -> list[int]:
-    """Starts of the windows of the whole text's grid that hold (the start of) a trigger."""
+def windows_with_triggers(text: str) -> set[int]:
+    """Numbers of the grid's windows that hold (the start of) a trigger, and of their neighbours."""
     out: set[int] = set()
     last = max(0, -(-(len(text) - WINDOW) // HOP))  # the window that reaches the end
     for m in TRIGGER.finditer(text):
         p = m.start()
-        out.update(range(max(0, -(-(p - WINDOW + 1) // HOP)), min(p // HOP, last) + 1))
-    return sorted(k * HOP for k in out)
-
-
-def best_spans(found: dict[Span, float]) -> list[Span]:
-    """The set of spans that don't overlap with the largest sum of scores (weighted interval scheduling)."""
-    order = sorted(found, key=lambda s: (s[2], s[1], s[0]))
-    ends = [s[2] for s in order]
-    best: list[tuple[float, int, bool]] = [(0.0, 0, False)]
-    for i, s in enumerate(order):
-        j = int(np.searchsorted(ends, s[1], side="right"))
-        j = min(j, i)
-        take = best[j][0] + found[s]
-        best.append((take, j, True) if take > best[i][0] else (best[i][0], i, False))
-    out, i = [], len(order)
-    while i:
-        _, j, used = best[i]
-        if used:
-            out.append(order[i - 1])
-        i = j
-    return out[::-1]
-
-
-def joined_parts(parts: dict[Span, float], whole: dict[Span, float], text: str) -> dict[Span, float]:
-    """Plausible unions of parts of one kind that meet or overlap, where no span of that kind was seen whole."""
-    out: dict[Span, float] = {}
-    order = sorted(parts)
+        out.update(range(max(0, -(-(p - WINDOW + 1) // HOP) - 1), min(p // HOP + 1, last) + 1))
+    return out
+
+
+def stretches(windows: set[int]) -> list[tuple[int, int]]:
+    """Runs of consecutive window numbers as (first, last)."""
+    order = sorted(windows)
+    cuts = [i for i in range(1, len(order)) if order[i] > order[i - 1] + 1]
+    return [(order[a], order[b - 1]) for a, b in zip([0, *cuts], [*cuts, len(order)])] if order else []
+
+
+def _path_spans(emits: list[np.ndarray], net: Tagger) -> list[list[Span]]:
+    """Spans of the best path of every stretch (emissions by character), which lies between characters outside of all spans."""
+    out: list[list[Span]] = [[] for _ in emits]
+    order = sorted(range(len(emits)), key=lambda i: len(emits[i]))
     at = 0
     while at < len(order):
-        kind, lo, hi = order[at]
-        score, end = parts[order[at]], at + 1
-        while end < len(order) and order[end][0] == kind and order[end][1] <= hi:
-            hi, score, end = max(hi, order[end][2]), score + parts[order[end]], end + 1
-        if end - at > 1 and plausible(kind, text[lo:hi]) and not any(k == kind and a < hi and b > lo for k, a, b in whole):
-            out[kind, lo, hi] = max(score, 1e-3)
-        at = end
+        end = at + 1
+        while end < len(order) and (end + 1 - at) * (len(emits[order[end]]) + 2) <= CELLS:
+            end += 1
+        some, at = order[at:end], end
+        batch = np.full((len(emits[some[-1]]) + 2, len(some), TAGS), -1e4, np.float32)
+        batch[:, :, 0] = 0
+        for k, i in enumerate(some):
+            batch[1 : len(emits[i]) + 1, k] = emits[i]
+        tags = net.viterbi(batch)
+        for k in np.flatnonzero(tags.any(axis=1)).tolist():
+            path = tags[k, 1 : len(emits[some[k]]) + 1].astype(np.int64)
+            kind = (path + 1) // 2  # 0 outside
+            begins = np.flatnonzero((path > 0) & ((path % 2 == 1) | (np.append(0, kind[:-1]) != kind)))
+            stops = np.append(begins[1:], len(path))
+            for a, b in zip(begins.tolist(), stops.tolist()):
+                outside = np.flatnonzero(kind[a:b] != kind[a])
+                out[some[k]].append((int(kind[a]) - 1, a, a + int(outside[0]) if len(outside) else b))
     return out
 
 
 def tagged_spans(texts: list[str], net: Tagger, everywhere: bool = False, rows: int = 1024) -> list[list[Span]]:
-    """The network's plausible spans per text, reconciled over its windows. ``everywhere`` decodes all windows (for tests)."""
-    found: list[dict[Span, float]] = [{} for _ in texts]
-    parts: list[dict[Span, float]] = [{} for _ in texts]
-    wanted: list[set[int]] = [set() for _ in texts]
-    pending: list[tuple[int, int]] = []
-    pages: dict[int, np.ndarray] = {}
-
-    def flush() -> None:
-        x = np.zeros((len(pending), WINDOW), np.int64)
-        for r, (i, a) in enumerate(pending):
-            piece = pages[i][a : a + WINDOW]
-            x[r, : len(piece)] = piece
-        emit = net.forward(x)[0]
-        tags = net.viterbi(emit)
-        emit = emit.transpose(1, 0, 2)
-        for r in np.flatnonzero(tags.any(axis=1)).tolist():
-            i, a = pending[r]
-            collect(i, a, tags[r], emit[r])
-        pending.clear()
-
-    def collect(i: int, a: int, tags: np.ndarray, emit: np.ndarray) -> None:
-        size = min(WINDOW, len(pages[i]) - a)
-        t = 0
-        while t < size:
-            if tags[t] == 0:
-                t += 1
-                continue
-            kind, b = (int(tags[t]) - 1) // 2, t + 1
-            while b < size and tags[b] == 2 + 2 * kind:
-                b += 1
-            left, right = t == 0 and a > 0, b == WINDOW and a + WINDOW < len(pages[i])
-            key = (kind, a + t, a + b)
-            if left or right:
-                parts[i][key] = max(parts[i].get(key, 0.0), float((emit[np.arange(t, b), tags[t:b]] - emit[t:b, 0]).sum()))
-                last = HOP * max(0, -(-(len(pages[i]) - WINDOW) // HOP))
-                wanted[i].update(s for s in ([a - HOP, a - 2 * HOP] if left else []) + ([a + HOP, a + 2 * HOP] if right else []) if 0 <= s <= last)
-            elif plausible(kind, texts[i][a + t : a + b]):
-                score = float((emit[np.arange(t, b), tags[t:b]] - emit[t:b, 0]).sum())
-                found[i][key] = max(found[i].get(key, 0.0), score, 1e-3)
-            t = b
-
-    done: list[set[int]] = [set() for _ in texts]
-    turn = [(i, range(0, max(1, len(text) - WINDOW + HOP), HOP) if everywhere else windows_with_triggers(text)) for i, text in enumerate(texts)]
+    """The network's sound spans per text, by start. ``everywhere`` decodes all windows (for tests)."""
+    last = [max(0, -(-(len(t) - WINDOW) // HOP)) for t in texts]
+    wanted = [set(range(n + 1)) if everywhere else windows_with_triggers(t) for t, n in zip(texts, last)]
+    out: list[list[Span]] = [[] for _ in texts]
+    turn = [(i, a, b) for i, w in enumerate(wanted) for a, b in stretches(w)]
+    classes: dict[int, np.ndarray] = {}
     while turn:
-        for i, starts in turn:
-            done[i].update(starts)
-            for a in starts:
-                if i not in pages:
-                    pages[i] = classes_of(texts[i])
-                pending.append((i, a))
+        emits, weights = [], []
+        pending: list[tuple[int, int, np.ndarray]] = []  # stretch, first character in it, classes
+
+        def flush() -> None:
+            x = np.zeros((len(pending), WINDOW), np.int64)
+            for r, (_, _, piece) in enumerate(pending):
+                x[r, : len(piece)] = piece
+            emit = net.forward(x)[0]
+            for r, (s, at, piece) in enumerate(pending):
+                emits[s][at : at + len(piece)] += emit[: len(piece), r] * _TAPER[: len(piece), None]
+                weights[s][at : at + len(piece)] += _TAPER[: len(piece)]
+            pending.clear()
+
+        for s, (i, a, b) in enumerate(turn):
+            if i not in classes:
+                classes[i] = classes_of(texts[i])
+            size = min(len(texts[i]), b * HOP + WINDOW) - a * HOP
+            emits.append(np.zeros((size, TAGS), np.float32))
+            weights.append(np.zeros(size, np.float32))
+            for k in range(a, b + 1):
+                pending.append((s, (k - a) * HOP, classes[i][k * HOP : k * HOP + WINDOW]))
                 if len(pending) >= rows:
                     flush()
-                    pages = {i: pages[i]}
         if pending:
             flush()
-        pages = {}
-        turn = [(i, sorted(more)) for i, w in enumerate(wanted) if (more := w - done[i])]
-    return [best_spans(f | joined_parts(p, f, text) if p else f) for f, p, text in zip(found, parts, texts)]
+        found = _path_spans([e / w[:, None] for e, w in zip(emits, weights)], net)
+        grown: dict[int, set[int]] = {}
+        for (i, a, b), spans, emit in zip(turn, found, emits):
+            more = set()
+            if spans and spans[0][1] == 0 and a > 0:
+                more |= {a - 1, a - 2} if a > 1 else {a - 1}
+            if spans and spans[-1][2] == len(emit) and b < last[i]:
+                more |= {b + 1, b + 2} if b + 1 < last[i] else {b + 1}
+            if more:
+                grown.setdefault(i, set()).update(more)
+        # a text with a stretch that has grown is decoded anew, since stretches may now meet
+        for (i, a, _), spans in zip(turn, found):
+            if i not in grown:
+                out[i] += [(k, a * HOP + x, a * HOP + y) for k, x, y in spans if sound(k, texts[i][a * HOP + x : a * HOP + y])]
+        turn = []
+        for i, more in grown.items():
+            wanted[i] |= more
+            turn += [(i, a, b) for a, b in stretches(wanted[i])]
+        classes = {i: classes[i] for i in grown}
+    return out
 
 
 def all_spans(texts: list[str], net: Tagger) -> list[tuple[list[Span], list[Span]]]:
