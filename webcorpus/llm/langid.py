@@ -32,8 +32,8 @@ from webcorpus.llm.common import crc32_of_id, over_texts, text_slices
 SWITCH, OTHER_SCRIPT, SMOOTH, MIN_SHARE, CACHE_ENTRIES = 12.0, 30.0, 0.5, 0.01, 600_000
 #: Longest piece of a run in characters; every one of them is scored.
 PIECE = 60
-#: Words per block, and the number of languages up to which walking from every label is the cheaper way.
-BLOCK_WORDS, MAX_BLOCK_LANGUAGES = 64, 8
+#: Words per block of a path, and scores that blocks walk with at once.
+BLOCK_WORDS, WALK_CELLS = 64, 1 << 20
 _DIGIT = re.compile(r"\d")
 _EDGES = re.compile(r"^[\W\d_]+|[\W\d_]+$")
 # First code points of ranges and the script that starts there ("" ends a range).
@@ -55,7 +55,8 @@ def script_of(letter: str) -> str:
 
 def core(word: str) -> str:
     """A word without digits and marks at its ends, in lower case; empty if it holds no letter."""
-    return _EDGES.sub("", word).lower()
+    found = _EDGES.sub("", word).lower()
+    return found if any(map(str.isalpha, found)) else ""
 
 
 # Scripts that are written together in one language count as one when runs are cut.
@@ -117,96 +118,77 @@ class LanguageModel:
                 out[i] -= np.where(self.scripts["Latin"], 0, OTHER_SCRIPT).astype(np.float32)
         return out, known
 
-    def paths(self, scores: list[np.ndarray]) -> list[np.ndarray]:
-        """Best labels per word; documents of like lengths walk together, padded with words of no evidence."""
-        n, labels = len(self.langs), [np.zeros(0, np.int8)] * len(scores)
-        order = sorted(range(len(scores)), key=lambda i: len(scores[i]))
-        at = 0
-        while at < len(order):
-            longest = len(scores[order[at]]) * 1.3 + 8
-            end = at
-            while end < len(order) and len(scores[order[end]]) <= longest:
-                end += 1
-            group = order[at:end]
-            at = end
-            steps = len(scores[group[-1]])
-            if not steps:
-                continue
-            emit = np.zeros((steps, len(group), n), np.float32)
-            for k, i in enumerate(group):
-                emit[: len(scores[i]), k] = scores[i]
-            came = np.empty((steps, len(group), n), np.int8)
-            own = np.arange(n, dtype=np.int8)[None, :]
-            state = emit[0].copy()
-            for t in range(1, steps):
-                best = state.argmax(axis=1)
-                floor = state.max(axis=1, keepdims=True) - SWITCH
-                stay = state >= floor
-                came[t] = np.where(stay, own, best[:, None])
-                state = np.maximum(state, floor)
-                state += emit[t]
-            walk, rows = state.argmax(axis=1), np.arange(len(group))
-            out = np.empty((steps, len(group)), np.int8)
-            for t in range(steps - 1, -1, -1):
-                out[t] = walk
-                if t:
-                    walk = came[t][rows, walk]
-            for k, i in enumerate(group):
-                labels[i] = out[: len(scores[i]), k]
-        return labels
-
-    def block_paths(self, flat: np.ndarray, lengths: np.ndarray) -> np.ndarray:
-        """The same best labels for documents behind each other (``flat``: words x languages), by blocks of words.
-
-        All blocks walk at once, once from every label they could be entered with; the blocks' best scores from label
-        to label are then chained per document, and every block is traced back between its two labels.
+    def paths(self, flat: np.ndarray, lengths: np.ndarray) -> np.ndarray:
+        """Best labels of documents behind each other (``flat``: words x languages), by blocks of words.
+
+        Blocks walk at once, once from every label they could be entered with; their best scores from label to label are
+        then chained per document, and every block walks again from the label it is entered with and is traced back.
         """
         n, size = len(self.langs), BLOCK_WORDS
         blocks = -(-lengths // size)
         total = int(blocks.sum())
         if not total:
-            return np.zeros(0, np.int8)
+            return np.zeros(0, np.int16)
         first_block = np.cumsum(blocks) - blocks
         doc = np.repeat(np.arange(len(lengths)), lengths)
         inside = np.arange(len(flat)) - np.repeat(np.cumsum(lengths) - lengths, lengths)
-        cell = (inside % size, first_block[doc] + inside // size)
-        emit = np.zeros((size, n, total), np.float32)
-        emit[cell[0], :, cell[1]] = flat
-        state = np.full((n, total, n), -1e9, np.float32)  # (label now, block, label before the block)
-        for k in range(n):
-            state[k, :, k] = 0
-        came = np.empty((size, n, total, n), np.int8)
-        for t in range(size):
-            top = state.max(axis=0)
-            best = np.zeros(top.shape, np.int8)
-            for k in range(n - 1, -1, -1):
-                best[state[k] == top] = k
-            top -= SWITCH
+        step, block = inside % size, first_block[doc] + inside // size
+        at = np.searchsorted(block, np.arange(total + 1))  # first word of every block
+        through = np.empty((total, n, n), np.float32)  # block, label after, label before
+        many = max(1, WALK_CELLS // (size * n * n))
+        for lo in range(0, total, many):
+            hi = min(total, lo + many)
+            emit = np.zeros((size, hi - lo, n), np.float32)
+            some = slice(at[lo], at[hi])
+            emit[step[some], block[some] - lo] = flat[some]
+            state = np.full((n, hi - lo, n), -1e9, np.float32)  # label now, block, label before the block
             for k in range(n):
-                came[t, k] = np.where(state[k] >= top, np.int8(k), best)
-                np.maximum(state[k], top, out=state[k])
-                state[k] += emit[t, k][:, None]
+                state[k, :, k] = 0
+            for t in range(size):
+                top = state.max(axis=0) - SWITCH
+                for k in range(n):
+                    np.maximum(state[k], top, out=state[k])
+                    state[k] += emit[t, :, k, None]
+            through[lo:hi] = state.transpose(1, 0, 2)
         order = np.argsort(-blocks, kind="stable")
         value = np.zeros((len(order), n), np.float32)
-        source = np.zeros((total, n), np.int8)
-        for step in range(int(blocks.max())):
-            live = order[: int((blocks > step).sum())]
-            b = first_block[live] + step
-            through = value[: len(live), None, :] + state[:, b, :].transpose(1, 0, 2)  # (doc, label after, label before)
-            source[b] = through.argmax(axis=2)
-            value[: len(live)] = through.max(axis=2)
-        enter, leave = np.zeros(total, np.int8), np.zeros(total, np.int8)
-        now = value.argmax(axis=1).astype(np.int8)
-        for step in range(int(blocks.max()) - 1, -1, -1):
-            count = int((blocks > step).sum())
-            b = first_block[order[:count]] + step
+        source = np.zeros((total, n), np.int16)
+        for s in range(int(blocks.max())):
+            live = order[: int((blocks > s).sum())]
+            b = first_block[live] + s
+            reached = value[: len(live), None, :] + through[b]
+            source[b] = reached.argmax(axis=2)
+            value[: len(live)] = reached.max(axis=2)
+        enter, leave = np.zeros(total, np.int16), np.zeros(total, np.int16)
+        now = value.argmax(axis=1).astype(np.int16)
+        for s in range(int(blocks.max()) - 1, -1, -1):
+            count = int((blocks > s).sum())
+            b = first_block[order[:count]] + s
             leave[b] = now[:count]
             now[:count] = enter[b] = source[b, now[:count]]
-        label, walk, every = np.empty((size, total), np.int8), leave, np.arange(total)
-        for t in range(size - 1, -1, -1):
-            label[t] = walk
-            walk = came[t, walk, every, enter]
-        return label[cell]
+        out = np.empty(len(flat), np.int16)
+        own = np.arange(n, dtype=np.int16)[None, :]
+        many = max(1, WALK_CELLS // (size * n))
+        for lo in range(0, total, many):
+            hi = min(total, lo + many)
+            emit = np.zeros((size, hi - lo, n), np.float32)
+            some = slice(at[lo], at[hi])
+            emit[step[some], block[some] - lo] = flat[some]
+            came = np.empty((size, hi - lo, n), np.int16)
+            every = np.arange(hi - lo)
+            state = np.full((hi - lo, n), -1e9, np.float32)
+            state[every, enter[lo:hi]] = 0
+            for t in range(size):
+                best = state.argmax(axis=1).astype(np.int16)
+                floor = state[every, best][:, None] - SWITCH
+                came[t] = np.where(state >= floor, own, best[:, None])
+                state = np.maximum(state, floor) + emit[t]
+            label, walk = np.empty((size, hi - lo), np.int16), leave[lo:hi]
+            for t in range(size - 1, -1, -1):
+                label[t] = walk
+                walk = came[t, every, walk]
+            out[some] = label[step[some], block[some] - lo]
+        return out
 
     def _recall(self, split: list[list[str]]) -> list[np.ndarray]:
         """Row numbers of every text's words in the cache of word scores and letter counts."""
@@ -241,13 +223,9 @@ class LanguageModel:
         cut, runs = self._cut(split)
         rows = self._recall(cut)
         if not self.langs:
-            return split, [np.zeros(len(s), np.int8) for s in split], [("und", 0.0)] * len(texts), [(0.0, 0.0)] * len(texts)
+            return split, [np.zeros(len(s), np.int16) for s in split], [("und", 0.0)] * len(texts), [(0.0, 0.0)] * len(texts)
         lengths = np.array([len(r) for r in rows], np.int64)
-        if len(self.langs) <= MAX_BLOCK_LANGUAGES and rows:
-            flat = self.block_paths(self._c_scores[np.concatenate(rows)], lengths)
-            labels = np.split(flat, np.cumsum(lengths)[:-1])
-        else:
-            labels = self.paths([self._c_scores[r] for r in rows])
+        labels = np.split(self.paths(self._c_scores[np.concatenate(rows)], lengths), np.cumsum(lengths)[:-1]) if rows else []
         answers, trust = [], []
         for r, path in zip(rows, labels):
             weight = np.bincount(path, self._c_letters[r], len(self.langs)) if len(r) else np.zeros(1)
@@ -281,19 +259,23 @@ class LanguageModel:
         """One label per run: that of most of its letters, the first language in ties."""
         n = len(self.langs)
         weight = np.bincount(run * n + path, letters + 1e-3, (int(run[-1]) + 1) * n).reshape(-1, n)
-        return weight.argmax(axis=1).astype(np.int8)
+        return weight.argmax(axis=1).astype(np.int16)
 
 
-def fit(texts: list[str], langs: list[str]) -> LanguageModel:
-    names = sorted(set(langs))
-    counts = {x: Counter() for x in names}
-    scripts: dict[str, Counter] = {}
-    for text, lang in zip(texts, langs):
-        for word, k in Counter(core(p) for w in text.split() for p in pieces(w)).items():
-            if word:
-                for g in grams(word):
-                    counts[lang][g] += k
-                scripts.setdefault(script_of(next((c for c in word if c.isalpha()), " ")), Counter())[lang] += k * len(word)
+def counted(text: str) -> tuple[Counter, Counter]:
+    """How often each trigram occurs in a text's words, and how many letters each script has."""
+    found, scripts = Counter(), Counter()
+    for word, k in Counter(core(p) for w in text.split() for p in pieces(w)).items():
+        if word:
+            for g in grams(word):
+                found[g] += k
+            scripts[script_of(next(c for c in word if c.isalpha()))] += k * len(word)
+    return found, scripts
+
+
+def fit_counts(counts: dict[str, Counter], scripts: dict[str, Counter]) -> LanguageModel:
+    """From every language's counts of trigrams and of letters per script."""
+    names = sorted(counts)
     table = {g: i for i, g in enumerate(sorted(set().union(*counts.values()) if counts else ()))}
     logp = np.zeros((len(table) + 1, len(names)), np.float32)
     for j, lang in enumerate(names):
@@ -304,18 +286,61 @@ def fit(texts: list[str], langs: list[str]) -> LanguageModel:
         logp[:, j] = np.log(column / total)
     if names:
         logp -= logp.max(axis=1, keepdims=True)  # only differences matter; the best language of a trigram pays nothing
-    letters = {x: sum(c[x] for c in scripts.values()) or 1 for x in names}
-    allowed = {s: [c[x] / letters[x] >= MIN_SHARE for x in names] for s, c in scripts.items()}
+    letters = [sum(scripts[x].values()) or 1 for x in names]
+    allowed = {s: [scripts[x][s] / k >= MIN_SHARE for x, k in zip(names, letters)] for s in set().union(*scripts.values())}
     return LanguageModel(names, table, logp, {s: a for s, a in allowed.items() if any(a)})
 
 
-def train_languages(docs: DataFrame, per_language: int = 300, max_chars: int = 8000, text_col: str = "text", lang_col: str = "lang", id_col: str = "doc_id") -> LanguageModel:
-    """Fit on a bounded sample: of every language the ``per_language`` documents first in hash order, ``max_chars`` of each."""
-    rows = docs.select(F.col(id_col).alias("_id"), F.col(lang_col).alias("_lang"), F.substring(F.col(text_col), 1, max_chars).alias("_t"))
+def fit(texts: list[str], langs: list[str]) -> LanguageModel:
+    counts, scripts = {x: Counter() for x in langs}, {x: Counter() for x in langs}
+    for text, lang in zip(texts, langs):
+        found, letters = counted(text)
+        counts[lang] += found
+        scripts[lang] += letters
+    return fit_counts(counts, scripts)
+
+
+def training_ids(rows: DataFrame, per_language: int) -> DataFrame:
+    """Of rows (_id, _lang) the ``per_language`` ids of every language that come first by hash.
+
+    A share of four times as many by another hash is taken first, so that only few rows meet in a language's window.
+    """
+    sizes = rows.groupBy("_lang").count().collect()  # a row per language
+    share = [F.lit(x) for lang, n in sizes for x in (lang, min(1 << 30, -(-(per_language * 4 << 30) // n)))]
+    if not share:
+        return rows.select("_id", "_lang").limit(0)
+    some = rows.where(F.pmod(F.xxhash64(F.lit("share"), "_id"), F.lit(1 << 30)) < F.element_at(F.create_map(*share), F.col("_lang"))).distinct()
+    first = F.row_number().over(Window.partitionBy("_lang").orderBy(F.xxhash64("_id"), "_id"))
+    return some.withColumn("_n", first).where(F.col("_n") <= per_language).select("_id", "_lang")
+
+
+def train_languages(docs: DataFrame, per_language: int = 300, text_col: str = "text", lang_col: str = "lang", id_col: str = "doc_id") -> LanguageModel:
+    """Fit on a bounded sample: the whole texts of ``per_language`` documents of every language, by hash of the id.
+
+    Texts are counted where they are; only counts of trigrams reach the driver. Rows with equal ids count as one text, the first in order.
+    """
+    rows = docs.select(F.col(id_col).alias("_id"), F.col(lang_col).alias("_lang"), F.col(text_col).cast("string").alias("_t"))
     rows = rows.where(F.col("_lang").isNotNull() & F.col("_t").isNotNull() & (crc32_of_id(F.col("_id")) % 3 != 1))
-    first = F.row_number().over(Window.partitionBy("_lang").orderBy(F.xxhash64("_id"), "_id", "_t"))
-    sample = rows.withColumn("_n", first).where(F.col("_n") <= per_language).toPandas().sort_values(["_lang", "_n"])
-    return fit(list(sample["_t"]), list(sample["_lang"]))
+    chosen = F.broadcast(training_ids(rows.select("_id", "_lang"), per_language))  # at most ``per_language`` small rows per language
+    texts = rows.join(chosen, ["_id", "_lang"]).groupBy("_id", "_lang").agg(F.min("_t").alias("_t")).select("_lang", "_t")
+
+    def run(batches):
+        for batch in batches:
+            for part in text_slices(batch, 1):
+                for lang, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
+                    found, scripts = counted(text)
+                    names, k = [*found, *scripts], [*found.values(), *scripts.values()]
+                    kind = pa.array([True] * len(found) + [False] * len(scripts))
+                    yield pa.RecordBatch.from_arrays([pa.array([lang] * len(k), pa.string()), kind, pa.array(names, pa.string()), pa.array(k, pa.int64())], names=["lang", "is_gram", "name", "k"])
+
+    sums = texts.mapInArrow(run, "lang string, is_gram boolean, name string, k bigint").groupBy("lang", "is_gram", "name").agg(F.sum("k").alias("k")).collect()
+    counts: dict[str, Counter] = {}
+    scripts: dict[str, Counter] = {}
+    for lang, is_gram, name, k in sums:
+        counts.setdefault(lang, Counter())
+        scripts.setdefault(lang, Counter())
+        (counts if is_gram else scripts)[lang][name] = k
+    return fit_counts(counts, scripts)
 
 
 def identify(df: DataFrame, model: LanguageModel, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
@@ -355,7 +380,8 @@ def keep_identified(df: DataFrame, model: LanguageModel, min_score: float = 0.2,
 
     Known: the model explains at least ``min_known`` of the letters (words in a script, and with half of their trigrams, that
     training saw), and the language's own explained letters are at least ``min_score`` of all; words with digits count for neither. A mixed document shares its
-    letters between its languages, so the second bound stays below a quarter.
+    letters between its languages, so the second bound stays below a quarter. Null and empty texts go, as do texts without a letter;
+    repeated rows stay or go together; an empty table stays empty.
     """
     shared, at = df.sparkSession.sparkContext.broadcast(model), df.columns.index(text_col)
 

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from webcorpus.llm.common import crc32_of_id, over_texts
+from webcorpus.llm.common import crc32_of_id, over_texts, text_slices
 
 FILTERS, WIDTH, STRIDE, CHUNK, HOP = 16, 16, 1, 512, 448
 LAGS, REPEAT_SCALE = 32, 4.0
@@ -191,12 +191,13 @@ def score_quality(df: DataFrame, net: ByteConvNet, text_col: str = "text", id_co
 
 
 def keep_good(df: DataFrame, net: ByteConvNet, threshold: float = 0.3, text_col: str = "text") -> DataFrame:
-    """The rows whose text scores at least ``threshold``, with all their columns."""
+    """The rows whose text scores at least ``threshold``, with all their columns, whatever they are called.
+
+    Null reads as empty; repeated rows stay or go together; an empty table stays empty.
+    """
     at = df.columns.index(text_col)
 
     def run(batches):
-        from webcorpus.llm.common import text_slices
-
         for batch in batches:
             for part in text_slices(batch, at):
                 score = net.scores([(t or "").encode("utf-8", "surrogatepass") for t in part.column(at).to_pylist()])
