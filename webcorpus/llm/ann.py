@@ -1,18 +1,22 @@
 """Nearest neighbours by cosine: score-aware anisotropic product quantisation, four-bit scans, exact reranking.
 
 Vectors are normalised; the inner product with a query is then the cosine. A bounded sample (``sample`` rows in hash order)
-fits coarse centres and, on the residuals, ``PAIRS`` codebooks of 16 codewords for two dimensions each. The loss
-weighs the error along the vector ``eta`` times as much as the error across it, because only errors along it move large
-inner products; codes are chosen by coordinate descent on that loss and codebooks by its least squares.
+fits coarse centres (``cells_for``: the root of the number of rows, within bounds) and, on the residuals, ``PAIRS`` codebooks of 16 codewords
+for two dimensions each. The loss weighs the error along the vector ``eta`` times as much as the error across it, because only
+errors along it move large inner products; codes are chosen by coordinate descent on that loss and codebooks by its least squares.
+
+How many cells a query probes is measured on the sample: the fewest that hold ``recall`` of the true neighbours of sampled queries
+within the sample. Clustered vectors need few; vectors without any structure need most, at any number of cells.
 
 All rows are encoded. Rows of one coarse cell are dealt over blocks by a hash of their id, so a common vector or a hot cell
-never meets in one task; queries go to the blocks of their ``probes`` best cells. A block is scanned through tables of
-two codes per byte, its best ``rerank`` rows per query (ties to smaller ids) are scored exactly in double precision, and the
+never meets in one task; so are the queries of a cell, and every block of rows meets every block of queries. A block is scanned through tables
+of two codes per byte, its best ``rerank`` rows per query (ties to smaller ids) are scored exactly in double precision, and the
 ``k`` best of them leave the block; a window with a limit per query merges the blocks.
 
 Defined cases: vectors that are null, empty, zero, or hold null or non-finite values take no part; nor do vectors whose
-length differs from the most common one of the sample; ties go to the smaller id; rows with equal ids are candidates
-each; fewer candidates than ``k`` are all returned; an empty table gives an empty result.
+length differs from the most common one of the sample; vectors are scaled by a power of two before they are squared, so that any
+finite one takes part; ties go to the smaller id; rows with equal ids are candidates each; fewer candidates than ``k`` are all
+returned; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -106,18 +110,39 @@ def fit(x: np.ndarray, cells: int, eta: float = 4.0, rounds: int = 4, seed: int
     return q
 
 
-def _unit(rows: list) -> np.ndarray:
+def _scaled(rows: list) -> np.ndarray:
+    """The vectors, each by the power of two that brings its largest component to between a half and one."""
     x = np.array(rows, np.float64)
+    return np.ldexp(x, -np.frexp(np.abs(x).max(axis=1, keepdims=True))[1])
+
+
+def _unit(rows: list) -> np.ndarray:
+    x = _scaled(rows)
     return x / np.sqrt((x**2).sum(axis=1, keepdims=True))
 
 
+def cells_for(rows: int, sample: int) -> int:
+    """Coarse cells: the root of the number of rows, but no more than leave forty sampled rows to a cell."""
+    return max(1, min(int(np.sqrt(rows)), sample // 40))
+
+
+def probes_for(x: np.ndarray, q: Quantiser, k: int, recall: float, asked: int = 400) -> int:
+    """The fewest cells, in the order in which a query probes them, that hold ``recall`` of its ``k`` nearest within the sample."""
+    some = np.arange(0, len(x), max(1, len(x) // asked))
+    close = x[some] @ x.T
+    close[np.arange(len(some)), some] = -np.inf
+    near = np.argsort(-close, axis=1, kind="stable")[:, : min(k, len(x) - 1)]
+    place = np.argsort(np.argsort(-(x[some] @ q.centres.T), axis=1, kind="stable"), axis=1)  # of every cell
+    needed = np.sort(np.take_along_axis(place, q.cells(x)[near], 1).ravel()) + 1
+    return int(needed[min(len(needed) - 1, int(np.ceil(recall * len(needed))) - 1)]) if len(needed) else 1
+
+
 def usable(df: DataFrame, vector_col: str, id_col: str) -> DataFrame:
     """Rows (_id, _v array<double>) of the vectors that take part."""
     v = F.col("_v")
     rows = df.select(df[id_col].cast("long").alias("_id"), df[vector_col].cast("array<double>").alias("_v"))
     sound = F.forall(v, lambda e: e.isNotNull() & ~F.isnan(e) & (F.abs(e) < float("inf")))
-    norm = F.aggregate(v, F.lit(0.0), lambda a, e: a + e * e)
-    return rows.where(F.col("_id").isNotNull() & v.isNotNull() & (F.size(v) > 0) & sound).where((norm > 0) & (norm < float("inf")))
+    return rows.where(F.col("_id").isNotNull() & v.isNotNull() & sound & F.exists(v, lambda e: e != 0))
 
 
 def nearest(
@@ -126,11 +151,13 @@ def nearest(
     vector_col: str = "embedding",
     id_col: str = "vec_id",
     k: int = 5,
-    cells: int = 64,
-    probes: int = 48,
+    cells: int | None = None,
+    probes: int | None = None,
+    recall: float = 0.98,
     rerank: int = 32,
     sample: int = 10_000,
     block_rows: int = 4096,
+    block_queries: int = 2048,
     eta: float = 4.0,
 ) -> DataFrame:
     """Rows (query_id, rank, id, score): per query its ``k`` nearest other rows, found through the index."""
@@ -143,10 +170,17 @@ def nearest(
         return spark.createDataFrame([], schema)
     lengths = np.bincount([len(v) for v in drawn])
     dim = int(lengths.argmax())
-    quantiser = fit(_unit([v for v in drawn if len(v) == dim]), min(cells, max(1, len(drawn) // 150)), eta)
-    probes = min(probes, len(quantiser.centres))
-    shared = spark.sparkContext.broadcast(quantiser)  # centres and codebooks: fixed by the parameters
     rows, asked = rows.where(F.size("_v") == dim), asked.where(F.size("_v") == dim)
+    seen = _unit([v for v in drawn if len(v) == dim])
+    quantiser = fit(seen, cells or cells_for(rows.count(), len(seen)), eta)
+    probes = min(probes or probes_for(seen, quantiser, k, recall), len(quantiser.centres))
+    shared = spark.sparkContext.broadcast(quantiser)  # centres and codebooks: bounded by the sample
+
+    def cell_of(batches):
+        q = shared.value
+        for b in batches:
+            for at in range(0, b.num_rows, 2048):
+                yield pa.RecordBatch.from_arrays([pa.array(q.cells(_unit(b.column(0).slice(at, 2048).to_pylist())).astype(np.int32))], names=["_cell"])
 
     def encode(batches):
         q = shared.value
@@ -159,10 +193,14 @@ def nearest(
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(cell.astype(np.int32)), pa.array([c.tobytes() for c in codes], pa.binary())], names=["_id", "_v", "_cell", "_codes"])
 
     coded = rows.mapInArrow(encode, "_id bigint, _v array<double>, _cell int, _codes binary")
-    # one count per cell: at most ``cells`` rows
-    sizes = {r[0]: r[1] for r in coded.groupBy("_cell").count().collect()}
-    blocks = F.create_map(*[F.lit(v) for c, n in sizes.items() for v in (c, -(-n // block_rows))])
-    coded = coded.withColumn("_block", F.pmod(F.xxhash64("_id"), F.element_at(blocks, F.col("_cell"))).cast("int"))
+    # one count per cell, which the sample bounds
+    sizes = {r[0]: r[1] for r in rows.select("_v").mapInArrow(cell_of, "_cell int").groupBy("_cell").count().collect()}
+
+    def blocks(per_cell: dict[int, int], size: int):
+        return F.element_at(F.create_map(*[F.lit(v) for c in range(len(quantiser.centres)) for v in (c, max(1, -(-per_cell.get(c, 0) // size)))]), F.col("_cell"))
+
+    def every(n):
+        return F.explode(F.sequence(F.lit(0), (n - 1).cast("int")))
 
     def probe(batches):
         q = shared.value
@@ -174,8 +212,11 @@ def nearest(
                 take = pa.array(np.repeat(np.arange(b.num_rows), best.shape[1]))
                 yield pa.RecordBatch.from_arrays([b.column(0).take(take), b.column(1).take(take), pa.array(best.ravel().astype(np.int32))], names=["_q", "_qv", "_cell"])
 
-    sent = asked.mapInArrow(probe, "_q bigint, _qv array<double>, _cell int").where(F.col("_cell").isin(list(sizes)))
-    sent = sent.withColumn("_block", F.explode(F.sequence(F.lit(0), (F.element_at(blocks, F.col("_cell")) - 1).cast("int"))))
+    sent = asked.mapInArrow(probe, "_q bigint, _qv array<double>, _cell int")
+    wanted = {r[0]: r[1] for r in sent.groupBy("_cell").count().collect()}
+    rows_in, asked_in = blocks(sizes, block_rows), blocks(wanted, block_queries)
+    coded = coded.withColumn("_block", F.pmod(F.xxhash64("_id"), rows_in).cast("int")).withColumn("_part", every(asked_in))
+    sent = sent.withColumn("_part", F.pmod(F.xxhash64("_q"), asked_in).cast("int")).withColumn("_block", every(rows_in))
 
     def search(key, left, right):
         ids, vectors = left.column("_id").to_numpy(), _unit(left.column("_v").to_pylist()) if left.num_rows else None
@@ -183,18 +224,18 @@ def nearest(
             return pa.table({"query_id": pa.array([], pa.int64()), "_id": pa.array([], pa.int64()), "score": pa.array([], pa.float64())})
         order = np.argsort(ids, kind="stable")
         ids, vectors = ids[order], vectors[order]
-        raw = np.array(left.column("_v").take(pa.array(order)).to_pylist(), np.float64)
+        raw = _scaled(left.column("_v").take(pa.array(order)).to_pylist())
         packed = np.stack([np.frombuffer(c, np.uint8) for c in left.column("_codes").to_pylist()])[order]
         qs, ps, ss = [], [], []
         for at in range(0, right.num_rows, 256):
             part = right.slice(at, 256)
             asked_ids, vq = part.column("_q").to_numpy(), part.column("_qv").to_pylist()
-            rough = shared.value.scan(_unit(vq), key[0].as_py(), packed)
+            rough, exact = shared.value.scan(_unit(vq), key[0].as_py(), packed), _scaled(vq)
             rough[asked_ids[:, None] == ids[None, :]] = -np.inf
             top = np.argsort(-rough, axis=1, kind="stable")[:, :rerank] if rerank < len(ids) else np.tile(np.arange(len(ids)), (len(vq), 1))
-            for r, (qid, v) in enumerate(zip(asked_ids.tolist(), vq)):
+            for r, (qid, y) in enumerate(zip(asked_ids.tolist(), exact)):
                 some = np.sort(top[r][np.isfinite(rough[r][top[r]])])
-                x, y = raw[some], np.array(v, np.float64)
+                x = raw[some]
                 score = (x * y).sum(axis=1) / (np.sqrt((x * x).sum(axis=1)) * np.sqrt((y * y).sum()))
                 best = np.lexsort((ids[some], -score))[:k]
                 qs += [qid] * len(best)
@@ -202,7 +243,7 @@ def nearest(
                 ss += score[best].tolist()
         return pa.table({"query_id": pa.array(qs, pa.int64()), "_id": pa.array(ps, pa.int64()), "score": pa.array(ss, pa.float64())})
 
-    found = coded.groupBy("_cell", "_block").cogroup(sent.groupBy("_cell", "_block")).applyInArrow(search, "query_id bigint, _id bigint, score double")
+    found = coded.groupBy("_cell", "_block", "_part").cogroup(sent.groupBy("_cell", "_block", "_part")).applyInArrow(search, "query_id bigint, _id bigint, score double")
     place = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "_id"))
     best = found.withColumn("rank", place).where(F.col("rank") <= k)
     return best.select("query_id", "rank", F.col("_id").alias(id_col), "score")
