@@ -296,16 +296,13 @@ def payload_of(text: str) -> tuple[int, bytes]:
 
 
 def text_pages(payload: bytes) -> list[tuple[np.ndarray, int, int, bool]]:
-    """Every codec and layout takes its turn by the number of lines; LZW, the slow one in Python, takes short pages."""
+    """Every codec and layout takes its turn, by the page's number and number of lines."""
     image = np.frombuffer(payload, np.uint8).reshape(-1, LINE)
     pages = []
     for i, y in enumerate(range(0, len(image), PAGE_LINES)):
         lines = image[y : y + PAGE_LINES]
-        turn = (len(lines) + i) % 4
-        if len(lines) <= 1:
-            pages.append((lines, LZW, 2 if turn % 2 else 1, False))
-        else:
-            pages.append((lines, *((DEFLATE, 2, False), (DEFLATE, 1, True), (PACKBITS, 1, False), (DEFLATE, 1, False))[turn]))
+        codec = ((LZW, 2, False), (DEFLATE, 2, False), (DEFLATE, 1, True), (PACKBITS, 1, False), (LZW, 1, False))[(len(lines) + i) % 5]
+        pages.append((lines, *codec))
     return pages
 
 
