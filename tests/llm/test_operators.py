@@ -1,12 +1,10 @@
 """The training-data operators against plain versions, round trips and held-out accuracy, and their defined edge cases."""
 
-import hashlib
 import random
 import re
 import zlib
 
 import numpy as np
-import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -84,25 +82,29 @@ def test_tagger_gradients_windows_and_schedule():
     trained = pii.train_tagger(steps=40)
     texts = [pii.labelled_text(random.Random(i), 300)[0] for i in range(20)] + ["no digits at all " * 50]
     assert pii.tagged_spans(texts, trained) == pii.tagged_spans(texts, trained, everywhere=True)
-    assert pii.best_spans({(0, 0, 5): 2.0, (1, 4, 9): 3.0, (2, 9, 12): 1.0}) == [(1, 4, 9), (2, 9, 12)]
+    assert pii.stretches({3, 1, 2, 7}) == [(1, 3), (7, 7)] and pii.stretches(set()) == []
     assert pii.masked("mail a@b.c now", [(0, 5, 10)]) == "mail [EMAIL] now"
 
 
-def test_tagger_joins_parts_and_decodes_spaced_forms():
-    class Words:  # calls every run of characters without a blank an address
-        def forward(self, x):
-            self.x = x
-            return np.ones((x.shape[1], len(x), pii.TAGS), np.float32), None
+def test_spans_of_any_length_and_place_are_found_whole():
+    class Words(pii.Tagger):  # calls every run of characters without a blank an address
+        def forward(self, x, keep=False):
+            inside = ((x != pii.classes_of(" ")[0]) & (x != 0)).T
+            emit = np.zeros((*inside.shape, pii.TAGS), np.float32)
+            emit[..., 2] = np.where(inside, 5, -5)
+            emit[..., 1] = emit[..., 2] - 1
+            return emit, None
 
-        def viterbi(self, emit):
-            inside = (self.x != pii.classes_of(" ")[0]) & (self.x != 0)
-            return np.where(inside, np.where(np.roll(inside, 1, axis=1) & (np.arange(self.x.shape[1]) > 0), 2, 1), 0)
-
-    for size in (10, 30, 40, 48, 100, 150):
+    net = Words([*pii.Tagger.new(1).w[:4], np.zeros((pii.TAGS, pii.TAGS), np.float32), np.zeros(pii.TAGS, np.float32)])
+    net.w[4][0, 2] = -50  # a span begins with its own tag
+    for size in (10, 30, 40, 48, 100, 150, 700):
         made = "a" * size + "(at)" + "b" * size + ".org"
-        texts = [" " * (100 + k) + made + " " * 300 for k in range(48)]
-        want = [[(0, 100 + k, 100 + k + len(made))] for k in range(48)]
-        assert pii.tagged_spans(texts, Words()) == want == pii.tagged_spans(texts, Words(), everywhere=True)
+        texts = [" " * (100 + k) + made + " " * 300 for k in range(0, 48, 5)] + [made]
+        want = [[(0, 100 + k, 100 + k + len(made))] for k in range(0, 48, 5)] + [[(0, 0, len(made))]]
+        assert pii.tagged_spans(texts, net) == want == pii.tagged_spans(texts, net, everywhere=True)
+
+
+def test_tagger_decodes_spaced_forms():
     net = pii.tagger()
     spaced = "".join(random.Random(5).choice(["lorem ipsum ", "dolor sit ", "amet "]) for _ in range(60))
     texts = [spaced[:k] + " jane.doe [ at ] example [ dot ] org " + spaced for k in range(0, 200, 7)]
@@ -145,6 +147,37 @@ def test_vector_search_recall_ties_and_bad_vectors(spark):
     assert [(r["query_id"], r["vec_id"]) for r in ann.nearest(two, two.where("vec_id = 0")).collect()] == [(0, 1)]
 
 
+def test_vector_search_prunes_cells_and_splits_queries(spark):
+    rng = np.random.default_rng(4)
+    centres = rng.normal(size=(120, 32))
+    x = centres[rng.integers(0, 120, 20_000)] + 0.35 * rng.normal(size=(20_000, 32))
+    u = x / np.linalg.norm(x, axis=1, keepdims=True)
+    q = ann.fit(u[:8000], ann.cells_for(20_000, 8000))
+    assert len(q.centres) == 141 and ann.probes_for(u[:8000], q, 5, 0.98) < 0.25 * len(q.centres)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    asked = df.where("vec_id % 50 = 0")
+    whole = sorted(map(tuple, ann.nearest(df, asked, sample=8000).collect()))
+    few = asked.where("vec_id < 2000")
+    small = ann.nearest(df, few, sample=8000, block_queries=7, block_rows=200).collect()
+    # smaller blocks rerank more rows
+    assert len(small) == 5 * 40 and sum(r["score"] for r in small) >= sum(w[3] for w in whole if w[0] < 2000) - 1e-9
+    hits = 0
+    for i in range(0, 20_000, 50):
+        s = u @ u[i]
+        s[i] = -9
+        hits += len({v for a, _, v, _ in whole if a == i} & set(np.argsort(-s)[:5].tolist()))
+    print("recall", hits / (5 * 400))
+    assert hits / (5 * 400) >= 0.9
+
+
+def test_vector_search_takes_any_finite_vector(spark):
+    rows = [(0, [1e300, 1e300]), (1, [1e-300, 1e-300]), (2, [5e-324, 0.0]), (3, [1.0, 0.0]), (4, [-1.0, 0.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = [(r["vec_id"], r["score"]) for r in sorted(ann.nearest(df, df.where("vec_id = 0")).collect(), key=lambda r: r["rank"])]
+    half = 1 / (2**0.5)
+    assert [i for i, _ in got] == [1, 2, 3, 4] and [s for _, s in got] == pytest.approx([1, half, half, -half], abs=1e-15)
+
+
 def test_packing_is_gapless_and_equals_the_tokenizer(spark):
     from tokenizers import Tokenizer
 
@@ -184,35 +217,79 @@ def test_tiff_codecs_and_reader(spark):
     assert [(r["doc_id"], r["page"], r["error"] is None) for r in rows][:3] == [(1, 0, True), (1, 1, True), (2, 0, False)]
 
 
-def test_near_duplicates_against_all_pairs(spark):
-    docs = spark.read.parquet(f"{SMALL}/documents.parquet").select("doc_id", "text")
-    rows = {r["doc_id"]: r["text"] for r in docs.collect()}
-    base = [f"w{i % 97}x{i}" for i in range(120)]
-    for k in range(30):  # near-copies of one text, each with a few words of its own
-        copy = list(base)
-        for j in range(k % 4):
-            copy[(7 * k + 31 * j) % 120] = f"n{k}_{j}"
-        rows[10_000 + k] = " ".join(copy)
+def plain_sets(rows, words):
     sets = {}
     for i, t in rows.items():
-        w = re.findall(rb"[^\x20\x09-\x0d]+", t.encode().translate(bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))))
-        sets[i] = {tuple(w[k : k + 4]) for k in range(len(w) - 3)} if len(w) >= 4 else {tuple(w)} if w else set()
-    parent = {i: i for i in rows}
+        w = re.findall(rb"[^\x20\x09-\x0d]+", (t or "").encode().translate(bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))))
+        sets[i] = {tuple(w[k : k + words]) for k in range(len(w) - words + 1)} if len(w) >= words else {tuple(w)} if w else set()
+    return sets
+
+
+def plain_components(sets):
+    """By every pair that shares a shingle."""
+    parent = {i: i for i in sets}
 
     def root(x):
         while parent[x] != x:
             x = parent[x]
         return x
 
-    ids = sorted(rows)
-    for n, a in enumerate(ids):
-        for b in ids[n + 1 :]:
-            both = len(sets[a] & sets[b])
-            if both and 100 * both >= 80 * (len(sets[a]) + len(sets[b]) - both):
-                parent[max(root(a), root(b))] = min(root(a), root(b))
+    holders, both = {}, {}
+    for i in sorted(sets):
+        for s in sets[i]:
+            for j in holders.setdefault(s, []):
+                both[j, i] = both.get((j, i), 0) + 1
+            holders[s].append(i)
+    links = 0
+    for (a, b), k in both.items():
+        if 100 * k >= 80 * (len(sets[a]) + len(sets[b]) - k):
+            links += 1
+            x, y = root(a), root(b)
+            parent[max(x, y)] = min(x, y)
+    return {i: root(i) for i in sets}, links
+
+
+def varied(base, edits, rng, tag):
+    """A copy with so many words replaced, left out or put in."""
+    out = list(base)
+    for j in range(edits):
+        at = rng.randrange(len(out))
+        how = rng.randrange(3)
+        if how == 0:
+            out[at] = f"{tag}v{j}"
+        elif how == 1:
+            del out[at]
+        else:
+            out.insert(at, f"{tag}i{j}")
+    return out
+
+
+@pytest.mark.parametrize("words", [4, 5])
+def test_near_duplicates_against_all_pairs(spark, words):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    rows = {r["doc_id"]: r["text"] for r in docs.collect()}
+    rng = random.Random(words)
+    key = 1_000_000
+    for group in range(20):  # near-copies about the threshold, by differences of all kinds, from one base each
+        base = [f"g{group}w{i}" for i in range(rng.choice((30, 120, 400)))]
+        for k in range(14):
+            rows[key] = " ".join(varied(base, rng.randint(0, max(1, len(base) // (9 * words))) if k % 2 else max(1, len(base) // (9 * words)), rng, f"g{group}k{k}"))
+            key += 1
+    base = [f"big{i}" for i in range(200)]
+    for k in range(150):  # a large group, a fifth of it too far from the rest
+        rows[key] = " ".join(varied(base, 12 if k % 5 == 0 else 2, rng, f"b{k}"))
+        key += 1
+    passage = " ".join(f"p{i}" for i in range(60))
+    for k in range(120):  # a passage that many share
+        rows[key] = f"{passage} " + " ".join(f"o{k}_{i}" for i in range(rng.randint(10, 40)))
+        key += 1
+    sets = plain_sets(rows, words)
+    want, links = plain_components(sets)
     df = spark.createDataFrame(list(rows.items()), "doc_id long, text string")
-    got = neardup.near_duplicates(df, words=4).collect()
-    assert {r["doc_id"]: (r["n_shingles"], r["component_id"], r["kept"]) for r in got} == {i: (len(sets[i]), root(i), root(i) == i) for i in ids}
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"], r["kept"]) for r in neardup.near_duplicates(df, words=words).collect()}
+    lost = sum(got[i][1] != want[i] for i in rows)
+    print(f"{links} links, {lost} rows of {len(rows)} in another component")
+    assert got == {i: (len(sets[i]), want[i], want[i] == i) for i in rows}
 
 
 def test_quality_on_held_out_rows(spark):
@@ -240,18 +317,33 @@ def test_quality_sees_repeated_words_at_every_offset(spark):
     assert len(long["s"]) <= 8192 and long["s"].endswith(long["text"][-1000:]) and long["s"].startswith(long["text"][:1000])
 
 
+def plain_path(scores):
+    """Viterbi word by word."""
+    if not len(scores):
+        return []
+    n, state, came = scores.shape[1], scores[0].astype(float), []
+    for row in scores[1:]:
+        moves = state[:, None] - langid.SWITCH * (1 - np.eye(n))
+        came.append(moves.argmax(axis=0))
+        state = moves.max(axis=0) + row
+    path = [int(state.argmax())]
+    for c in came[::-1]:
+        path.append(int(c[path[-1]]))
+    return path[::-1]
+
+
 def test_language_paths_and_held_out_rows(spark):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     model = langid.train_languages(docs, per_language=60)
     found = langid.identify(docs, model).join(docs.select("doc_id", "lang"), "doc_id").where(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 3 == 1)
     assert found.select(F.avg((F.col("lang") == F.col("lang_pred")).cast("int"))).head()[0] > 0.96
     rng = np.random.default_rng(1)
-    scores = [rng.normal(0, 6, (k, len(model.langs))).astype(np.float32) for k in (0, 1, 5, 63, 64, 65, 400)]
-    a = model.paths(scores)
-    b = np.split(model.block_paths(np.concatenate(scores), np.array([len(s) for s in scores])), np.cumsum([len(s) for s in scores])[:-1])
-    value = lambda s, p: sum(s[i, p[i]] for i in range(len(p))) - langid.SWITCH * sum(p[i] != p[i - 1] for i in range(1, len(p)))
-    assert all(abs(value(s, x) - value(s, y)) < 1e-2 for s, x, y in zip(scores, a, b))
-    assert model.label(["", "12 !!", None or ""])[2] == [("und", 0.0)] * 3
+    for n in (2, 4, 9, 40):  # the same labels as a plain walk, at any number of languages
+        some = langid.LanguageModel([f"l{i:02d}" for i in range(n)], {}, np.zeros((1, n), np.float32), {})
+        scores = [np.round(rng.normal(0, 6, (k, n)) * 64).astype(np.float32) / 64 for k in (0, 1, 5, 63, 64, 65, 400)]
+        got = np.split(some.paths(np.concatenate(scores), np.array([len(s) for s in scores])), np.cumsum([len(s) for s in scores])[:-1])
+        assert all(x.tolist() == plain_path(s) for s, x in zip(scores, got))
+    assert model.label(["", "12 !!", "½ ²", "①", "\u0301"])[2] == [("und", 0.0)] * 5
 
 
 def test_language_reads_long_runs_to_their_end():
@@ -290,25 +382,30 @@ def test_secret_queries_find_what_a_full_scan_finds():
     assert [[m.span() for m in plain.finditer(t) if len(m[1]) >= 6] for t in texts] == [[(a, b) for a, k, b in x if k == 0] for x in full]
 
 
-def test_bpe_equals_the_library_and_the_plain_loop():
+def test_bpe_tree_equals_the_library_and_is_a_monoid():
     import tiktoken
 
     path, pattern = queries.vocabulary("byte_bpe_multi_50k.tiktoken"), queries.splitting_pattern()
     tree = byte_bpe.tree(path, pattern)
     library = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=tree.ranks, special_tokens={})
-    slow = byte_bpe.BytePairTree(tree.ranks, pattern, compiled=False)
     rng = random.Random(1)
     letters = ["a", "b", "e", "t", "h", "  ", " ", "\n", "é", "中", "1", "9", ".", "'s", "!", "\t", " ", "́", "🎉"]
     for _ in range(800):
         text = "".join(rng.choice(letters) for _ in range(rng.randint(0, 120)))
         want = library.encode_ordinary(text)
-        assert tree.encode(text) == want and slow.encode(text) == want
+        assert tree.encode(text) == want
         assert ",".join(r[0] for r in tree.rows(text)) == ",".join(map(str, want))
         assert b"".join(r[2] for r in tree.rows(text)) == text.encode()
         word = "".join(rng.choice("abcdefghijklmnopqrstuvwxyzéthea") for _ in range(rng.randint(20, 400)))
         assert list(tree.encode_piece(word.encode())) == library.encode_ordinary(word)
-    for word in ("a" * 3000, "the" * 1500, "0" * 900):
-        assert list(tree.encode_piece(word.encode())) == list(library._encode_single_piece(word.encode()))
+    for word in ("a" * 3000, "the" * 1500, "abc" * 900):
+        assert list(tree.encode_piece(word.encode())) == library.encode_ordinary(word)
+    fresh = byte_bpe.BytePairTree(tree.ranks, pattern)
+    parts = [bytes(rng.choice(b"abcdehitno rs") for _ in range(rng.randint(0, 9))) for _ in range(300)]
+    for a, b, c in zip(parts, parts[1:], parts[2:]):  # a monoid
+        x, y, z = map(fresh.reduced, (a, b, c))
+        assert fresh.join(fresh.join(x, y), z) == fresh.join(x, fresh.join(y, z)) == fresh.reduced(a + b + c) == fresh.merge(a + b + c)
+        assert fresh.join((), x) == x == fresh.join(x, ()) and fresh.decode(x) == a
 
 
 def test_wrapped_and_commented_licences_are_found(spark):
@@ -354,4 +451,3 @@ def test_pipeline_stages_equal_plain_versions(spark):
     kept = cp.one_of_each(spark, docs, SMALL)
     leaders = {r["doc_id"] for r in neardup.near_duplicates(docs).where("kept").collect()}
     assert {r["doc_id"] for r in kept.collect()} == leaders
-    assert hashlib.sha256(b"").hexdigest()[:4] == "e3b0" and pa.__version__
