@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 
 # The columns that the engine relies on.
@@ -38,3 +40,16 @@ def write_by(df: DataFrame, path: str, keys: list[str], max_records: int = 1_000
 def write_bucketed(df: DataFrame, name: str, key: str, buckets: int = 64) -> None:
     """A table whose later joins on ``key`` need no exchange."""
     df.write.bucketBy(buckets, key).sortBy(key).mode("overwrite").saveAsTable(name)
+
+
+def stored_path(spark: SparkSession, name: str) -> str:
+    """A fresh path in the folder that the cluster shares (``spark.checkpoint.dir``; one is set where it is unset, on one machine)."""
+    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if base is None:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("a cluster must name a shared folder in spark.checkpoint.dir")
+        import tempfile
+
+        base = tempfile.mkdtemp(prefix="corpus-shared-")
+        spark.sparkContext.setCheckpointDir(base)
+    return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"

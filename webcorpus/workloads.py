@@ -11,12 +11,12 @@ from webcorpus import sqltext as q
 from webcorpus.functions.text import host_of, url_depth
 from webcorpus.operators import blocks as B
 from webcorpus.operators import baselines, bootstrap, frontier, language, links, measures, neardup, pairs, topic
-from webcorpus.plans import fixtures, operator_queries
-from webcorpus.sources.tables import table
+from webcorpus.plans import fixtures, operator_queries, surface_queries
+from webcorpus.sources.tables import stored_path, table
 
 Query = Callable[[SparkSession, str], DataFrame]
-QUERIES: dict[str, Query] = dict(operator_queries.QUERIES)
-ORACLES: dict[str, str] = dict(operator_queries.ORACLES)
+QUERIES: dict[str, Query] = operator_queries.QUERIES | surface_queries.QUERIES
+ORACLES: dict[str, str] = operator_queries.ORACLES | surface_queries.ORACLES
 
 
 def query(sql: str | None = None) -> Callable[[Query], Query]:
@@ -34,16 +34,10 @@ def _pages(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _stored(df: DataFrame, name: str) -> DataFrame:
-    """Lineage cut of a round: a checkpoint in the cluster's folder, or in a set one where there is none."""
-    sc = df.sparkSession.sparkContext
-    if not sc.getCheckpointDir():
-        base = df.sparkSession.conf.get("spark.checkpoint.dir", None)
-        if base is None:
-            import tempfile
-
-            base = tempfile.mkdtemp(prefix="corpus-checkpoints-")
-        sc.setCheckpointDir(base)
-    return df.checkpoint()
+    """Lineage cut of a round: a table in the cluster's shared folder, read again."""
+    path = stored_path(df.sparkSession, name.replace(" ", "-"))
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 # ---------------------------------------------------------------- cleaning
