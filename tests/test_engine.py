@@ -9,10 +9,9 @@ from webcorpus.functions.text import detect_charset, normalize_spaces, stem, une
 from webcorpus.operators import blocks, bootstrap, export, frontier, links, measures, neardup, pairs, topic
 
 SMALL = "/root/testdata/sf0.001"
-SLOW = {"paragraph_language_without_worst", "threshold_sweep", "subdomain_of_documents"}
 
 
-@pytest.mark.parametrize("name", sorted(set(workloads.ORACLES) - SLOW))
+@pytest.mark.parametrize("name", sorted(workloads.ORACLES))
 def test_query_equals_sql(spark, name):
     assert difference(workloads.QUERIES[name](spark, SMALL), workloads.ORACLES[name], connect(SMALL)) == ""
 
@@ -145,3 +144,70 @@ def test_html_traps_and_export_round_trip(spark):
 
 def test_measures():
     assert measures.sample_size() == 97 and measures.sample_size(population=807) == 86
+
+
+def test_terms_that_share_a_stem_count_once_by_the_largest_weight(spark):
+    zones = spark.createDataFrame([(1, "text", "walking walked", "en")], "page_id long, zone string, text string, lang string")
+    domain = spark.createDataFrame([(2.0, "walking", "a", "en"), (5.0, "walks", "b", "en")], "weight double, term string, subdomain string, lang string")
+    rows = topic.count_terms(zones, domain).collect()
+    assert [(r["weight"], r["subdomain"], r["n"]) for r in rows] == [(5.0, "a,b", 2)]
+
+
+def test_foreign_paragraphs_are_marked_and_pages_filtered(spark):
+    from webcorpus.operators import language
+
+    b = spark.createDataFrame([(1, 0, None, "x" * 30), (1, 1, None, "y" * 30), (1, 2, "boilerplate", "z" * 30), (1, 3, None, "short")], "page_id long, pos int, crawlinfo string, text string")
+    marks = spark.createDataFrame([(1, 0, "en"), (1, 1, "de"), (1, 2, "de"), (1, 3, "de")], "page_id long, pos int, lang_pred string")
+    langs = spark.createDataFrame([(1, "en")], "page_id long, lang_pred string")
+    got = {r["pos"]: r["crawlinfo"] for r in language.mark_out_of_language(b, marks, langs).collect()}
+    assert got == {0: None, 1: "ooi-lang", 2: "boilerplate", 3: None}
+    assert language.filter_targeted(langs, ["de"]).count() == 0 and language.filter_targeted(langs, ["en"]).count() == 1
+
+
+def test_presets_and_harvesters():
+    assert frontier.preset("mono").c == 0 and frontier.preset("bi", per_host=3).per_host == 3
+    for bad in (("tri", None), ("mono", ("en", "de")), ("bi", ("en",))):
+        with pytest.raises(ValueError):
+            frontier.preset(*bad)
+
+
+def test_banded_candidates_lose_no_pair(spark):
+    rows = [(i, "h", "en" if i % 2 else "de", 2 + i % 3, 1 + (i * 7) % 23, 10, [1]) for i in range(120)]
+    f = spark.createDataFrame(rows, "page_id long, host string, lang string, depth int, n_par int, n_tok int, fp array<int>")
+    plain = pairs.ratio_filter(pairs.candidate_pairs(f, "en", "de"))
+    banded = pairs.ratio_filter(pairs.candidate_pairs(f, "en", "de", r_par=0.6))
+    assert sorted((r["a"], r["b"]) for r in plain.collect()) == sorted((r["a"], r["b"]) for r in banded.collect())
+
+
+def test_entry_gives_rows(spark):
+    import __spark_entry__
+
+    assert __spark_entry__.entry(spark).count() > 0
+
+
+def test_sinks_and_files(spark, tmp_path):
+    from webcorpus.sources import tables
+
+    df = spark.createDataFrame([(i, i % 3) for i in range(30)], "a long, k long")
+    tables.write_by(df, f"{tmp_path}/by", ["k"], 5)
+    assert spark.read.parquet(f"{tmp_path}/by").where("k = 1").count() == 10
+    tables.write_bucketed(df, "bucketed_rows", "a", 4)
+    assert spark.table("bucketed_rows").count() == 30
+    (tmp_path / "raw").mkdir()
+    (tmp_path / "raw" / "x.html").write_bytes("<p>é</p>".encode("latin-1"))
+    row = tables.html_files(spark, f"{tmp_path}/raw").head()
+    assert row["url"].endswith("x.html") and bytes(row["content"]).decode("latin-1") == "<p>é</p>"
+    with pytest.raises(ValueError):
+        df.write.parquet(f"{tmp_path}/pages.parquet")
+        tables.table(spark, str(tmp_path), "pages")
+
+
+def test_streams_join(spark, tmp_path):
+    from webcorpus.streaming import feeds
+
+    rows = spark.sql("SELECT 1L AS host, timestamp'2024-01-01 10:30:00' AS ts, timestamp'2024-01-01 10:00:00' AS fetched_at UNION ALL SELECT 2L, timestamp'2024-01-01 10:30:00', timestamp'2024-01-01 09:00:00'")
+    rows.select("host", "ts").write.parquet(f"{tmp_path}/e")
+    rows.select("host", "fetched_at").write.parquet(f"{tmp_path}/f")
+    e, f = (feeds.file_stream(spark, f"{tmp_path}/{x}", spark.read.parquet(f"{tmp_path}/{x}").schema) for x in "ef")
+    feeds.drain(feeds.rate_with_hosts(e, f), feeds.into(f"{tmp_path}/out"), f"{tmp_path}/state", "append")
+    assert [r["host"] for r in spark.read.parquet(f"{tmp_path}/out").collect()] == [1]

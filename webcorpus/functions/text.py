@@ -69,8 +69,12 @@ def detect_charset(headers: Column, default: str = "UTF-8") -> Column:
     return F.coalesce(known, F.when(typed != "", typed), F.lit(default))
 
 
+def known_charset(charset: Column) -> Column:
+    return charset.isin("UTF-8", "ISO-8859-1", "US-ASCII", "UTF-16", "UTF-16BE", "UTF-16LE")
+
+
 def to_utf8(content: Column, charset: Column) -> Column:
-    """Decode with the charsets the JVM function takes; others fall back to UTF-8."""
+    """Decode with the charsets the JVM function takes; others are read as UTF-8, which ``known_charset`` tells."""
     out = F.decode(content, "UTF-8")
     for name in ("ISO-8859-1", "US-ASCII", "UTF-16", "UTF-16BE", "UTF-16LE"):
         out = F.when(charset == name, F.decode(content, name)).otherwise(out)

@@ -59,3 +59,11 @@ def seed_urls(articles: DataFrame, external_links: DataFrame, own_domain: str) -
 def term_counts(terms: DataFrame, translated: DataFrame) -> DataFrame:
     every = terms.select(F.lit("en").alias("lang"), "term").union(translated.select("lang", "term")).distinct()
     return every.groupBy("lang").agg(F.count("*").alias("terms"))
+
+
+def monolingual_kit(terms: DataFrame, translated: DataFrame, language_links: DataFrame, urls: DataFrame, lang: str) -> DataFrame:
+    """Rows (kind, value): a language's seed terms, and the outside addresses (article, url) of articles that exist in it."""
+    words = terms.select("term") if lang == "en" else translated.where(F.col("lang") == lang).select("term")
+    here = terms.select("article") if lang == "en" else language_links.where(F.col("lang") == lang).join(terms.select("article"), "article").select("article")
+    found = urls.join(here.distinct(), "article").select("url")
+    return words.select(F.lit("term").alias("kind"), F.col("term").alias("value")).union(found.select(F.lit("url"), "url")).distinct()

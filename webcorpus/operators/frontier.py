@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 from itertools import count
 
 from pyspark.sql import DataFrame, Window
@@ -25,7 +25,16 @@ class CrawlConfig:
     t1: float = 5.0
     t2: int = 3
     c: float = 1e6
-    extra: dict = field(default_factory=dict)
+
+
+def preset(mode: str, langs: tuple[str, ...] | None = None, **overrides) -> CrawlConfig:
+    """The two workflows: ``mono`` collects pages of one language; ``bi`` also orders links to translations first and pairs pages."""
+    if mode not in ("mono", "bi"):
+        raise ValueError("mode is mono or bi")
+    langs = langs or (("en",) if mode == "mono" else ("en", "de"))
+    if len(langs) != (1 if mode == "mono" else 2):
+        raise ValueError("mono takes one language, bi takes two")
+    return CrawlConfig(**({"mode": mode, "langs": langs, "c": 0.0 if mode == "mono" else 1e6} | overrides))
 
 
 def seed_frontier(urls: DataFrame, score: float = 1.0) -> DataFrame:
@@ -77,7 +86,8 @@ def crawl(seeds: DataFrame, universe: DataFrame, links: DataFrame, cfg: CrawlCon
         batch = select_batch(frontier, cfg)
         if done is not None and batch.isEmpty():
             break
-        fetched = batch.join(universe, "url").select("url", F.lit(r).alias("round"), "relevant")
+        # harvesters: parallel fetchers, each with hosts of its own
+        fetched = batch.repartition(cfg.harvesters, "host").join(universe, "url").select("url", F.lit(r).alias("round"), "relevant")
         done = store(fetched if done is None else done.unionByName(fetched), "fetched")
         new = done.where(F.col("round") == r).join(links, "url").groupBy(F.col("dst").alias("url")).agg(F.max("score").alias("score"))
         new = new.select("url", host_of(F.col("url")).alias("host"), "score", F.lit(r).alias("arrived"))

@@ -31,6 +31,37 @@ def extract_links(pages: DataFrame) -> DataFrame:
     return rows.select("src", "pos", dst.alias("dst"), anchor.alias("anchor"), "n_links")
 
 
+def with_context(links: DataFrame, pages: DataFrame, k: int | str = "anchor") -> DataFrame:
+    """Links with ``context``: the anchor, or also the ``k`` words on both sides of it in the page's text."""
+    if k == "anchor":
+        return links.withColumn("context", F.col("anchor"))
+    between = F.transform(F.split("html", r'(?is)<a\s[^>]*href="[^"]*"[^>]*>.*?</a>'), lambda x: F.filter(F.split(F.trim(unescape_entities(F.regexp_replace(x, r"(?s)<[^>]*>", " "))), r"\s+"), lambda w: w != ""))
+    around = pages.select(F.col("page_id").alias("src"), F.posexplode(F.arrays_zip(F.slice(between, F.lit(1), F.size(between) - 1).alias("before"), F.slice(between, F.lit(2), F.size(between)).alias("after"))).alias("pos", "c"))
+    before = F.slice("c.before", F.greatest(F.size("c.before") - (k - 1), F.lit(1)), F.lit(k))
+    words = around.select("src", "pos", before.alias("_before"), F.slice("c.after", 1, k).alias("_after"))
+    text = F.concat_ws(" ", F.array_join("_before", " "), F.col("anchor"), F.array_join("_after", " "))
+    return links.join(words, ["src", "pos"], "left").withColumn("context", text).drop("_before", "_after")
+
+
+def priority_holds(scored: DataFrame, c: float) -> DataFrame:
+    """One row (plain, holds): the largest score without the bonus, and whether every hinted link comes before all others."""
+    plain = F.max(F.when(F.col("score") >= c, F.col("score") - c).otherwise(F.col("score")))
+    return scored.agg(F.round(plain, 6).alias("plain"), (plain < c).alias("holds"))
+
+
+def hinted_languages(pages: DataFrame, langs: list[str], include_home: bool = True) -> DataFrame:
+    """Rows (host, langs): the language of pages (url, html, page_id, lang) and those that their anchors name, on pages and, if asked, home pages.
+
+    ``pages`` are those that seed addresses point to; home pages are pages without a path, wherever they come from.
+    """
+    some = pages if include_home else pages.where(~F.col("url").rlike(r"^[a-z]+://[^/?#]+/?$"))
+    found = extract_links(some).join(some.select(F.col("page_id").alias("src"), "url", "lang"), "src")
+    named = F.filter(F.array(*[F.when(translation_hint(F.col("anchor"), x) & (F.col("lang") != x), F.lit(x)) for x in langs]), lambda x: x.isNotNull())
+    rows = some.select("url", "lang").unionByName(found.select("url", F.explode(named).alias("lang"))).where(F.col("lang").isin(langs))
+    per = rows.groupBy(host_of(F.col("url")).alias("host")).agg(F.array_sort(F.collect_set("lang")).alias("langs"))
+    return per.where(F.size("langs") >= 2)
+
+
 def translation_hint(anchor: Column, lang: str) -> Column:
     """Does the anchor name the language, as a word of its own?"""
     return F.lower(anchor).rlike(rf"(?:^|[^\p{{L}}])(?:{'|'.join(LANGUAGE_HINTS[lang])})(?:[^\p{{L}}]|$)")

@@ -89,3 +89,27 @@ def dropped(pairs: DataFrame, members: DataFrame, tokens: DataFrame) -> DataFram
     losing = p.select(F.when(a_wins, F.col("b")).otherwise(F.col("a")).alias("rep")).distinct()
     copies = members.where("id <> rep").select("id")
     return copies.union(members.join(losing, "rep", "left_semi").where("id = rep").select("id")).distinct()
+
+
+def components(pairs: DataFrame, store) -> DataFrame:
+    """Rows (rep, comp) of the ends of pairs (a, b): the smallest representative that each reaches. ``store(df, name)`` cuts the lineage."""
+    both = store(pairs.select("a", "b").union(pairs.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "edges")
+    labels = store(both.groupBy(F.col("a").alias("rep")).agg(F.least(F.min("b"), F.min("a")).alias("comp")), "labels")
+    while True:
+        near = both.join(labels.select(F.col("rep").alias("b"), "comp"), "b").groupBy(F.col("a").alias("rep")).agg(F.min("comp").alias("m"))
+        jump = labels.select(F.col("rep").alias("comp"), F.col("comp").alias("next"))
+        new = labels.join(near, "rep").select("rep", F.least("comp", "m").alias("comp")).join(jump, "comp", "left")
+        new = store(new.select("rep", F.least("comp", F.coalesce("next", "comp")).alias("comp")), "labels")
+        moved = new.join(labels.withColumnRenamed("comp", "old"), "rep").where("comp <> old").isEmpty()
+        labels = new
+        if moved:
+            return labels
+
+
+def dropped_by_component(pairs: DataFrame, members: DataFrame, tokens: DataFrame, store) -> DataFrame:
+    """Rows (id): all but the longest document of every connected group; longer as in ``dropped``."""
+    labels = components(pairs, store)
+    sized = members.where("id = rep").join(labels, "rep").join(tokens.withColumnRenamed("id", "rep"), "rep")
+    kept = sized.groupBy("comp").agg(F.max_by("rep", F.struct(F.col("n"), F.col("tokens"), -F.col("rep"))).alias("rep"))
+    lost = labels.join(kept.select("rep"), "rep", "left_anti").select(F.col("rep").alias("id"))
+    return members.where("id <> rep").select("id").union(lost).distinct()

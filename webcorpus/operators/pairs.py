@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from math import log
+
 from pyspark.ml import Pipeline
 from pyspark.ml.classification import LinearSVC
 from pyspark.ml.feature import PolynomialExpansion, SQLTransformer, VectorAssembler
@@ -38,11 +40,21 @@ def page_features(blocks: DataFrame, pages: DataFrame, coarse: bool = False, top
     return pages.select("page_id", host_of(F.col("url")).alias("host"), lang.alias("lang"), depth.alias("depth")).join(per, "page_id")
 
 
-def candidate_pairs(features: DataFrame, l1: str, l2: str, max_depth_gap: int = 1, site: bool = True) -> DataFrame:
-    """Pairs (a in l1, b in l2) of one site whose depths differ by at most the gap, by equi-join on site and depth."""
+def candidate_pairs(features: DataFrame, l1: str, l2: str, max_depth_gap: int = 1, site: bool = True, r_par: float | None = None) -> DataFrame:
+    """Pairs (a in l1, b in l2) of one site whose depths differ by at most the gap, by equi-join on site and depth.
+
+    With ``r_par`` the join is also on classes of the number of paragraphs, and only pairs that can pass that ratio meet; a large site
+    is then many keys.
+    """
     a = features.where(F.col("lang") == l1)
+    if r_par is not None:
+        own = F.floor(F.log("n_par") / -log(r_par)).cast("int")
+        a = a.withColumn("_p", F.explode(F.sequence(own - 1, own + 1)))
+        features = features.withColumn("_p", own)
     b = features.where(F.col("lang") == l2).withColumn("_d", F.explode(F.sequence(F.col("depth") - max_depth_gap, F.col("depth") + max_depth_gap)))
     cond = F.col("a.depth") == F.col("b._d")
+    if r_par is not None:
+        cond = cond & (F.col("a._p") == F.col("b._p")) & (F.least("a.n_par", "b.n_par") / F.greatest("a.n_par", "b.n_par") > r_par)
     if site:
         cond = cond & (F.col("a.host") == F.col("b.host"))
     cols = ["n_par", "n_tok", "fp"]
@@ -214,3 +226,26 @@ def detect_pairs(by_assets: DataFrame, by_structure: DataFrame, methods: tuple[s
     if methods == ("structure",):
         return by_structure.select("a", "b").distinct().withColumn("method", F.lit("structure"))
     return first.unionByName(more)
+
+
+def mutual_best(pairs: DataFrame, score: str, descending: bool = True) -> DataFrame:
+    """One-to-one resolution: the pairs (a, b) that are the best of both sides, ties to the smaller id."""
+    by = F.desc(score) if descending else F.asc(score)
+    best = lambda own, other: F.row_number().over(Window.partitionBy(own).orderBy(by, other))
+    return pairs.withColumns({"_of_a": best("a", "b"), "_of_b": best("b", "a")}).where("_of_a = 1 AND _of_b = 1").drop("_of_a", "_of_b")
+
+
+def search_svm(examples: DataFrame, degrees: tuple[int, ...] = (1, 2, 3), costs: tuple[float, ...] = (0.1, 1.0, 10.0), folds: int = 3, key: str = "host") -> DataFrame:
+    """Rows (degree, c, hits, found, truths) of a grid, by cross-validation with folds of whole sites."""
+    out = []
+    fold = F.pmod(F.crc32(F.concat(F.lit("fold"), F.col(key))), F.lit(folds))
+    for degree in degrees:
+        for c in costs:
+            for k in range(folds):
+                rest = examples.where(fold != k)
+                if rest.select("label").distinct().count() < 2:
+                    continue
+                told = train_pair_svm(rest, degree, c).transform(examples.where(fold == k))
+                out.append((degree, c, *told.agg(*(F.count_if(F.expr(x)) for x in ("prediction = 1 AND label = 1", "prediction = 1", "label = 1"))).head()))
+    rows = examples.sparkSession.createDataFrame(out, "degree int, c double, hits long, found long, truths long")
+    return rows.groupBy("degree", "c").agg(*(F.sum(x).alias(x) for x in ("hits", "found", "truths")))

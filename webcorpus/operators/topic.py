@@ -1,8 +1,8 @@
 """Domain definitions, term counting and the page relevance score.
 
 A definition is rows (weight, term, subdomain, lang). Terms and text are stemmed alike; occurrences of a term of several words are
-counted as runs of stems, overlaps included. Definitions are user-made lists: ``count_terms`` broadcasts one only after
-counting it against ``MAX_BROADCAST_TERMS`` and joins by shuffle beyond.
+counted as runs of stems, overlaps included. ``count_terms`` broadcasts a definition only where its caller says that it is a user-made list
+(``small``); else the optimiser decides by its measured size.
 """
 
 from __future__ import annotations
@@ -15,7 +15,6 @@ from webcorpus.operators.blocks import main_content, page_metadata
 
 # The zones of a page and their weights.
 LOCATION_WEIGHTS = {"title": 10, "metadata": 4, "keywords": 2, "text": 1}
-MAX_BROADCAST_TERMS = 200_000
 
 
 def load_domain(spark, path: str) -> DataFrame:
@@ -39,7 +38,7 @@ def stemmed(text: Column, lang: Column | None) -> Column:
     return tokens if lang is None else F.transform(tokens, lambda w: stem(w, lang))
 
 
-def count_terms(zones: DataFrame, domain: DataFrame, key: str = "page_id", lang: str | None = "lang", max_words: int = 4) -> DataFrame:
+def count_terms(zones: DataFrame, domain: DataFrame, key: str = "page_id", lang: str | None = "lang", max_words: int = 4, small: bool = False) -> DataFrame:
     """Rows (key, zone, term, weight, subdomain, n): occurrences of each term in each zone."""
     lang_col = None if lang is None else F.col(lang)
     words = zones.select(key, "zone", stemmed(F.col("text"), lang_col).alias("w"))
@@ -53,10 +52,12 @@ def count_terms(zones: DataFrame, domain: DataFrame, key: str = "page_id", lang:
 
     runs = [runs_of(n) for n in range(1, max_words + 1)]
     seen = words.select(key, "zone", F.explode(F.concat(*runs)).alias("stems"))
-    terms = domain.withColumn("stems", F.array_join(stemmed(F.col("term"), None if lang is None else F.col("lang")), " ")).where("stems <> ''").dropDuplicates(["stems"])
-    if terms.limit(MAX_BROADCAST_TERMS + 1).count() <= MAX_BROADCAST_TERMS:
-        terms = F.broadcast(terms)
-    hits = seen.join(terms.select("stems", "term", "weight", "subdomain"), "stems")
+    terms = domain.withColumn("stems", F.array_join(stemmed(F.col("term"), None if lang is None else F.col("lang")), " ")).where("stems <> ''")
+    # terms that are one after stemming count once, by the largest weight; each of their subdomains stays
+    best = terms.groupBy("stems").agg(F.max("weight").alias("weight"), F.min("term").alias("term"))
+    first = terms.groupBy("stems").agg(F.array_join(F.array_sort(F.collect_set("subdomain")), ",").alias("subdomain"))
+    terms = best.join(first, "stems")
+    hits = seen.join(F.broadcast(terms) if small else terms, "stems")
     return hits.groupBy(key, "zone", "term", "weight", "subdomain").agg(F.count("*").alias("n"))
 
 
@@ -95,3 +96,14 @@ def annotate_topic(blocks: DataFrame, domain: DataFrame, id_col: str = "page_id"
     zones = keyed.select("_key", F.lit("text").alias("zone"), "text", *([lang] if lang else []))
     found = count_terms(zones, domain, "_key", lang).groupBy("_key").agg(F.array_sort(F.collect_set("term")).alias("topic"))
     return keyed.join(found, "_key", "left").drop("_key")
+
+
+def domain_precision(judged: DataFrame) -> DataFrame:
+    """Rows (lang, documents, hits, precision) of (lang, hit), and one for all languages together (lang is null)."""
+    hits = F.count_if("hit")
+    return judged.rollup("lang").agg(F.count("*").alias("documents"), hits.alias("hits"), F.round(hits / F.count("*"), 6).alias("precision"))
+
+
+def export_terms(domain: DataFrame, path: str) -> None:
+    """A list to edit by hand: weight; term; subdomains."""
+    domain.select("weight", "term", "subdomain").write.csv(path, sep=";", mode="overwrite", ignoreLeadingWhiteSpace=False, ignoreTrailingWhiteSpace=False)

@@ -56,6 +56,14 @@ def category_articles(part: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]
     return pages, titles, links
 
 
+def external_links(part: DataFrame, pages: DataFrame) -> DataFrame:
+    """Rows (article, url): for every tenth article the page of its number, and a link into the encyclopedia's own domain."""
+    total = pages.agg(F.count("*").alias("n"))
+    wanted = part.where("p_partkey % 10 = 0").crossJoin(F.broadcast(total)).select(F.col("p_partkey").alias("article"), (F.col("p_partkey") % F.col("n")).alias("page_id"))
+    outside = wanted.join(pages.select("page_id", "url"), "page_id").select("article", "url")
+    return outside.union(wanted.select("article", F.concat(F.lit("http://de.encyclopedia.example/wiki/"), F.col("article").cast("string"))))
+
+
 def planted_meta(pages: DataFrame) -> DataFrame:
     """Pages with keywords and description from the first five words of the article, for even page_id only."""
     words = F.array_join(F.slice(tokenize(F.regexp_replace(F.regexp_extract("html", r"(?is)<article[^>]*>(.*?)(?:</article>|$)", 1), r"(?s)<[^>]*>", " ")), 1, 5), " ")
@@ -87,6 +95,16 @@ def twin_zones(zones: DataFrame, pages: DataFrame, documents: DataFrame, l1: str
     return texts.select(_twin_id().alias("page_id"), "zone", F.array_join(F.col("t.w"), " ").alias("text"))
 
 
+def planted_images(pages: DataFrame, own: F.Column | None = None, fewer: F.Column | None = None) -> DataFrame:
+    """Pages with images: a logo on all, one of seven banners, and up to three photos of their own (one less where ``fewer``)."""
+    key = F.col("page_id") if own is None else own
+    first = F.lit(0) if fewer is None else F.when(fewer, 1).otherwise(0)
+    numbers = F.filter(F.array(F.lit(0), F.lit(1), F.lit(2)), lambda k: (k < key % 4) & (k >= first))
+    photos = F.array_join(F.transform(numbers, lambda k: F.concat(F.lit('<img src="/i/photo_'), key.cast("string"), F.lit("_"), k.cast("string"), F.lit('.jpg">'))), "")
+    banner = F.concat(F.lit('<img alt="b" src="/i/banner_'), (key % 7).cast("string"), F.lit('.png?v=1">'))
+    return pages.withColumn("html", F.concat("html", F.lit('<img src="/i/logo.png">'), banner, photos))
+
+
 def link_graph(pages: DataFrame, twins: DataFrame, zones: DataFrame) -> DataFrame:
     """Rows (src, url, pos, dst, dst_id, anchor, context): every page points at three others, chosen by its dense number, and at
     its planted translation, which it calls by the language's code or name. ``zones`` are those of pages and twins."""

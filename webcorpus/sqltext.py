@@ -6,6 +6,7 @@ from webcorpus.functions.text import ENTITIES, NOTHING, SPACES
 from webcorpus.operators.baselines import TAGS
 from webcorpus.operators.blocks import NOTICE
 from webcorpus.operators.language import STOPWORDS
+from webcorpus.operators.links import LANGUAGE_HINTS
 
 ARTICLE = r"(?is)<article[^>]*>(.*?)(?:</article>|$)"
 PAGE_LANG = r'(?i)<html[^>]*\slang="([^"]*)"'
@@ -197,7 +198,7 @@ terms AS (SELECT DISTINCT article, title AS term FROM titles JOIN (SELECT DISTIN
 
 TRANSLATED = """,
 langs(lang, m) AS (VALUES ('de', 2), ('fr', 3), ('es', 5)),
-translated AS (SELECT DISTINCT lang, reverse(p_name) || ' lang ' || p_partkey AS term, t.term AS en_term FROM part JOIN langs ON p_partkey % m = 0 JOIN terms t ON t.article = p_partkey)"""
+translated AS (SELECT DISTINCT lang, reverse(p_name) || ' ' || lang || ' ' || p_partkey AS term, t.term AS en_term FROM part JOIN langs ON p_partkey % m = 0 JOIN terms t ON t.article = p_partkey)"""
 
 RESCORED = """,
 good AS (SELECT term FROM counts LEFT JOIN (SELECT doc_id, 1 AS t FROM truth) USING (doc_id) GROUP BY term HAVING count(t) * 5 >= count(*)),
@@ -216,3 +217,99 @@ SELECT query, rank, doc_id FROM (SELECT query, doc_id, row_number() OVER (PARTIT
 SOURCES = f""",
 seqs AS (SELECT page_id, array_to_string(list_transform(regexp_extract_all(lower(html), '<([a-z0-9]+)', 1), lambda x: chr((coalesce(list_position({list(TAGS)!r}, x), 0) + 64)::INT)), '') AS s FROM pages)
 SELECT a, b, round(levenshtein(x.s, y.s) / greatest(length(x.s), length(y.s), 1), 9) AS distance FROM {_CANDIDATES} c JOIN seqs x ON x.page_id = a JOIN seqs y ON y.page_id = b"""
+
+_TOKENS = r"regexp_extract_all(lower({}), '([\p{{L}}\p{{N}}]+)', 1)"
+
+
+def _unescaped(x: str) -> str:
+    for name, char in ENTITIES:
+        x = f"replace({x}, {lit(name)}, {lit(char)})"
+    return x
+
+
+def _runs(rows: str, keys: str) -> str:
+    """Rows (keys, term): words and pairs of words of rows (keys, w)."""
+    return f"SELECT {keys}, unnest(w) AS term FROM {rows} UNION ALL SELECT {keys}, unnest(list_transform(generate_series(1, len(w) - 1), lambda i: w[i] || ' ' || w[i + 1])) AS term FROM {rows}"
+
+
+PAGE_SCORES = f""",
+planted AS (SELECT page_id, array_to_string(list_slice({_TOKENS.format(f"regexp_replace(regexp_extract(html, {lit(ARTICLE)}, 1), '(?s)<[^>]*>', ' ', 'g')")}, 1, 5), ' ') AS t FROM pages WHERE page_id % 2 = 0),
+zones AS (
+  SELECT page_id, 10 AS zw, {_unescaped("regexp_extract(html, '(?is)<title[^>]*>(.*?)</title>', 1)")} AS t FROM pages
+  UNION ALL SELECT page_id, zw, t FROM planted, (VALUES (4), (2)) AS v(zw)
+  UNION ALL SELECT page_id, 1, string_agg(text, ' ' ORDER BY pos) FROM ({blocks('html')}) WHERE crawlinfo IS NULL AND (type IS NULL OR type <> 'title') GROUP BY page_id),
+zone_words AS (SELECT page_id, zw, {_TOKENS.format('t')} AS w FROM zones),
+zone_seen AS ({_runs('zone_words', 'page_id, zw')}),
+page_scores AS (SELECT page_id, sum(weight * zw) AS p, count(DISTINCT CASE WHEN zw = 1 THEN term END) AS m FROM zone_seen JOIN domain USING (term) GROUP BY page_id)"""
+
+
+def _hint(lang: str) -> str:
+    return f"regexp_matches(lower(anchor), {lit(chr(40) + '?:^|[^' + chr(92) + 'p{L}])(?:' + '|'.join(LANGUAGE_HINTS[lang]) + ')(?:[^' + chr(92) + 'p{L}]|$)')})"
+
+
+_A = r'(?is)<a\s[^>]*href="[^"]*"[^>]*>.*?</a>'
+_BARE = _unescaped("regexp_replace(x, '(?s)<[^>]*>', ' ', 'g')")
+LINK_SCORES = f""",
+{LINKS.strip().removeprefix('WITH ')},
+gaps AS (SELECT page_id, generate_subscripts(gs, 1) AS g, unnest(gs) AS x FROM (SELECT page_id, string_split_regex(html, {lit(_A)}) AS gs FROM pages)),
+gap_words AS (SELECT page_id, g, list_filter(string_split_regex({_BARE}, '\\s+'), lambda w: w <> '') AS w FROM gaps),
+framed AS (SELECT l.src, l.n, l.dst, l.anchor, array_to_string(b.w[-5:], ' ') || ' ' || l.anchor || ' ' || array_to_string(a.w[1:5], ' ') AS context
+  FROM links l JOIN gap_words b ON b.page_id = l.src AND b.g = l.n JOIN gap_words a ON a.page_id = l.src AND a.g = l.n + 1),
+framed_words AS (SELECT src, n, {_TOKENS.format('context')} AS w FROM framed),
+framed_seen AS ({_runs('framed_words', 'src, n')}),
+around AS (SELECT src, n, sum(weight) AS around FROM framed_seen JOIN domain USING (term) GROUP BY src, n),
+page_langs AS (SELECT page_id AS src, regexp_extract(html, {lit(PAGE_LANG)}, 1) AS lang FROM pages),
+link_scores AS (SELECT f.src, f.n - 1 AS pos, dst, CASE WHEN (lang = 'en' AND {_hint('de')}) OR (lang = 'de' AND {_hint('en')}) THEN 1e6 ELSE 0 END + coalesce(s.p, 0) / count(*) OVER (PARTITION BY f.src) + coalesce(around, 0) AS score
+  FROM framed f JOIN page_langs USING (src) LEFT JOIN page_scores s ON s.page_id = f.src LEFT JOIN around r ON r.src = f.src AND r.n = f.n)"""
+
+TOPIC_FEATURES = f""",
+main AS (SELECT * FROM ({blocks('html')}) WHERE crawlinfo IS NULL),
+main_words AS (SELECT page_id, pos, {_TOKENS.format('text')} AS w FROM main),
+main_seen AS ({_runs('main_words', 'page_id, pos')}),
+on_topic AS (SELECT DISTINCT page_id, pos, true AS t FROM main_seen SEMI JOIN domain USING (term)),
+coded AS (SELECT page_id, pos, CASE type WHEN 'title' THEN '-2,' WHEN 'heading' THEN '-3,' WHEN 'listitem' THEN '-4,' ELSE '' END || CASE WHEN t THEN '-5,' ELSE '' END || length(text) AS code FROM main LEFT JOIN on_topic USING (page_id, pos)),
+per AS (SELECT page_id, string_agg(code, ',' ORDER BY pos) AS fp FROM coded GROUP BY page_id)"""
+
+ROBOTS = """
+WITH parts AS (SELECT url, regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) AS host, regexp_extract(url, '^[a-z]+://[^/?#]+([^#]*)', 1) AS path FROM pages),
+folders AS (SELECT *, regexp_extract(path, '^(/[^/?]*)', 1) AS folder FROM parts),
+denied AS (SELECT host, arg_min(folder, path) AS prefix FROM folders GROUP BY host),
+allowed AS (SELECT host, max(path) AS prefix FROM folders JOIN denied USING (host) WHERE folder = prefix GROUP BY host),
+rules AS (SELECT * FROM (SELECT host, prefix, false AS allow FROM denied UNION ALL SELECT host, prefix, true FROM allowed) WHERE prefix <> ''),
+hits AS (SELECT url, allow, row_number() OVER (PARTITION BY url ORDER BY length(prefix) DESC, allow DESC) AS r FROM folders JOIN rules USING (host) WHERE starts_with(CASE WHEN path = '' THEN '/' ELSE path END, prefix))
+SELECT DISTINCT url FROM pages WHERE url NOT IN (SELECT url FROM hits WHERE r = 1 AND NOT allow)"""
+
+_NAMED = " UNION ALL ".join(f"SELECT url, {lit(x)} AS lang FROM linked WHERE lang <> {lit(x)} AND {_hint(x)}" for x in ("en", "de", "fr", "es"))
+SITES_BY_HINTS = f"""{LINKS},
+linked AS (SELECT p.url, regexp_extract(html, {lit(PAGE_LANG)}, 1) AS lang, anchor FROM links JOIN pages p ON p.page_id = src UNION ALL SELECT url, regexp_extract(html, {lit(PAGE_LANG)}, 1), 'Deutsch' FROM pages WHERE page_id % 5 = 0),
+shown AS (SELECT url, regexp_extract(html, {lit(PAGE_LANG)}, 1) AS lang FROM pages UNION ALL {_NAMED}),
+per AS (SELECT DISTINCT regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) AS host, lang FROM shown WHERE lang IN ('en', 'de', 'fr', 'es'))
+SELECT host, string_agg(lang, ',' ORDER BY lang) AS langs FROM per GROUP BY host HAVING count(*) >= 2"""
+
+_OUTSIDE = "(SELECT p_partkey AS article, url FROM part JOIN pages ON page_id = p_partkey % (SELECT count(*) FROM pages) WHERE p_partkey % 10 = 0)"
+KIT = f""",
+kit_urls AS (SELECT url FROM {_OUTSIDE} JOIN terms USING (article) WHERE article % {{m}} = 0)
+SELECT 'term' AS kind, term AS value FROM translated WHERE lang = '{{lang}}' UNION SELECT 'url', url FROM kit_urls"""
+KIT_EN = f""" SELECT 'term' AS kind, term AS value FROM terms UNION SELECT 'url', url FROM {_OUTSIDE} JOIN terms USING (article)"""
+SEEDS = f""" SELECT DISTINCT url, regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) AS host, 1.0::DOUBLE AS score FROM {_OUTSIDE} JOIN terms USING (article)"""
+
+NEARDUP_MULTISET = NEARDUP.replace(
+    "lists AS (SELECT DISTINCT id, md5(trim(regexp_replace(t, '\\s+', ' ', 'g'))) AS h FROM ls WHERE trim(t, ' ') <> '')",
+    "raw_lists AS (SELECT id, md5(trim(regexp_replace(t, '\\s+', ' ', 'g'))) AS h FROM ls WHERE trim(t, ' ') <> ''), lists AS (SELECT id, h || ':' || row_number() OVER (PARTITION BY id, h) AS h FROM raw_lists)",
+)
+
+COMPONENTS = r""",
+toks AS (SELECT doc_id AS id, len(string_split(trim(regexp_replace(text, '\s+', ' ', 'g'), ' '), ' ')) AS t FROM documents),
+edges AS (SELECT a, b FROM pairs UNION SELECT b, a FROM pairs),
+reach AS (SELECT a, b FROM edges UNION SELECT r.a, e.b FROM reach r JOIN edges e ON e.a = r.b),
+grouped AS (SELECT a AS id, least(a, min(b)) AS comp FROM reach GROUP BY a),
+best AS (SELECT g.id, row_number() OVER (PARTITION BY comp ORDER BY n DESC, t DESC, g.id) AS r FROM grouped g JOIN members m ON m.id = g.id JOIN toks ON toks.id = g.id),
+gone AS (SELECT id FROM members WHERE id <> rep UNION SELECT id FROM best WHERE r > 1)"""
+
+MUTUAL = f""",
+cand AS (SELECT a, b, abs(x.n_tok - y.n_tok) AS gap FROM {_CANDIDATES} c JOIN features x ON x.page_id = a JOIN features y ON y.page_id = b WHERE rp > 0.6 AND rt > 0.6),
+placed AS (SELECT *, row_number() OVER (PARTITION BY a ORDER BY gap, b) AS i, row_number() OVER (PARTITION BY b ORDER BY gap, a) AS j FROM cand)
+SELECT a, b, gap FROM placed WHERE i = 1 AND j = 1"""
+
+IMAGES = """WITH assets AS (SELECT page_id, 'logo.png' AS asset FROM pages UNION ALL SELECT page_id, 'banner_' || page_id % 7 || '.png' FROM pages UNION ALL SELECT page_id, 'photo_' || page_id || '_' || k || '.jpg' FROM pages, range(3) r(k) WHERE k < page_id % 4),
+freqs AS (SELECT asset, count(*) AS freq FROM assets GROUP BY asset) """
