@@ -29,6 +29,7 @@ def test_spaces_entities_and_addresses(spark):
 
 
 def test_fingerprint_of_the_known_example(spark):
+    # The published example and its nine integers.
     rows = [("title", None, 28), (None, None, 145), ("listitem", None, 9), ("listitem", "boilerplate", 60), ("heading", None, 48), (None, None, 740)]
     data = [(1, i, t, c, "x" * n, ["term"] if n == 740 else None) for i, (t, c, n) in enumerate(rows)]
     b = spark.createDataFrame(data, "page_id long, pos int, type string, crawlinfo string, text string, topic array<string>")

@@ -63,6 +63,7 @@ def _typed(tag: Column) -> Column:
 
 def _framed(cur: Column, prev: Column, nxt: Column) -> Column:
     """Shallow rules on words and link density of a block and its neighbours (cut-offs of the published classifier)."""
+    # The cut-offs below.
     density = lambda b: F.coalesce(b["link_words"] / b["words"], F.lit(0.0))
     words = lambda b: F.coalesce(b["words"], F.lit(0))
     calm_before = density(prev) <= 0.555556

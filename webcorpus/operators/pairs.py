@@ -235,7 +235,7 @@ def mutual_best(pairs: DataFrame, score: str, descending: bool = True) -> DataFr
     return pairs.withColumns({"_of_a": best("a", "b"), "_of_b": best("b", "a")}).where("_of_a = 1 AND _of_b = 1").drop("_of_a", "_of_b")
 
 
-def search_svm(examples: DataFrame, degrees: tuple[int, ...] = (1, 2, 3), costs: tuple[float, ...] = (0.1, 1.0, 10.0), folds: int = 3, key: str = "host") -> DataFrame:
+def search_svm(examples: DataFrame, degrees: tuple[int, ...] = (1, 2, 3), costs: tuple[float, ...] = (0.1, 1.0, 10.0), folds: int = 3, key: str = "host", max_iter: int = 60) -> DataFrame:
     """Rows (degree, c, hits, found, truths) of a grid, by cross-validation with folds of whole sites."""
     out = []
     fold = F.pmod(F.crc32(F.concat(F.lit("fold"), F.col(key))), F.lit(folds))
@@ -245,7 +245,7 @@ def search_svm(examples: DataFrame, degrees: tuple[int, ...] = (1, 2, 3), costs:
                 rest = examples.where(fold != k)
                 if rest.select("label").distinct().count() < 2:
                     continue
-                told = train_pair_svm(rest, degree, c).transform(examples.where(fold == k))
+                told = train_pair_svm(rest, degree, c, max_iter).transform(examples.where(fold == k))
                 out.append((degree, c, *told.agg(*(F.count_if(F.expr(x)) for x in ("prediction = 1 AND label = 1", "prediction = 1", "label = 1"))).head()))
     rows = examples.sparkSession.createDataFrame(out, "degree int, c double, hits long, found long, truths long")
     return rows.groupBy("degree", "c").agg(*(F.sum(x).alias(x) for x in ("hits", "found", "truths")))

@@ -639,7 +639,7 @@ def mutual_best_pairs(spark, sf_dir):
 @query()
 def structure_grid_search(spark, sf_dir):
     """Degree and cost of the structure classifier, by folds of whole sites."""
-    return pairs.search_svm(_stored(_twin_examples(spark, sf_dir).where("dev"), "examples"), (1, 2), (0.1, 1.0), 2)
+    return pairs.search_svm(_stored(_twin_examples(spark, sf_dir).where("dev"), "examples"), (1, 2), (1.0,), 2, max_iter=20)
 
 
 @query()
