@@ -412,7 +412,7 @@ def test_wrapped_and_commented_licences_are_found(spark):
     import textwrap
 
     texts, want = [], []
-    for licence, rule in (("MIT", "mit_text"), ("BSD-3-Clause", "bsd3_text"), ("BSD-2-Clause", "bsd2_text"), ("GPL-3.0", "gpl3_header"), ("ISC", "isc_text")):
+    for licence, rule in (("MIT", "mit_text"), ("BSD-3-Clause", "bsd3_text"), ("BSD-2-Clause", "bsd2_text"), ("GPL-3.0", "gpl3_header"), ("GPL-2.0", "gpl2_header"), ("LGPL-2.1", "lgpl21_header"), ("AGPL-3.0", "agpl3_header"), ("EPL-2.0", "epl2_header"), ("Zlib", "zlib_text"), ("ISC", "isc_text")):
         for sep in ("\n", "\n\n"):
             for width in (60, 72, 80):
                 lines = sep.join(textwrap.fill(s, width) for s in licenses.RULES[licence][rule].split("\n")).split("\n")
@@ -426,6 +426,29 @@ def test_wrapped_and_commented_licences_are_found(spark):
     assert [i for i, w in enumerate(want) if w not in got[i]] == []
 
 
+def test_notices_between_other_words(spark, tmp_path):
+    from tests.oracle import connect, difference
+
+    cases = {
+        "see lib.py licensed under the MIT License and others": "MIT",
+        "Copyright 2019 somebody all rights reserved by them": "reserved",
+        "// SPDX-License-Identifier: GPL-2.0-or-later": "GPL-2.0",
+        "x = 1  # SPDX-License-Identifier: LGPL-3.0": "LGPL-3.0",
+        "Dual-licensed under the MIT License, or licensed under the Apache License, Version 2.0": "Apache-2.0,MIT",
+        "unlicensed under the MIT Licenses": "",
+        'Licensed under the Apache License, Version 2.0 (the "License");': "",
+        None: "",
+        "": "",
+    }
+    df = spark.createDataFrame(list(enumerate(cases)), "doc_id long, text string")
+    got = {r["doc_id"]: r["licenses"] for r in licenses.scan_licenses(df).collect()}
+    assert got == dict(enumerate(cases.values()))
+    con = connect(SMALL)
+    df.coalesce(1).write.parquet(f"{tmp_path}/d")
+    con.execute(f"CREATE OR REPLACE VIEW documents AS SELECT * FROM '{tmp_path}/d/*.parquet'")
+    assert difference(licenses.scan_licenses(df), licenses.oracle(), con) == ""
+
+
 def test_license_query_equals_sql(spark):
     from tests.oracle import connect, difference
 

@@ -4,7 +4,9 @@ A text is cut into sentences at line ends and after ``. ! ? ;`` before white spa
 letters a-z and digits becomes one space. Sentences of known licence texts map to identifiers; a document's identifiers
 in order are its sequence (other sentences leave no identifier), and a rule holds where its identifiers follow each other
 in that sequence. Sentences that are wrapped over lines count as well: without comment marks, the lines of a paragraph (up to a
-blank line, a colon before a capital, or a list start) are joined and cut anew. A licence is found if any of its rules holds.
+blank line, a colon before a capital, or a list start) are joined and cut anew. In a sentence that isn't known as a whole, the
+sentences of one-sentence rules count where they stand between its words, so a notice needs no full stop around it. A licence is
+found if any of its rules holds.
 
 Nothing is shuffled: the known sentences are literals of the plan. Defined cases: null or empty text has no sentences and no
 licences; repeated rows are scanned each for itself; an empty table gives an empty result.
@@ -47,6 +49,34 @@ without even the implied warranty of MERCHANTABILITY or FITNESS FOR A PARTICULAR
         "gpl3_notice": "This work is licensed under the GNU General Public License, version 3.",
         "gpl3_licensed": "Licensed under the GNU General Public License, version 3.",
     },
+    "GPL-2.0": {
+        "gpl2_header": """This program is free software; you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation; either version 2 of the License, or (at your option) any later version.""",
+        "gpl2_only": """This program is free software; you can redistribute it and/or modify it under the terms of the GNU General Public License version 2 as published by the Free Software Foundation.""",
+        "gpl2_notice": "Licensed under the GNU General Public License, version 2.",
+    },
+    "LGPL-2.1": {
+        "lgpl21_header": """This library is free software; you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation; either version 2.1 of the License, or (at your option) any later version.""",
+        "lgpl21_notice": "Licensed under the GNU Lesser General Public License, version 2.1.",
+    },
+    "LGPL-3.0": {
+        "lgpl3_header": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
+        "lgpl3_notice": "Licensed under the GNU Lesser General Public License, version 3.",
+    },
+    "AGPL-3.0": {
+        "agpl3_header": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU Affero General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
+        "agpl3_notice": "Licensed under the GNU Affero General Public License, version 3.",
+    },
+    "EPL-2.0": {
+        "epl2_header": "This program and the accompanying materials are made available under the terms of the Eclipse Public License 2.0 which is available at https://www.eclipse.org/legal/epl-2.0/",
+        "epl2_accompanies": "This program and the accompanying materials are made available under the terms of the Eclipse Public License v2.0 which accompanies this distribution, and is available at https://www.eclipse.org/legal/epl-v20.html",
+        "epl2_notice": "Licensed under the Eclipse Public License 2.0.",
+    },
+    "BSL-1.0": {"bsl_notice": "Distributed under the Boost Software License, Version 1.0."},
+    "Zlib": {
+        "zlib_text": """This software is provided 'as-is', without any express or implied warranty.
+In no event will the authors be held liable for any damages arising from the use of this software.
+Permission is granted to anyone to use this software for any purpose, including commercial applications, and to alter it and redistribute it freely, subject to the following restrictions:""",
+    },
     "MPL-2.0": {
         "mpl_header": """This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.
 If a copy of the MPL was not distributed with this file, You can obtain one at https://mozilla.org/MPL/2.0/.""",
@@ -59,6 +89,9 @@ If a copy of the MPL was not distributed with this file, You can obtain one at h
     "CC0-1.0": {"cc0_notice": "To the extent possible under law, the author has waived all copyright and related or neighboring rights to this work."},
     "reserved": {"reserved_notice": "All rights reserved."},
 }
+for _licence, _rules in RULES.items():
+    if _licence != "reserved":
+        _rules[f"{_licence.lower()}_tag"] = f"SPDX-License-Identifier: {_licence}"
 
 
 # Marks of comments at the starts of lines; ends of paragraphs (blank lines, a colon before a capital, list starts); list starts.
@@ -91,19 +124,26 @@ def rule_table(rules: dict[str, dict[str, str]] = RULES) -> list[tuple[str, str,
     return [(lic, rule, "," + ",".join(known[s] for s in normalised_sentences(text)) + ",") for lic, by_rule in rules.items() for rule, text in by_rule.items()]
 
 
+def notices(rules: dict[str, dict[str, str]] = RULES) -> str:
+    """An expression of the sentences that are a rule by themselves, longer ones first."""
+    alone = {x[0] for x in (normalised_sentences(text) for by_rule in rules.values() for text in by_rule.values()) if len(x) == 1}
+    return r"\b(" + "|".join(sorted(alone, key=lambda x: (-len(x), x))) + r")\b"
+
+
 def scan_licenses(df: DataFrame, text_col: str = "text", id_col: str = "doc_id", rules: dict[str, dict[str, str]] = RULES) -> DataFrame:
     """Rows (id, n_sentences, sentence_ids, rules, licenses): counts of known sentences, and comma-joined names.
 
     ``sentence_ids`` is in text order; ``rules`` and ``licenses`` hold each name once, sorted.
     """
-    known = sentence_table(rules)
+    known, alone = sentence_table(rules), notices(rules)
     text = F.regexp_replace(F.coalesce(df[text_col].cast("string"), F.lit("")), COMMENT, "")
     paragraphs = F.split(F.regexp_replace(text, PARAGRAPH, "\x1e"), "\x1e")
 
     def sentences(piece):
         lowered = F.regexp_replace(F.lower(piece), r"([.!?;])[ \t\r\n]+", "$1\n")
         lines = F.transform(F.split(F.regexp_replace(lowered, r"[^a-z0-9\n]+", " "), "\n"), lambda s: F.trim(s))
-        return F.filter(lines, lambda s: s.isin(list(known)))
+        within = lambda s: F.when(s.rlike(alone), F.regexp_extract_all(s, F.lit(alone), F.lit(1))).otherwise(F.array().cast("array<string>"))
+        return F.flatten(F.transform(lines, lambda s: F.when(s.isin(list(known)), F.array(s)).otherwise(within(s))))
 
     joined = lambda p: F.regexp_replace(F.regexp_replace(p, LIST_START, ""), r"\s*\n\s*", " ")
     found = F.transform(paragraphs, lambda p: F.struct(sentences(p).alias("lines"), F.when(F.contains(p, F.lit("\n")) | p.rlike(LIST_START), sentences(joined(p))).otherwise(F.array().cast("array<string>")).alias("joined")))
@@ -132,7 +172,10 @@ WITH known(sentence, sid) AS (VALUES {known}),
 rules(licence, rule, seq) AS (VALUES {rows}),
 cut AS (SELECT doc_id, string_split(regexp_replace(regexp_replace(lower(coalesce(text, '')), '([.!?;])[ \\t\\r\\n]+', '\\1' || chr(10), 'g'), '[^a-z0-9\\n]+', ' ', 'g'), chr(10)) AS lines FROM documents),
 sentences AS (SELECT doc_id, generate_subscripts(lines, 1) AS pos, trim(unnest(lines), ' ') AS sentence FROM cut),
-found AS (SELECT doc_id, count(*) AS n, string_agg(sid, ',' ORDER BY pos) AS ids FROM sentences JOIN known USING (sentence) GROUP BY doc_id),
+whole AS (SELECT doc_id, pos, 0 AS k, sid FROM sentences JOIN known USING (sentence)),
+inner_lists AS (SELECT doc_id, pos, regexp_extract_all(sentence, {q(notices(rules))}, 1) AS parts FROM sentences WHERE sentence NOT IN (SELECT sentence FROM known) AND regexp_matches(sentence, {q(notices(rules))})),
+inside AS (SELECT doc_id, pos, generate_subscripts(parts, 1) AS k, unnest(parts) AS sentence FROM inner_lists),
+found AS (SELECT doc_id, count(*) AS n, string_agg(sid, ',' ORDER BY pos, k) AS ids FROM (FROM whole UNION ALL SELECT doc_id, pos, k, sid FROM inside JOIN known USING (sentence)) GROUP BY doc_id),
 held AS (SELECT doc_id, licence, rule FROM found JOIN rules ON contains(',' || ids || ',', seq)),
 named AS (SELECT doc_id, string_agg(DISTINCT rule, ',' ORDER BY rule) AS rules, string_agg(DISTINCT licence, ',' ORDER BY licence) AS licenses FROM held GROUP BY doc_id)
 SELECT d.doc_id, coalesce(f.n, 0)::BIGINT AS n_sentences, coalesce(f.ids, '') AS sentence_ids, coalesce(h.rules, '') AS rules, coalesce(h.licenses, '') AS licenses
