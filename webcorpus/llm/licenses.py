@@ -14,6 +14,9 @@ licences; repeated rows are scanned each for itself; an empty table gives an emp
 
 from __future__ import annotations
 
+from functools import reduce
+from operator import or_
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -124,10 +127,25 @@ def rule_table(rules: dict[str, dict[str, str]] = RULES) -> list[tuple[str, str,
     return [(lic, rule, "," + ",".join(known[s] for s in normalised_sentences(text)) + ",") for lic, by_rule in rules.items() for rule, text in by_rule.items()]
 
 
-def notices(rules: dict[str, dict[str, str]] = RULES) -> str:
-    """An expression of the sentences that are a rule by themselves, longer ones first."""
+def lone_sentences(rules: dict[str, dict[str, str]] = RULES) -> list[str]:
+    """The sentences that are a rule by themselves, longer ones first."""
     alone = {x[0] for x in (normalised_sentences(text) for by_rule in rules.values() for text in by_rule.values()) if len(x) == 1}
-    return r"\b(" + "|".join(sorted(alone, key=lambda x: (-len(x), x))) + r")\b"
+    return sorted(alone, key=lambda x: (-len(x), x))
+
+
+def notices(rules: dict[str, dict[str, str]] = RULES) -> str:
+    """An expression of the sentences that are a rule by themselves."""
+    return r"\b(" + "|".join(lone_sentences(rules)) + r")\b"
+
+
+def anchors(rules: dict[str, dict[str, str]] = RULES) -> list[str]:
+    """A few words such that each lone sentence holds one of them: a sentence without any of them holds no notice."""
+    left, out = lone_sentences(rules), []
+    while left:
+        words = {w for s in left for w in s.split()}
+        out.append(max(words, key=lambda w: (sum(w in s for s in left) * (len(w) >= 7), len(w), w)))
+        left = [s for s in left if out[-1] not in s]
+    return out
 
 
 def scan_licenses(df: DataFrame, text_col: str = "text", id_col: str = "doc_id", rules: dict[str, dict[str, str]] = RULES) -> DataFrame:
@@ -142,7 +160,7 @@ def scan_licenses(df: DataFrame, text_col: str = "text", id_col: str = "doc_id",
     def sentences(piece):
         lowered = F.regexp_replace(F.lower(piece), r"([.!?;])[ \t\r\n]+", "$1\n")
         lines = F.transform(F.split(F.regexp_replace(lowered, r"[^a-z0-9\n]+", " "), "\n"), lambda s: F.trim(s))
-        within = lambda s: F.when(s.rlike(alone), F.regexp_extract_all(s, F.lit(alone), F.lit(1))).otherwise(F.array().cast("array<string>"))
+        within = lambda s: F.when(reduce(or_, [F.contains(s, F.lit(w)) for w in anchors(rules)]), F.regexp_extract_all(s, F.lit(alone), F.lit(1))).otherwise(F.array().cast("array<string>"))
         return F.flatten(F.transform(lines, lambda s: F.when(s.isin(list(known)), F.array(s)).otherwise(within(s))))
 
     joined = lambda p: F.regexp_replace(F.regexp_replace(p, LIST_START, ""), r"\s*\n\s*", " ")
