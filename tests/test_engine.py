@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 from tests.oracle import connect, difference
 from webcorpus import workloads
 from webcorpus.functions.text import detect_charset, normalize_spaces, stem, unescape_entities, url_depth
-from webcorpus.operators import blocks, bootstrap, export, frontier, links, measures, neardup, pairs, topic
+from webcorpus.operators import blocks, bootstrap, export, flow, frontier, links, measures, neardup, pairs, topic
 
 SMALL = "/root/testdata/sf0.001"
 
@@ -212,3 +212,31 @@ def test_streams_join(spark, tmp_path):
     e, f = (feeds.file_stream(spark, f"{tmp_path}/{x}", spark.read.parquet(f"{tmp_path}/{x}").schema) for x in "ef")
     feeds.drain(feeds.rate_with_hosts(e, f), feeds.into(f"{tmp_path}/out"), f"{tmp_path}/state", "append")
     assert [r["host"] for r in spark.read.parquet(f"{tmp_path}/out").collect()] == [1]
+
+
+def test_steps_are_replaceable(spark):
+    rows = spark.range(6)
+    steps = flow.Stages(even=lambda d: d.where("id % 2 = 0"), big=lambda d: d.where("id > 1"))
+    ids = lambda s: sorted(r["id"] for r in flow.chain(rows, s).collect())
+    assert ids(steps) == [2, 4] and ids(steps.without("even")) == [2, 3, 4, 5]
+    assert ids(steps.replaced(big=lambda d: d.where("id > 3"))) == [4] and ids(flow.Stages()) == list(range(6))
+    with pytest.raises(KeyError):
+        steps.replaced(small=steps["big"])
+
+
+def test_library_classifier_agrees_with_the_labels(spark):
+    rows = workloads.language_by_library(spark, "/root/testdata/sf0.01").collect()
+    assert sum(r["n"] for r in rows if r["lang"] == r["lang_pred"]) >= 0.98 * sum(r["n"] for r in rows) > 0
+
+
+def test_collection_from_the_command_line(spark, tmp_path):
+    from webcorpus.__main__ import main
+
+    main(["mono", SMALL, f"{tmp_path}/out", "--t1", "1", "--t2", "0"])
+    got = spark.read.parquet(f"{tmp_path}/out")
+    kept = got.count()
+    assert got.columns == ["page_id", "url", "text"] and kept == got.select("page_id").distinct().count() > 0
+    langs = spark.read.parquet(f"{SMALL}/pages.parquet").join(got, "page_id").select(F.regexp_extract("html", 'lang="([^"]*)"', 1).alias("lang")).distinct().collect()
+    assert [r["lang"] for r in langs] == ["en"]
+    with pytest.raises(ValueError):
+        workloads.collect_corpus(spark, SMALL, "bi", langs=("en",))

@@ -108,3 +108,9 @@ def container_truth(pages: DataFrame) -> DataFrame:
     """Words of good text (inside the article element) per page; the marker itself never looks at containers."""
     article = F.regexp_extract("html", r"(?is)<article[^>]*>(.*?)(?:</article>|$)", 1)
     return pages.select("page_id", article.alias("article"))
+
+
+def main_text(pages: DataFrame, blocks: DataFrame) -> DataFrame:
+    """The given columns of pages and ``text``, the main content with a line per paragraph; pages without any go."""
+    body = main_content(blocks).groupBy("page_id").agg(F.array_sort(F.collect_list(F.struct("pos", "text"))).alias("_b"))
+    return pages.join(body.select("page_id", F.array_join(F.col("_b.text"), "\n").alias("text")), "page_id")

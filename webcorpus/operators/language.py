@@ -67,6 +67,30 @@ def identify_by_stopwords(rows: DataFrame, keys: list[str], text: str = "text")
     return rows.select(*keys, F.array_min(ranked)["lang"].alias("lang_pred"))
 
 
+def train_library_model(docs: DataFrame, features: int = 1 << 16):
+    """The ML library's multinomial naive Bayes over counts of hashed character trigrams; the model's size is languages x ``features``."""
+    from pyspark.ml import Pipeline
+    from pyspark.ml.classification import NaiveBayes
+    from pyspark.ml.feature import HashingTF, IndexToString, StringIndexer
+
+    labels = StringIndexer(inputCol="lang", outputCol="label", stringOrderType="alphabetAsc").fit(docs.where(F.col("lang").isNotNull()))
+    back = IndexToString(inputCol="prediction", outputCol="lang_pred", labels=labels.labels)
+    bayes = Pipeline(stages=[HashingTF(inputCol="_grams", outputCol="_counts", numFeatures=features), NaiveBayes(featuresCol="_counts")])
+    fitted = bayes.fit(_trigram_lists(labels.transform(docs.where(F.col("lang").isNotNull()))))
+    return fitted, back
+
+
+def _trigram_lists(rows: DataFrame, text: str = "text") -> DataFrame:
+    padded = F.concat(F.lit(" "), F.regexp_replace(F.lower(F.coalesce(text, F.lit(""))), r"[^\p{L}]+", " "), F.lit(" "))
+    return rows.withColumn("_grams", F.regexp_extract_all(padded, F.lit("(?s)(?=(.{3}))"), F.lit(1)))
+
+
+def identify_by_library(model, rows: DataFrame, keys: list[str]) -> DataFrame:
+    """Rows (keys, lang_pred); texts without a letter get the language with the most training texts."""
+    fitted, back = model
+    return back.transform(fitted.transform(_trigram_lists(rows))).select(*keys, "lang_pred")
+
+
 def filter_targeted(pages: DataFrame, langs: list[str]) -> DataFrame:
     return pages.where(F.col("lang_pred").isin(langs))
 

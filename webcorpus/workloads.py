@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -10,7 +11,7 @@ from pyspark.sql import functions as F
 from webcorpus import sqltext as q
 from webcorpus.functions.text import detect_charset, host_of, known_charset, to_utf8, url_depth
 from webcorpus.operators import blocks as B
-from webcorpus.operators import baselines, bootstrap, export, frontier, language, links, measures, neardup, pairs, topic
+from webcorpus.operators import baselines, bootstrap, export, flow, frontier, language, links, measures, neardup, pairs, topic
 from webcorpus.plans import fixtures, operator_queries, surface_queries
 from webcorpus.sources.tables import stored_path, table
 
@@ -94,6 +95,15 @@ def language_by_stopwords(spark, sf_dir):
     return docs.select("doc_id", "lang").join(language.identify_by_stopwords(docs, ["doc_id"]), "doc_id").groupBy("lang", "lang_pred").agg(F.count("*").alias("n"))
 
 
+@query()
+def language_by_library(spark, sf_dir):
+    """Cross-check: the ML library's naive Bayes over hashed character trigrams, on a third of the documents that it wasn't fitted on."""
+    docs = table(spark, sf_dir, "documents")
+    held = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 3 == 1
+    model = language.train_library_model(docs.where(~held))
+    return language.identify_by_library(model, docs.where(held), ["doc_id", "lang"]).groupBy("lang", "lang_pred").agg(F.count("*").alias("n"))
+
+
 # ---------------------------------------------------------------- domain
 
 
@@ -188,7 +198,7 @@ def politeness_eligible(spark, sf_dir):
     return frontier.politeness(hosts, log, F.col("now"), "1 DAY", 40).select("host", "failures")
 
 
-def _crawl_tables(spark, sf_dir):
+def _crawl_tables(spark, sf_dir, cfg):
     """(universe of pages and planted translations, judged; scored links; seeds): what the crawls walk over."""
     pages = fixtures.planted_meta(_pages(spark, sf_dir)).withColumn("lang", F.regexp_extract("html", q.PAGE_LANG, 1))
     docs, domain = table(spark, sf_dir, "documents"), _stored(_domain(spark, sf_dir), "domain")
@@ -196,7 +206,6 @@ def _crawl_tables(spark, sf_dir):
     twins = fixtures.twin_pages(pages, "en", "de")
     zones = _stored(zones.unionByName(fixtures.twin_zones(zones, pages, docs, "en", "de")), "all zones")
     every = pages.select("page_id", "url", "lang").unionByName(twins.select("page_id", "url", "lang"))
-    cfg = frontier.CrawlConfig()
     judged = _stored(topic.classify(every, topic.relevance(topic.count_terms(zones, domain, lang=None, max_words=2)), cfg.t1, cfg.t2), "judged")
     graph = fixtures.link_graph(pages, twins, zones)
     scored = links.score_links(graph, judged.select(F.col("page_id").alias("src"), "p", "lang"), domain, cfg.c, "en", "de", symmetric=True, lang=None)
@@ -204,12 +213,13 @@ def _crawl_tables(spark, sf_dir):
     return judged, _stored(scored.select("url", "dst", "score"), "links"), seeds
 
 
-def _crawl(spark, sf_dir, order):
+def _crawl(spark, sf_dir, order, base=None):
     """Until no address is left; batches and the cap per host grow with the pages, so that the rounds don't."""
-    universe, scored, seeds = _crawl_tables(spark, sf_dir)
+    base = base or frontier.CrawlConfig()
+    universe, scored, seeds = _crawl_tables(spark, sf_dir, base)
     per_host = universe.groupBy(host_of(F.col("url")).alias("host")).agg(F.count("*").alias("n"))
     total, largest = per_host.agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.max("n"), F.lit(0))).head()
-    cfg = frontier.CrawlConfig(order=order, per_host=max(5, -(-largest // 10)), batch=max(40, -(-total // 10)))
+    cfg = replace(base, order=order, per_host=max(5, -(-largest // 10)), batch=max(40, -(-total // 10)))
     return frontier.crawl(seeds, universe, scored, cfg, None, _stored)
 
 
@@ -367,15 +377,12 @@ def pairs_by_assets(spark, sf_dir):
 
 
 @query(
-    "WITH b AS (SELECT DISTINCT l_orderkey AS doc, l_partkey AS asset FROM lineitem), s AS (SELECT doc, count(*) AS n FROM b GROUP BY doc), rare AS (SELECT asset FROM b GROUP BY asset HAVING count(*) <= 40), "
-    "p AS (SELECT x.doc AS a, y.doc AS b, count(*) AS shared FROM b x JOIN rare USING (asset) JOIN b y ON x.asset = y.asset AND x.doc < y.doc GROUP BY ALL) "
+    "WITH b AS (SELECT DISTINCT l_orderkey AS doc, l_partkey AS asset FROM lineitem), s AS (SELECT doc, count(*) AS n FROM b GROUP BY doc), "
+    "p AS (SELECT x.doc AS a, y.doc AS b, count(*) AS shared FROM b x JOIN b y ON x.asset = y.asset AND x.doc < y.doc GROUP BY ALL) "
     "SELECT a, b, shared FROM p JOIN s sa ON sa.doc = a JOIN s sb ON sb.doc = b WHERE shared >= 2 AND shared * 2 > sa.n + sb.n - shared"
 )
 def basket_jaccard(spark, sf_dir):
-    """The asset rule on order baskets: at least two common parts and a Jaccard of the whole sets above a half, at any part frequency.
-
-    The SQL beside it leaves parts on more than 40 orders out, so it can miss pairs that this finds.
-    """
+    """The asset rule on order baskets: at least two common parts and a Jaccard of the whole sets above a half, at any part frequency."""
     b = table(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("doc"), F.col("l_partkey").alias("asset")).distinct()
     return neardup.jaccard_pairs(b.select(F.col("doc").alias("id"), F.col("asset").alias("h"))).where("shared >= 2")
 
@@ -405,19 +412,24 @@ def source_similarity(spark, sf_dir):
     return baselines.source_similarity(cand, _pages(spark, sf_dir)).select("a", "b", F.round("distance", 9).alias("distance"))
 
 
-@query()
-def acquire_pairs(spark, sf_dir):
-    """Crawl, then both detectors on what was fetched; planted translations of fetched pages are the truth."""
+def _pairs_of_crawl(spark, sf_dir, cfg=None):
+    """(pairs (a, b, method) that both detectors find among the fetched pages of test sites, the planted ones (a, b, t))."""
     pages = _pages(spark, sf_dir)
     addresses = pages.select("url", "page_id", F.regexp_extract("html", q.PAGE_LANG, 1).alias("lang"))
     addresses = addresses.select("url", "page_id").unionByName(fixtures.twin_pages(addresses, "en", "de").select("url", "page_id"))
-    fetched = _stored(_crawl(spark, sf_dir, "score").join(addresses, "url").select("page_id").distinct(), "fetched pages")
+    fetched = _stored(_crawl(spark, sf_dir, "score", cfg).join(addresses, "url").select("page_id").distinct(), "fetched pages")
     ex = _stored(_twin_examples(spark, sf_dir), "examples")
     model = pairs.train_pair_svm(ex.where("dev"), 2)
     test = ex.where(~F.col("dev")).join(fetched.withColumnRenamed("page_id", "a"), "a").join(fetched.withColumnRenamed("page_id", "b"), "b")
     kept = pairs.asset_lists(pages, "href").join(_critical(spark, sf_dir).where("critical").select("asset"), "asset")
     found = pairs.detect_pairs(pairs.pairs_by_assets(test, kept), pairs.pairs_by_structure(model, test))
-    truth = test.where("label = 1").select("a", "b", F.lit(1).alias("t"))
+    return found, test.where("label = 1").select("a", "b", F.lit(1).alias("t"))
+
+
+@query()
+def acquire_pairs(spark, sf_dir):
+    """Crawl, then both detectors on what was fetched; planted translations of fetched pages are the truth."""
+    found, truth = _pairs_of_crawl(spark, sf_dir)
     return found.join(truth, ["a", "b"], "left").groupBy("method").agg(F.count("*").alias("pairs"), F.count("t").alias("planted"))
 
 
@@ -441,6 +453,31 @@ def training_balance(spark, sf_dir):
     return measures.class_balance(_twin_examples(spark, sf_dir))
 
 
+def collect_corpus(spark, sf_dir, mode="mono", stages=None, **overrides):
+    """A collection by one of the two workflows, from the offline pages: ``mono`` gives rows (page_id, url, text) of relevant pages in one
+    language, ``bi`` rows (a, b, method) of parallel pages of two. ``stages`` replaces the steps of ``mono`` behind the crawl, and
+    ``overrides`` the crawl's settings."""
+    cfg = frontier.preset(mode, **overrides)
+    if mode == "bi":
+        return _pairs_of_crawl(spark, sf_dir, cfg)[0]
+    pages = _pages(spark, sf_dir).withColumn("lang", F.regexp_extract("html", q.PAGE_LANG, 1))
+    fetched = _stored(_crawl(spark, sf_dir, cfg.order, cfg).where("relevant").join(pages, "url").select(*pages.columns), "relevant pages")
+    own = flow.Stages(
+        language=lambda rows: language.filter_targeted(rows.withColumn("lang_pred", F.col("lang")), list(cfg.langs)).drop("lang_pred"),
+        clean=lambda rows: B.main_text(rows.select("page_id", "url"), B.segment(rows)),
+        dedup=lambda rows: rows.join(neardup.lost_texts(_stored(rows, "texts"), "page_id", _stored), "page_id", "left_anti"),
+    )
+    return flow.chain(fetched, own if stages is None else stages)
+
+
+@query()
+def collected_pages(spark, sf_dir):
+    """The monolingual workflow from seeds to a deduplicated collection, in tokens per site."""
+    rows = collect_corpus(spark, sf_dir, "mono")
+    words = F.size(F.filter(F.split("text", r"\s+"), lambda w: w != ""))
+    return rows.groupBy(host_of(F.col("url")).alias("host")).agg(F.count("*").alias("pages"), F.sum(words).alias("tokens"))
+
+
 # ---------------------------------------------------------------- bootstrapping
 
 
