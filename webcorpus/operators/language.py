@@ -12,13 +12,16 @@ from pyspark.sql import functions as F
 from webcorpus.operators.blocks import BOILERPLATE, OUT_OF_LANGUAGE
 
 
-def grams(rows: DataFrame, keys: list[str], text: str = "text", n: tuple[int, ...] = (1, 2, 3)) -> DataFrame:
-    """Rows (keys, gram, k): n-grams of the lower-cased text with a space at both ends, and how often each occurs."""
+def _gram_list(text: str, n: tuple[int, ...]):
     padded = F.concat(F.lit(" "), F.regexp_replace(F.lower(F.col(text)), r"[^\p{L}]+", " "), F.lit(" "))
-    rows = rows.select(*keys, padded.alias("_t"))
     # a look-ahead meets every position once; cutting by position would scan the text from its start each time
-    lists = [F.regexp_extract_all("_t", F.lit(f"(?s)(?=(.{{{size}}}))"), F.lit(1)) for size in n]
-    return rows.select(*keys, F.explode(F.concat(*lists)).alias("gram")).where(F.trim("gram") != "").groupBy(*keys, "gram").agg(F.count("*").alias("k"))
+    lists = [F.regexp_extract_all(padded, F.lit(f"(?s)(?=(.{{{size}}}))"), F.lit(1)) for size in n]
+    return F.filter(F.concat(*lists), lambda g: F.trim(g) != "")
+
+
+def grams(rows: DataFrame, keys: list[str], text: str = "text", n: tuple[int, ...] = (1, 2, 3)) -> DataFrame:
+    """Rows (keys, gram, k): n-grams of the lower-cased text with a space at both ends, and how often each occurs."""
+    return rows.select(*keys, F.explode(_gram_list(text, n)).alias("gram")).groupBy(*keys, "gram").agg(F.count("*").alias("k"))
 
 
 def train_language_model(docs: DataFrame, n: tuple[int, ...] = (1, 2, 3), top: int = 2000, alpha: float = 1.0) -> DataFrame:
@@ -35,15 +38,19 @@ def train_language_model(docs: DataFrame, n: tuple[int, ...] = (1, 2, 3), top: i
 
 def identify(rows: DataFrame, model: DataFrame, keys: list[str], text: str = "text", n: tuple[int, ...] = (1, 2, 3)) -> DataFrame:
     """Rows (keys, lang_pred, margin): the best language and how far it leads the next; no letters gives null."""
-    found = grams(rows, keys, text, n)
     floors = F.broadcast(model.where("gram = ''").select("lang", F.col("logp").alias("floor")))
-    gains = model.where("gram <> ''").join(floors, "lang").select("gram", "lang", (F.col("logp") - F.col("floor")).alias("gain"))
-    size = found.groupBy(*keys).agg(F.sum("k").alias("size"))
-    won = found.join(F.broadcast(gains), "gram").groupBy(*keys, "lang").agg(F.sum(F.col("k") * F.col("gain")).alias("won"))
-    scored = size.crossJoin(floors).join(won, [*keys, "lang"], "left").withColumn("score", F.round(F.col("size") * F.col("floor") + F.coalesce("won", F.lit(0.0)), 6))
-    best = scored.groupBy(*keys).agg(F.min(F.struct(-F.col("score"), F.col("lang"))).alias("first"), F.slice(F.array_sort(F.collect_list(-F.col("score"))), 2, 1).alias("next"))
-    margin = F.coalesce(F.get("next", F.lit(0)) - F.col("first").getField("col1"), F.lit(0.0))
-    out = best.select(*keys, F.col("first.lang").alias("lang_pred"), margin.alias("margin"))
+    gains = model.where("gram <> ''").join(floors, "lang").select("gram", F.struct("lang", (F.col("logp") - F.col("floor")).alias("gain")).alias("g"))
+    base = model.where("gram = ''").agg(F.array_sort(F.collect_list(F.struct("lang", F.col("logp").alias("floor")))).alias("floors"))
+    # one row per gram with all its languages, so that a text's grams meet the model once and are summed where they are
+    gains = gains.groupBy("gram").agg(F.collect_list("g").alias("gains"))
+    lists = rows.select(*keys, _gram_list(text, n).alias("_grams"))
+    seen = lists.select(*keys, F.size("_grams").alias("_size"), F.explode("_grams").alias("gram")).join(F.broadcast(gains), "gram", "left")
+    won = seen.select(*keys, "_size", F.explode_outer("gains").alias("g")).groupBy(*keys, "_size", F.col("g.lang").alias("lang")).agg(F.sum("g.gain").alias("gain"))
+    per = won.groupBy(*keys, "_size").agg(F.map_from_entries(F.collect_list(F.when(F.col("lang").isNotNull(), F.struct("lang", "gain")))).alias("won"))
+    score = lambda f: F.struct((-F.round(F.col("_size") * f["floor"] + F.coalesce(F.get(F.map_values(F.map_filter("won", lambda k, _: k == f["lang"])), F.lit(0)), F.lit(0.0)), 6)).alias("s"), f["lang"].alias("lang"))
+    best = per.crossJoin(F.broadcast(base)).select(*keys, F.array_sort(F.transform("floors", score)).alias("_b"))
+    margin = F.coalesce(F.get("_b", F.lit(1))["s"] - F.get("_b", F.lit(0))["s"], F.lit(0.0))
+    out = best.select(*keys, F.get("_b", F.lit(0))["lang"].alias("lang_pred"), margin.alias("margin"))
     return rows.select(*keys).join(out, keys, "left")
 
 

@@ -109,16 +109,19 @@ def bandwidth(hist: DataFrame) -> DataFrame:
     return mad.crossJoin(plain).crossJoin(total).select(h.alias("h"), "total")
 
 
-def density(hist: DataFrame, h: DataFrame | None = None, window: float | None = None) -> DataFrame:
-    """Rows (x, density) at every whole frequency up to the largest; ``window`` cuts the kernel at that many bandwidths."""
+def density(hist: DataFrame, h: DataFrame | None = None, window: float = 8.0) -> DataFrame:
+    """Rows (x, density) at the whole frequencies within ``window`` bandwidths (and one step more) of one that occurs.
+
+    The kernel is cut there: at eight bandwidths it is below 2e-14 of its height. So the work is distinct frequencies times window,
+    whatever the largest frequency; points with no row have density 0.
+    """
     params = bandwidth(hist) if h is None else h
-    grid = hist.agg(F.max("freq").alias("top")).select(F.explode(F.sequence(F.lit(1), F.col("top").cast("int"))).alias("x"))
+    reach = (F.ceil(F.col("h") * window) + 1).cast("long")
+    # params is one row
+    near = hist.crossJoin(F.broadcast(params)).withColumn("x", F.explode(F.sequence(F.greatest(F.col("freq") - reach, F.lit(1).cast("long")), F.col("freq") + reach)))
     z = (F.col("x") - F.col("freq")) / F.col("h")
-    kernel = F.col("assets") * F.exp(-z * z / 2)
-    if window is not None:
-        kernel = F.when(F.abs(z) <= window, kernel).otherwise(0.0)
-    # a histogram of distinct frequencies, its grid and one row of parameters: small by construction
-    return hist.crossJoin(F.broadcast(params)).crossJoin(F.broadcast(grid)).groupBy("x").agg((F.sum(kernel) / F.max(F.col("total") * F.col("h") * F.sqrt(2 * F.pi()))).alias("density"))
+    kernel = F.when(F.abs(z) <= window, F.col("assets") * F.exp(-z * z / 2)).otherwise(0.0)
+    return near.groupBy("x").agg((F.sum(kernel) / F.max(F.col("total") * F.col("h") * F.sqrt(2 * F.pi()))).alias("density")).withColumn("x", F.col("x").cast("int"))
 
 
 def valley_threshold(dens: DataFrame) -> DataFrame:

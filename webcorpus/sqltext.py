@@ -156,8 +156,8 @@ hist AS (SELECT freq, count(*) AS assets FROM freqs GROUP BY freq),
 med AS (SELECT median(freq) AS med FROM freqs),
 mad AS (SELECT median(abs(freq - med)) AS mad FROM freqs, med),
 bw AS (SELECT coalesce(CASE WHEN mad > 0 THEN mad / 0.6745 WHEN sd > 0 THEN sd END * pow(4.0 / (3 * total), 0.2), 1.0) AS h, total FROM mad, (SELECT stddev_pop(freq) AS sd, count(*) AS total FROM freqs)),
-grid AS (SELECT unnest(generate_series(1, (SELECT max(freq) FROM freqs)))::INT AS x),
-dens AS (SELECT x, sum(assets * exp(-((x - freq) / h) * ((x - freq) / h) / 2)) / max(total * h * sqrt(2 * pi())) AS density FROM hist, bw, grid GROUP BY x)"""
+near AS (SELECT freq, assets, h, total, unnest(generate_series(greatest(freq - ceil(h * 8)::BIGINT - 1, 1), freq + ceil(h * 8)::BIGINT + 1))::INT AS x FROM hist, bw),
+dens AS (SELECT x, sum(CASE WHEN abs((x - freq) / h) <= 8 THEN assets * exp(-((x - freq) / h) * ((x - freq) / h) / 2) ELSE 0 END) / max(total * h * sqrt(2 * pi())) AS density FROM near GROUP BY x)"""
 
 VALLEY = """,
 sides AS (SELECT x, density, lag(density) OVER (ORDER BY x) AS before, lead(density) OVER (ORDER BY x) AS after FROM dens),

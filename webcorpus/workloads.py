@@ -74,7 +74,7 @@ def boilerplate_report_alignment(spark, sf_dir):
 
 def _paragraph_marks(spark, sf_dir):
     docs = table(spark, sf_dir, "documents")
-    model = language.train_language_model(docs, n=(3,), top=1500)
+    model = _stored(language.train_language_model(docs, n=(3,), top=1500), "language model")
     lines = B.lines_as_blocks(docs)
     return lines.select("doc_id", "pos", "lang").join(language.identify(lines, model, ["doc_id", "pos"], n=(3,)), ["doc_id", "pos"])
 
