@@ -198,7 +198,7 @@ def politeness_eligible(spark, sf_dir):
     return frontier.politeness(hosts, log, F.col("now"), "1 DAY", 40).select("host", "failures")
 
 
-def _crawl_tables(spark, sf_dir, cfg):
+def _crawl_tables(spark, sf_dir, cfg=frontier.CrawlConfig()):
     """(universe of pages and planted translations, judged; scored links; seeds): what the crawls walk over."""
     pages = fixtures.planted_meta(_pages(spark, sf_dir)).withColumn("lang", F.regexp_extract("html", q.PAGE_LANG, 1))
     docs, domain = table(spark, sf_dir, "documents"), _stored(_domain(spark, sf_dir), "domain")
