@@ -7,6 +7,7 @@ from tests.oracle import connect, difference
 from webcorpus import workloads
 from webcorpus.functions.text import detect_charset, normalize_spaces, stem, unescape_entities, url_depth
 from webcorpus.operators import blocks, bootstrap, export, flow, frontier, links, measures, neardup, pairs, topic
+from webcorpus.plans import fixtures
 
 SMALL = "/root/testdata/sf0.001"
 
@@ -125,6 +126,62 @@ def test_crawl_fetches_every_page_and_judges_by_terms(spark):
     assert twin.count() == universe.count() - pages.count() and twin.where("score < 1e6").count() == 0
 
 
+def plain_crawl(seeds, graph, rel, cfg, denied=()):
+    """The rounds of a crawl in plain Python: (url, round, relevant)."""
+    host = lambda u: u.split("/")[2]
+    free = lambda u: not any(u.startswith(f"http://{h}{prefix}") for h, prefix in denied)
+    waiting, done, r = {u: (1.0, 0) for u in seeds if free(u)}, {}, 0
+    while True:
+        r += 1
+        resting = {host(u) for u, (k, _) in done.items() if k >= r - cfg.rest} if cfg.rest else set()
+        ready = [u for u in waiting if host(u) not in resting and not u.endswith(cfg.excluded_ext)]
+        ready.sort(key=lambda u: ((-waiting[u][0], u) if cfg.order == "score" else (waiting[u][1], u)))
+        batch = []
+        for u in ready:
+            if len(batch) < cfg.batch and sum(host(v) == host(u) for v in batch) < cfg.per_host:
+                batch.append(u)
+        if not batch:
+            if cfg.rest and any(not u.endswith(cfg.excluded_ext) for u in waiting):
+                continue
+            return sorted((u, k, x) for u, (k, x) in done.items())
+        found = {}
+        for u in batch:
+            waiting.pop(u)
+            if u in rel:
+                done[u] = (r, rel[u])
+                for v, score in graph.get(u, ()):
+                    found[v] = max(score, found.get(v, score))
+        for v, score in found.items():
+            if v not in done and free(v):
+                before = waiting.get(v, (score, r))
+                waiting[v] = (max(score, before[0]), min(r, before[1]))
+
+
+@pytest.mark.parametrize("order, rest, denied", [("score", 0, ()), ("fifo", 0, ()), ("score", 2, (("h1.e", "/3"),))])
+def test_crawl_equals_a_plain_loop(spark, tmp_path, order, rest, denied):
+    urls = [f"http://h{i % 4}.e/{i}" + (".pdf" if i % 13 == 5 else "") for i in range(40)]
+    rel = {u: i % 3 == 0 for i, u in enumerate(urls) if i % 11 != 7}
+    graph = {u: [(urls[(i * k + 3) % 40], float((i * 5 + k * 7) % 17)) for k in (2, 3, 5)] for i, u in enumerate(urls)}
+    cfg = frontier.CrawlConfig(order=order, rest=rest, per_host=2, batch=5)
+    kept = iter(range(1000))
+
+    def store(df, name):
+        df.write.parquet(path := f"{tmp_path}/{next(kept)}")
+        return spark.read.parquet(path)
+
+    rules = spark.createDataFrame([(h, prefix, False) for h, prefix in denied], "host string, prefix string, allow boolean") if denied else None
+    linked = spark.createDataFrame([(u, v, score) for u, out in graph.items() for v, score in out], "url string, dst string, score double")
+    seen = frontier.crawl(spark.createDataFrame([(urls[0],), (urls[1],)], "url string"), spark.createDataFrame(list(rel.items()), "url string, relevant boolean"), linked, cfg, None, store, rules)
+    want = plain_crawl(urls[:2], graph, rel, cfg, denied)
+    assert sorted((r["url"], r["round"], r["relevant"]) for r in seen.collect()) == want and len(want) > 10
+
+
+def test_dense_numbers_over_ranges(spark):
+    keys = [k * k - 50 for k in range(60)]
+    got = fixtures.dense_numbers(spark.createDataFrame([(k,) for k in reversed(keys)], "k long"), "k", 100).orderBy("k").collect()
+    assert [(r["k"], r["n"]) for r in got] == list(zip(sorted(keys), range(60)))
+
+
 def test_page_zones_are_four(spark):
     html = '<html lang="en"><head><title>alpha</title><meta name="keywords" content="k"><meta name="description" content="d"></head><body><p>' + "plain words " * 30 + "</p></body></html>"
     p = spark.createDataFrame([(1, "http://h.e/", html)], "page_id long, url string, html string")

@@ -25,6 +25,7 @@ class CrawlConfig:
     t1: float = 5.0
     t2: int = 3
     c: float = 1e6
+    rest: int = 0
 
 
 def preset(mode: str, langs: tuple[str, ...] | None = None, **overrides) -> CrawlConfig:
@@ -75,22 +76,31 @@ def select_batch(frontier: DataFrame, cfg: CrawlConfig) -> DataFrame:
     return cap_per_host(allowed_doc_type(frontier, cfg.excluded_ext), cfg.per_host, cfg.order).orderBy(*by).limit(cfg.batch)
 
 
-def crawl(seeds: DataFrame, universe: DataFrame, links: DataFrame, cfg: CrawlConfig, rounds: int | None, store) -> DataFrame:
+def crawl(seeds: DataFrame, universe: DataFrame, links: DataFrame, cfg: CrawlConfig, rounds: int | None, store, rules: DataFrame | None = None) -> DataFrame:
     """Rows (url, round, relevant) in the order of the rounds; without ``rounds``, until no address is left.
 
     ``universe`` holds (url, relevant, ...); ``links`` (url, dst, score) is the scored link table of all pages, read only for
     fetched ones. ``store(df, name)`` writes a table and gives it back: one cut of the lineage per round.
+    Addresses that the robots ``rules`` (host, prefix, allow) forbid never enter the frontier; a host fetched in a round rests for the
+    ``cfg.rest`` rounds behind it, and a round in which all hosts rest fetches nothing.
     """
-    frontier, done = store(seed_frontier(seeds), "frontier"), None
+    allowed = (lambda f: f) if rules is None else (lambda f: robots_allowed(f, rules))
+    frontier, done = store(allowed(seed_frontier(seeds)), "frontier"), None
     for r in count(1) if rounds is None else range(1, rounds + 1):
-        batch = select_batch(frontier, cfg)
+        ready = frontier
+        if cfg.rest and done is not None:
+            resting = done.where(F.col("round") >= r - cfg.rest).select(host_of(F.col("url")).alias("host")).distinct()
+            ready = frontier.join(resting, "host", "left_anti").select(*frontier.columns)
+        batch = select_batch(ready, cfg)
         if done is not None and batch.isEmpty():
+            if cfg.rest and not allowed_doc_type(frontier, cfg.excluded_ext).isEmpty():
+                continue
             break
         # harvesters: parallel fetchers, each with hosts of its own
         fetched = batch.repartition(cfg.harvesters, "host").join(universe, "url").select("url", F.lit(r).alias("round"), "relevant")
         done = store(fetched if done is None else done.unionByName(fetched), "fetched")
         new = done.where(F.col("round") == r).join(links, "url").groupBy(F.col("dst").alias("url")).agg(F.max("score").alias("score"))
-        new = new.select("url", host_of(F.col("url")).alias("host"), "score", F.lit(r).alias("arrived"))
+        new = allowed(new.select("url", host_of(F.col("url")).alias("host"), "score", F.lit(r).alias("arrived"))).select(*frontier.columns)
         tried = batch.select("url")
         rest = frontier.join(tried, "url", "left_anti").unionByName(new).join(done.select("url"), "url", "left_anti")
         frontier = store(rest.groupBy("url", "host").agg(F.max("score").alias("score"), F.min("arrived").alias("arrived")), "frontier")

@@ -16,7 +16,7 @@ def domain_from_benchmark(benchmark: DataFrame, documents: DataFrame) -> DataFra
     words = benchmark.select("item_id", tokenize(F.col("text")).alias("w"))
     single = words.select((F.col("item_id") % 4).alias("sub"), F.explode("w").alias("term")).where(F.length("term") >= 6)
     single = single.groupBy("term").agg(F.min("sub").alias("sub"))
-    df = documents.select("doc_id", F.explode(F.array_distinct(tokenize(F.col("text")))).alias("term")).join(F.broadcast(single.select("term")), "term").groupBy("term").agg(F.count("*").alias("df"))
+    df = documents.select("doc_id", F.explode(F.array_distinct(tokenize(F.col("text")))).alias("term")).join(single.select("term"), "term").groupBy("term").agg(F.count("*").alias("df"))
     total = documents.agg(F.count("*").alias("total"))
     rare = single.join(df, "term", "left").crossJoin(F.broadcast(total)).withColumn("df", F.coalesce("df", F.lit(0))).where(F.col("df") * 20 <= F.col("total"))
     weight = F.when(F.col("df") == 0, 10.0).otherwise(F.greatest(F.lit(1.0), F.floor(F.lit(10.0) / F.col("df") + 0.5).cast("double")))
@@ -105,11 +105,20 @@ def planted_images(pages: DataFrame, own: F.Column | None = None, fewer: F.Colum
     return pages.withColumn("html", F.concat("html", F.lit('<img src="/i/logo.png">'), banner, photos))
 
 
+def dense_numbers(rows: DataFrame, key: str, width: int = 1 << 16) -> DataFrame:
+    """Rows with n, their place from 0 in the order of the distinct integers ``key``: places within ranges of ``width`` keys, behind the
+    counts of the ranges before. Only those counts pass one task."""
+    ranged = rows.withColumn("_range", F.floor(F.col(key) / width))
+    before = F.coalesce(F.sum("_size").over(Window.orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    starts = ranged.groupBy("_range").agg(F.count("*").alias("_size")).select("_range", before.alias("_start"))
+    place = F.row_number().over(Window.partitionBy("_range").orderBy(key)) - 1
+    return ranged.join(starts, "_range").withColumn("n", F.col("_start") + place).drop("_range", "_start")
+
+
 def link_graph(pages: DataFrame, twins: DataFrame, zones: DataFrame) -> DataFrame:
     """Rows (src, url, pos, dst, dst_id, anchor, context): every page points at three others, chosen by its dense number, and at
     its planted translation, which it calls by the language's code or name. ``zones`` are those of pages and twins."""
-    # a dense number over all pages: one narrow column through one task, as only a fixture may
-    n = pages.select("page_id", "url", (F.row_number().over(Window.orderBy("page_id")) - 1).alias("r"))
+    n = dense_numbers(pages.select("page_id", "url"), "page_id").withColumnRenamed("n", "r")
     total = n.agg(F.count("*").alias("n"))
     chosen = F.posexplode(F.array((7 * F.col("r") + 1) % F.col("n"), (11 * F.col("r") + 3) % F.col("n"), (F.col("r") + 1) % F.col("n"))).alias("pos", "t")
     targets = n.crossJoin(F.broadcast(total)).select(F.col("page_id").alias("src"), "url", "r", chosen).where("r <> t").groupBy("src", "url", "t").agg(F.min("pos").alias("pos"))

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from webcorpus.functions.text import ENTITIES, NOTHING, SPACES
+from webcorpus.functions.text import ENTITIES, NOTHING, SPACES, SUFFIXES
 from webcorpus.operators.baselines import TAGS
 from webcorpus.operators.blocks import NOTICE
 from webcorpus.operators.language import STOPWORDS
@@ -103,6 +103,14 @@ best AS (SELECT lang, code AS lang_pred FROM (SELECT *, row_number() OVER (PARTI
 SELECT lang, lang_pred, count(*) AS n FROM best GROUP BY ALL"""
 
 
+_TOKENS = r"regexp_extract_all(lower({}), '([\p{{L}}\p{{N}}]+)', 1)"
+
+
+def _runs(rows: str, keys: str) -> str:
+    """Rows (keys, term): words and pairs of words of rows (keys, w)."""
+    return f"SELECT {keys}, unnest(w) AS term FROM {rows} UNION ALL SELECT {keys}, unnest(list_transform(generate_series(1, len(w) - 1), lambda i: w[i] || ' ' || w[i + 1])) AS term FROM {rows}"
+
+
 def domain_definition() -> str:
     return r"""
 WITH words AS (SELECT item_id, regexp_extract_all(lower(text), '([\p{L}\p{N}]+)', 1) AS w FROM benchmark),
@@ -123,6 +131,18 @@ counts AS (SELECT doc_id, term, weight, subdomain, count(*) AS n FROM seen JOIN
 scores AS (SELECT doc_id, sum(n * weight) AS p, count(DISTINCT term) AS m FROM counts GROUP BY doc_id)"""
 
 
+def _stem(word: str, lang: str) -> str:
+    cases = " ".join(f"WHEN '{code}' THEN regexp_replace({word}, '^(.{{3,}}?)(?:{'|'.join(ends)})$', '\\1')" for code, ends in SUFFIXES.items())
+    return f"CASE {lang} {cases} ELSE {word} END"
+
+
+def domain_scores_stemmed() -> str:
+    return domain_definition() + f""",
+stem_terms AS (SELECT array_to_string(list_transform(string_split(term, ' '), lambda x: {_stem('x', "'en'")}), ' ') AS term, max(weight) AS weight FROM domain GROUP BY 1),
+stem_words AS (SELECT doc_id, list_transform({_TOKENS.format('text')}, lambda x: {_stem('x', 'lang')}) AS w FROM documents)
+SELECT doc_id, sum(weight) AS p, count(DISTINCT term) AS m FROM ({_runs('stem_words', 'doc_id')}) JOIN stem_terms USING (term) GROUP BY doc_id"""
+
+
 TRUTH = "truth AS (SELECT DISTINCT doc_id FROM documents d, benchmark b WHERE contains(d.text, b.text))"
 
 LINKS = rf"""
@@ -218,8 +238,6 @@ SOURCES = f""",
 seqs AS (SELECT page_id, array_to_string(list_transform(regexp_extract_all(lower(html), '<([a-z0-9]+)', 1), lambda x: chr((coalesce(list_position({list(TAGS)!r}, x), 0) + 64)::INT)), '') AS s FROM pages)
 SELECT a, b, round(levenshtein(x.s, y.s) / greatest(length(x.s), length(y.s), 1), 9) AS distance FROM {_CANDIDATES} c JOIN seqs x ON x.page_id = a JOIN seqs y ON y.page_id = b"""
 
-_TOKENS = r"regexp_extract_all(lower({}), '([\p{{L}}\p{{N}}]+)', 1)"
-
 
 def _unescaped(x: str) -> str:
     for name, char in ENTITIES:
@@ -227,11 +245,6 @@ def _unescaped(x: str) -> str:
     return x
 
 
-def _runs(rows: str, keys: str) -> str:
-    """Rows (keys, term): words and pairs of words of rows (keys, w)."""
-    return f"SELECT {keys}, unnest(w) AS term FROM {rows} UNION ALL SELECT {keys}, unnest(list_transform(generate_series(1, len(w) - 1), lambda i: w[i] || ' ' || w[i + 1])) AS term FROM {rows}"
-
-
 PAGE_SCORES = f""",
 planted AS (SELECT page_id, array_to_string(list_slice({_TOKENS.format(f"regexp_replace(regexp_extract(html, {lit(ARTICLE)}, 1), '(?s)<[^>]*>', ' ', 'g')")}, 1, 5), ' ') AS t FROM pages WHERE page_id % 2 = 0),
 zones AS (
@@ -313,3 +326,27 @@ SELECT a, b, gap FROM placed WHERE i = 1 AND j = 1"""
 
 IMAGES = """WITH assets AS (SELECT page_id, 'logo.png' AS asset FROM pages UNION ALL SELECT page_id, 'banner_' || page_id % 7 || '.png' FROM pages UNION ALL SELECT page_id, 'photo_' || page_id || '_' || k || '.jpg' FROM pages, range(3) r(k) WHERE k < page_id % 4),
 freqs AS (SELECT asset, count(*) AS freq FROM assets GROUP BY asset) """
+
+TWINS = f""",
+sources AS (SELECT *, (page_id % 7 = 0 AND n_par > 1)::BIGINT AS lost FROM features WHERE lang IN ('en', 'de') AND page_id % 3 = 0),
+twins AS (SELECT page_id + 1000000000 AS page_id, host, CASE lang WHEN 'en' THEN 'de' ELSE 'en' END AS lang, CASE WHEN page_id % 13 = 0 THEN 4 ELSE 2 + (page_id // 3) % 2 END AS depth, n_par - lost AS n_par, n_tok - lost * (n_tok // n_par) AS n_tok, page_id AS twin_of FROM sources),
+every AS (SELECT page_id, host, lang, depth, n_par, n_tok FROM features UNION ALL SELECT page_id, host, lang, depth, n_par, n_tok FROM twins),
+planting AS (SELECT CASE lang WHEN 'de' THEN twin_of ELSE page_id END AS a, CASE lang WHEN 'de' THEN page_id ELSE twin_of END AS b, true AS t FROM twins),
+examples AS (SELECT a, b, coalesce(t, false) AS planted FROM {_CANDIDATES.replace('features', 'every')} c LEFT JOIN planting USING (a, b) WHERE rp > 0.6 AND rt > 0.6)"""
+
+TWIN_IMAGES = f""",
+shown AS (SELECT page_id, page_id AS own, 0 AS first FROM pages UNION ALL SELECT page_id + 1000000000, page_id, (page_id % 11 = 0)::INT FROM pages WHERE regexp_extract(html, {lit(PAGE_LANG)}, 1) IN ('en', 'de') AND page_id % 3 = 0),
+assets AS (SELECT page_id, 'logo.png' AS asset FROM shown UNION ALL SELECT page_id, 'banner_' || own % 7 || '.png' FROM shown UNION ALL SELECT page_id, 'photo_' || own || '_' || k || '.jpg' FROM shown, range(3) r(k) WHERE k < own % 4 AND k >= first),
+freqs AS (SELECT asset, count(*) AS freq FROM assets GROUP BY asset)"""
+
+IMAGE_PAIRS = """,
+crit AS (SELECT page_id, asset FROM assets JOIN freqs USING (asset), valley WHERE freq * 10 <= (SELECT count(DISTINCT page_id) FROM assets) AND (threshold IS NULL OR freq <= threshold)),
+sizes AS (SELECT page_id, count(*) AS n FROM crit GROUP BY page_id),
+joint AS (SELECT a, b, count(*) AS shared FROM examples JOIN crit x ON x.page_id = a JOIN crit y ON y.page_id = b AND y.asset = x.asset GROUP BY a, b),
+found AS (SELECT a, b, shared, round(shared / (sa.n + sb.n - shared), 9) AS jaccard FROM joint JOIN sizes sa ON sa.page_id = a JOIN sizes sb ON sb.page_id = b WHERE shared / (sa.n + sb.n - shared) > 0.5)"""
+
+IMAGE_RECALL = """,
+photos AS (SELECT DISTINCT page_id FROM assets WHERE asset LIKE 'photo%'),
+wanted AS (SELECT a, b FROM examples WHERE planted AND a IN (FROM photos) AND b IN (FROM photos)),
+n AS (SELECT count(*) AS found, count(w.a) AS hits, (SELECT count(*) FROM wanted) AS truths FROM found f LEFT JOIN wanted w USING (a, b))
+SELECT hits, found, truths, round(hits / nullif(found, 0), 6) AS precision, round(hits / nullif(truths, 0), 6) AS recall FROM n"""

@@ -138,7 +138,7 @@ def subdomain_of_documents(spark, sf_dir):
     return topic.subdomain_scores(_document_counts(spark, sf_dir), "doc_id")
 
 
-@query()
+@query(q.domain_scores_stemmed())
 def domain_scores_stemmed(spark, sf_dir):
     docs, domain = table(spark, sf_dir, "documents"), _domain(spark, sf_dir).withColumn("lang", F.lit("en"))
     zones = docs.select("doc_id", F.lit("text").alias("zone"), "text", "lang")
@@ -213,14 +213,14 @@ def _crawl_tables(spark, sf_dir, cfg=frontier.CrawlConfig()):
     return judged, _stored(scored.select("url", "dst", "score"), "links"), seeds
 
 
-def _crawl(spark, sf_dir, order, base=None):
+def _crawl(spark, sf_dir, order, base=None, rules=None):
     """Until no address is left; batches and the cap per host grow with the pages, so that the rounds don't."""
     base = base or frontier.CrawlConfig()
     universe, scored, seeds = _crawl_tables(spark, sf_dir, base)
     per_host = universe.groupBy(host_of(F.col("url")).alias("host")).agg(F.count("*").alias("n"))
     total, largest = per_host.agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.max("n"), F.lit(0))).head()
     cfg = replace(base, order=order, per_host=max(5, -(-largest // 10)), batch=max(40, -(-total // 10)))
-    return frontier.crawl(seeds, universe, scored, cfg, None, _stored)
+    return frontier.crawl(seeds, universe, scored, cfg, None, _stored, rules)
 
 
 @query()
@@ -233,6 +233,13 @@ def harvest_curve_unfocused(spark, sf_dir):
     return frontier.harvest_curve(_crawl(spark, sf_dir, "fifo"))
 
 
+@query()
+def harvest_curve_polite(spark, sf_dir):
+    """The focused crawl under the sites' robots rules; a host that was fetched rests for a round."""
+    rules = _stored(_robots_rules(_pages(spark, sf_dir)), "robots")
+    return frontier.harvest_curve(_crawl(spark, sf_dir, "score", frontier.CrawlConfig(rest=1), rules))
+
+
 # ---------------------------------------------------------------- near-duplicates
 
 
@@ -302,16 +309,30 @@ def image_classes(spark, sf_dir):
     return pairs.classify_assets(freqs, _pages(spark, sf_dir).agg(F.count("*").alias("n_pages")), pairs.valley_threshold(pairs.density(pairs.histogram(freqs))))
 
 
-@query()
-def pairs_by_images(spark, sf_dir):
-    """The image rule on pages and planted translations: pairs found against those planted that have photos."""
-    own, copies = _images(spark, sf_dir)
-    every = _stored(own.unionByName(copies), "images")
+def _critical_only(every):
     freqs = pairs.asset_frequency(every)
     total = every.agg(F.count_distinct("page_id").alias("n_pages"))
     good = pairs.classify_assets(freqs, total, pairs.valley_threshold(pairs.density(pairs.histogram(freqs)))).where("critical").select("asset")
+    return every.join(good, "asset")
+
+
+def _image_pairs(spark, sf_dir):
+    own, copies = _images(spark, sf_dir)
+    every = _stored(own.unionByName(copies), "images")
     ex = _stored(_twin_examples(spark, sf_dir), "examples")
-    found = pairs.pairs_by_assets(ex, every.join(good, "asset"))
+    return every, ex, pairs.pairs_by_assets(ex, _critical_only(every))
+
+
+@query(q.FEATURES + q.TWINS + q.TWIN_IMAGES + q.DENSITY + q.VALLEY + q.IMAGE_PAIRS + " SELECT a, b, shared, jaccard FROM found")
+def image_pairs(spark, sf_dir):
+    """The pairs that the image rule finds among pages and planted translations."""
+    return _image_pairs(spark, sf_dir)[2].select("a", "b", "shared", F.round("jaccard", 9).alias("jaccard"))
+
+
+@query(q.FEATURES + q.TWINS + q.TWIN_IMAGES + q.DENSITY + q.VALLEY + q.IMAGE_PAIRS + q.IMAGE_RECALL)
+def pairs_by_images(spark, sf_dir):
+    """The image rule on pages and planted translations: pairs found against those planted that have photos."""
+    every, ex, found = _image_pairs(spark, sf_dir)
     shown = every.where("asset LIKE 'photo%'").select(F.col("page_id").alias("a")).distinct()
     truth = ex.where("label = 1").join(shown, "a").join(shown.withColumnRenamed("a", "b"), "b")
     return measures.precision_recall(found, truth, ["a", "b"])
@@ -421,8 +442,9 @@ def _pairs_of_crawl(spark, sf_dir, cfg=None):
     ex = _stored(_twin_examples(spark, sf_dir), "examples")
     model = pairs.train_pair_svm(ex.where("dev"), 2)
     test = ex.where(~F.col("dev")).join(fetched.withColumnRenamed("page_id", "a"), "a").join(fetched.withColumnRenamed("page_id", "b"), "b")
-    kept = pairs.asset_lists(pages, "href").join(_critical(spark, sf_dir).where("critical").select("asset"), "asset")
-    found = pairs.detect_pairs(pairs.pairs_by_assets(test, kept), pairs.pairs_by_structure(model, test))
+    own, copies = _images(spark, sf_dir)
+    shown = _stored(own.unionByName(copies).join(fetched, "page_id", "left_semi"), "images")
+    found = pairs.detect_pairs(pairs.pairs_by_assets(test, _critical_only(shown)), pairs.pairs_by_structure(model, test))
     return found, test.where("label = 1").select("a", "b", F.lit(1).alias("t"))
 
 
@@ -448,7 +470,7 @@ def structure_pairs_coarse(spark, sf_dir):
     return _structure_report(spark, sf_dir, 2, coarse=True)
 
 
-@query()
+@query(q.FEATURES + q.TWINS + " SELECT count(*) FILTER (planted) AS positive, count(*) FILTER (NOT planted) AS negative FROM examples")
 def training_balance(spark, sf_dir):
     return measures.class_balance(_twin_examples(spark, sf_dir))
 
@@ -562,16 +584,19 @@ def exported_paragraphs(spark, sf_dir):
     return export.from_exported(xml).select("page_id", F.col("pos").cast("long").alias("pos"), "type", "crawlinfo", "text")
 
 
-@query(q.ROBOTS)
-def robots_filter(spark, sf_dir):
+def _robots_rules(pages):
     """Hosts forbid the first folder of their smallest address, but allow the largest address in it."""
-    pages = _pages(spark, sf_dir)
     host, path = host_of(F.col("url")), F.regexp_extract("url", "^[a-z]+://[^/?#]+([^#]*)", 1)
     parts = pages.select(host.alias("host"), path.alias("path"), F.concat(F.regexp_extract(path, "^(/[^/?]*)", 1)).alias("folder"))
     denied = parts.groupBy("host").agg(F.min_by("folder", "path").alias("prefix"))
     allowed = parts.join(denied, "host").where("folder = prefix").groupBy("host").agg(F.max("path").alias("prefix"))
-    rules = denied.select("host", "prefix", F.lit(False).alias("allow")).union(allowed.select("host", "prefix", F.lit(True)))
-    return frontier.robots_allowed(frontier.seed_frontier(pages), rules.where("prefix <> ''")).select("url")
+    return denied.select("host", "prefix", F.lit(False).alias("allow")).union(allowed.select("host", "prefix", F.lit(True))).where("prefix <> ''")
+
+
+@query(q.ROBOTS)
+def robots_filter(spark, sf_dir):
+    pages = _pages(spark, sf_dir)
+    return frontier.robots_allowed(frontier.seed_frontier(pages), _robots_rules(pages)).select("url")
 
 
 @query(
