@@ -206,6 +206,8 @@ def train_pair_svm(examples: DataFrame, degree: int = 2, c: float = 1.0, max_ite
     from pyspark.ml.linalg import Vectors
 
     rows = examples.count()
+    # every step of the fit is a pass over the examples: no more tasks a pass than their number is worth
+    examples = examples.coalesce(max(1, -(-rows // 50_000)))
     stages = [
         SQLTransformer(statement="SELECT *, cast(f_len as double) f1, cast(f_par as double) f2, cast(f_edit as double) f3 FROM __THIS__"),
         VectorAssembler(inputCols=["f1", "f2", "f3"], outputCol="raw"),
