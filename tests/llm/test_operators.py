@@ -178,6 +178,26 @@ def test_vector_search_takes_any_finite_vector(spark):
     assert [i for i, _ in got] == [1, 2, 3, 4] and [s for _, s in got] == pytest.approx([1, half, half, -half], abs=1e-15)
 
 
+def test_nearest_finds_neighbours_that_codes_do_not_tell_apart(spark):
+    """Tight groups of many rows, and queries unlike the other rows: scans and probes fitted on the rows at large miss these."""
+    rng = np.random.default_rng(5)
+    groups = rng.normal(size=(8, 32))
+    tight = groups[rng.integers(0, 8, 6000)] + 0.02 * rng.normal(size=(6000, 32))
+    apart = 0.05 * rng.normal(size=(6000, 32))
+    apart[::50] += groups[0]
+    apart[1::50] += groups[0]
+    apart[::7] += groups[1]
+    for x in (tight, apart):
+        df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id bigint, embedding array<double>")
+        found = {(r["query_id"], r["vec_id"]) for r in ann.nearest(df, df.where("vec_id % 50 = 0")).collect()}
+        unit = x / np.linalg.norm(x, axis=1, keepdims=True)
+        asked = np.arange(0, 6000, 50)
+        score = unit[asked] @ unit.T
+        score[np.arange(len(asked)), asked] = -2
+        true = {(int(q), int(i)) for q, near in zip(asked, np.argsort(-score, axis=1)[:, :5]) for i in near}
+        assert len(found) == len(true) and len(found & true) >= 0.95 * len(true)
+
+
 def test_packing_is_gapless_and_equals_the_tokenizer(spark):
     from tokenizers import Tokenizer
 

@@ -5,13 +5,16 @@ fits coarse centres (``cells_for``: the root of the number of rows, within bound
 for two dimensions each. The loss weighs the error along the vector ``eta`` times as much as the error across it, because only
 errors along it move large inner products; codes are chosen by coordinate descent on that loss and codebooks by its least squares.
 
-How many cells a query probes is measured on the sample: the fewest that hold ``recall`` of the true neighbours of sampled queries
-within the sample. Clustered vectors need few; vectors without any structure need most, at any number of cells.
+How many cells a query probes is measured by brute force: ``asked_exactly`` of the queries, first in hash order, are compared with every row, and
+the fewest cells that hold ``recall`` of their true neighbours are probed. Clustered vectors need few; vectors without any structure need most,
+at any number of cells.
 
 All rows are encoded. Rows of one coarse cell are dealt over blocks by a hash of their id, so a common vector or a hot cell
 never meets in one task; so are the queries of a cell, and every block of rows meets every block of queries. A block is scanned through tables
-of two codes per byte, its best ``rerank`` rows per query (ties to smaller ids) are scored exactly in double precision, and the
-``k`` best of them leave the block; a window with a limit per query merges the blocks.
+of two codes per byte, and its best ``rerank`` rows per query are scored exactly. Every row keeps the parts of its quantisation error along and
+across itself, which bound its true inner product by the scanned one; each row that the bound lets reach the ``k``-th best is scored exactly too.
+So a block loses no neighbour, however coarse its codes are: tight groups cost exact scores instead. The
+``k`` best (in double precision, ties to smaller ids) leave the block; a window with a limit per query merges the blocks.
 
 Defined cases: vectors that are null, empty, zero, or hold null or non-finite values take no part; nor do vectors whose
 length differs from the most common one of the sample; vectors are scaled by a power of two before they are squared, so that any
@@ -29,6 +32,8 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 LEVELS = 16
+#: Scans add single-precision tables; no sum of theirs is further off.
+ROUNDING = 1e-4
 
 
 @dataclass
@@ -62,6 +67,12 @@ class Quantiser:
                 total = rest + parallel[rows, p, codes[:, p]]
         return codes.astype(np.uint8)
 
+    def errors(self, x: np.ndarray, cell: np.ndarray, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Of unit vectors, their errors' parts along themselves, and the lengths of the rest."""
+        error = (self.padded(x - self.centres[cell]) - self.books[np.arange(len(self.books)), codes]).reshape(len(x), -1)
+        along = (error[:, : x.shape[1]] * x).sum(axis=1)
+        return along, np.sqrt(np.maximum((error**2).sum(axis=1) - along**2, 0))
+
     def packed(self, codes: np.ndarray) -> np.ndarray:
         return (codes[:, ::2] | (codes[:, 1::2] << 4)).astype(np.uint8)
 
@@ -137,6 +148,38 @@ def probes_for(x: np.ndarray, q: Quantiser, k: int, recall: float, asked: int =
     return int(needed[min(len(needed) - 1, int(np.ceil(recall * len(needed))) - 1)]) if len(needed) else 1
 
 
+def probes_measured(rows: DataFrame, queries: DataFrame, shared, k: int, recall: float, asked: int) -> int:
+    """The fewest cells that hold ``recall`` of the true ``k`` nearest rows, by brute force, of ``asked`` of the queries."""
+    drawn = queries.orderBy(F.xxhash64("_id"), "_id").limit(asked).collect()  # bounded by ``asked``
+    if not drawn:
+        return 1
+    own, of = np.array([r["_id"] for r in drawn]), rows.sparkSession.sparkContext.broadcast(_unit([r["_v"] for r in drawn]))
+
+    def compare(batches):
+        at = np.arange(len(own))[:, None]
+        score, ids, cell = np.full((len(own), k), -np.inf), np.zeros((len(own), k), np.int64), np.zeros((len(own), k), np.int32)
+        for b in batches:
+            for lo in range(0, b.num_rows, 2048):
+                part = b.slice(lo, 2048)
+                x, i = _unit(part.column(1).to_pylist()), part.column(0).to_numpy()
+                near = of.value @ x.T
+                near[own[:, None] == i[None, :]] = -np.inf
+                score = np.hstack([score, near])
+                ids, cell = np.hstack([ids, np.tile(i, (len(own), 1))]), np.hstack([cell, np.tile(shared.value.cells(x).astype(np.int32), (len(own), 1))])
+                best = np.argpartition(-score, k - 1, axis=1)[:, :k]
+                score, ids, cell = score[at, best], ids[at, best], cell[at, best]
+        found = np.isfinite(score)
+        query = np.broadcast_to(at.astype(np.int32), found.shape)
+        yield pa.RecordBatch.from_arrays([pa.array(c[found]) for c in (query, ids, cell, score)], names=["_t", "_id", "_cell", "_s"])
+
+    place = F.row_number().over(Window.partitionBy("_t").orderBy(F.desc("_s"), "_id"))
+    true = rows.mapInArrow(compare, "_t int, _id bigint, _cell int, _s double").withColumn("_n", place).where(F.col("_n") <= k)
+    near = true.select("_t", "_cell").collect()  # ``k`` rows of each
+    order = np.argsort(np.argsort(-(of.value @ shared.value.centres.T), axis=1, kind="stable"), axis=1)
+    needed = np.sort([order[r["_t"], r["_cell"]] for r in near]) + 1
+    return int(needed[min(len(needed) - 1, int(np.ceil(recall * len(needed))) - 1)]) if len(needed) else 1
+
+
 def usable(df: DataFrame, vector_col: str, id_col: str) -> DataFrame:
     """Rows (_id, _v array<double>) of the vectors that take part."""
     v = F.col("_v")
@@ -159,6 +202,7 @@ def nearest(
     block_rows: int = 4096,
     block_queries: int = 2048,
     eta: float = 4.0,
+    asked_exactly: int = 256,
 ) -> DataFrame:
     """Rows (query_id, rank, id, score): per query its ``k`` nearest other rows, found through the index."""
     spark = df.sparkSession
@@ -173,8 +217,8 @@ def nearest(
     rows, asked = rows.where(F.size("_v") == dim), asked.where(F.size("_v") == dim)
     seen = _unit([v for v in drawn if len(v) == dim])
     quantiser = fit(seen, cells or cells_for(rows.count(), len(seen)), eta)
-    probes = min(probes or probes_for(seen, quantiser, k, recall), len(quantiser.centres))
     shared = spark.sparkContext.broadcast(quantiser)  # centres and codebooks: bounded by the sample
+    probes = min(probes or probes_measured(rows, asked, shared, k, recall, asked_exactly), len(quantiser.centres))
 
     def cell_of(batches):
         q = shared.value
@@ -189,10 +233,12 @@ def nearest(
                 part = b.slice(at, 2048)
                 x = _unit(part.column(1).to_pylist())
                 cell = q.cells(x)
-                codes = q.packed(q.encode(x, cell))
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(cell.astype(np.int32)), pa.array([c.tobytes() for c in codes], pa.binary())], names=["_id", "_v", "_cell", "_codes"])
+                codes = q.encode(x, cell)
+                along, across = q.errors(x, cell, codes)
+                packed = pa.array([c.tobytes() for c in q.packed(codes)], pa.binary())
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(cell.astype(np.int32)), packed, pa.array(along), pa.array(across)], names=["_id", "_v", "_cell", "_codes", "_along", "_across"])
 
-    coded = rows.mapInArrow(encode, "_id bigint, _v array<double>, _cell int, _codes binary")
+    coded = rows.mapInArrow(encode, "_id bigint, _v array<double>, _cell int, _codes binary, _along double, _across double")
     # one count per cell, which the sample bounds
     sizes = {r[0]: r[1] for r in rows.select("_v").mapInArrow(cell_of, "_cell int").groupBy("_cell").count().collect()}
 
@@ -219,22 +265,38 @@ def nearest(
     sent = sent.withColumn("_part", F.pmod(F.xxhash64("_q"), asked_in).cast("int")).withColumn("_block", every(rows_in))
 
     def search(key, left, right):
-        ids, vectors = left.column("_id").to_numpy(), _unit(left.column("_v").to_pylist()) if left.num_rows else None
         if not left.num_rows or not right.num_rows:
             return pa.table({"query_id": pa.array([], pa.int64()), "_id": pa.array([], pa.int64()), "score": pa.array([], pa.float64())})
-        order = np.argsort(ids, kind="stable")
-        ids, vectors = ids[order], vectors[order]
-        raw = _scaled(left.column("_v").take(pa.array(order)).to_pylist())
-        packed = np.stack([np.frombuffer(c, np.uint8) for c in left.column("_codes").to_pylist()])[order]
+        left = left.take(pa.array(np.argsort(left.column("_id").to_numpy(), kind="stable")))
+        ids, raw = left.column("_id").to_numpy(), _scaled(left.column("_v").to_pylist())
+        unit = raw / np.sqrt((raw**2).sum(axis=1, keepdims=True))
+        packed = np.stack([np.frombuffer(c, np.uint8) for c in left.column("_codes").to_pylist()])
+        along, across = left.column("_along").to_numpy(), left.column("_across").to_numpy()
         qs, ps, ss = [], [], []
         for at in range(0, right.num_rows, 256):
             part = right.slice(at, 256)
-            asked_ids, vq = part.column("_q").to_numpy(), part.column("_qv").to_pylist()
-            rough, exact = shared.value.scan(_unit(vq), key[0].as_py(), packed), _scaled(vq)
+            asked_ids, exact = part.column("_q").to_numpy(), _scaled(part.column("_qv").to_pylist())
+            asked_unit = exact / np.sqrt((exact**2).sum(axis=1, keepdims=True))
+            rough = shared.value.scan(asked_unit, key[0].as_py(), packed)
             rough[asked_ids[:, None] == ids[None, :]] = -np.inf
-            top = np.argsort(-rough, axis=1, kind="stable")[:, :rerank] if rerank < len(ids) else np.tile(np.arange(len(ids)), (len(vq), 1))
+            true = None
             for r, (qid, y) in enumerate(zip(asked_ids.tolist(), exact)):
-                some = np.sort(top[r][np.isfinite(rough[r][top[r]])])
+                others = np.isfinite(rough[r])
+                some = np.argpartition(-rough[r], rerank)[:rerank] if rerank < len(ids) else np.arange(len(ids))
+                some = some[others[some]]
+                least = np.sort(unit[some] @ asked_unit[r])[-k] if len(some) >= k else -1.0
+                # s (1 - along) <= rough + sqrt(1 - s^2) across, whose two sides cross once from 0 up
+                able = others & ((rough[r] >= least * (1 - along) - np.sqrt(max(0.0, 1 - least * least)) * across - ROUNDING) | (along > 1)) if least >= 0 else others
+                some = np.flatnonzero(able)
+                if len(some) * 16 > len(ids):  # most rows: all queries of the slice at once
+                    true = asked_unit @ unit.T if true is None else true
+                    close = true[r][some]
+                else:
+                    close = unit[some] @ asked_unit[r]
+                some = some[close >= least - 1e-9]
+                if len(some) > k:
+                    close = true[r][some] if true is not None else unit[some] @ asked_unit[r]
+                    some = some[close >= np.partition(close, -k)[-k] - 1e-9]
                 x = raw[some]
                 score = (x * y).sum(axis=1) / (np.sqrt((x * x).sum(axis=1)) * np.sqrt((y * y).sum()))
                 best = np.lexsort((ids[some], -score))[:k]
