@@ -5,6 +5,7 @@ import re
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -494,3 +495,22 @@ def test_pipeline_stages_equal_plain_versions(spark):
     kept = cp.one_of_each(spark, docs, SMALL)
     leaders = {r["doc_id"] for r in neardup.near_duplicates(docs).where("kept").collect()}
     assert {r["doc_id"] for r in kept.collect()} == leaders
+
+
+def test_language_pass_holds_few_words_at_once(spark, monkeypatch):
+    """The words of a large batch of texts, all different, reach the model in slices and leave its cache again."""
+    model = langid.fit(["the cat sat on the mat", "der hund lief durch den wald"], ["en", "de"])
+    held, walk = [], langid.LanguageModel._walk
+
+    def watched(self, texts):
+        out = walk(self, texts)
+        held.append((sum(map(len, texts)), len(self._c_ids)))
+        return out
+
+    monkeypatch.setattr(langid.LanguageModel, "_walk", watched)
+    batch = pa.RecordBatch.from_pydict({"text": [" ".join(f"w{i}x{k}" for k in range(500)) for i in range(2000)]})
+    run = []
+    monkeypatch.setattr(type(spark.range(0)), "mapInArrow", lambda self, f, schema: run.append(f) or self)
+    langid.keep_identified(spark.createDataFrame([("",)], "text string"), model)
+    list(run[0]([batch]))
+    assert sum(n for n, _ in held) > 7 << 20 and max(n for n, _ in held) < 1_100_000 and max(words for _, words in held) < 320_000

@@ -33,6 +33,7 @@ def over_texts(
     keep: list[str],
     schema: str,
     fn: Callable[[list[str], pa.RecordBatch], list[pa.Array]],
+    limit: int = BATCH_BYTES,
 ) -> DataFrame:
     """Map-only pass: ``fn(texts, kept columns)`` gives the columns of ``schema`` for bounded batches.
 
@@ -45,7 +46,7 @@ def over_texts(
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in text_slices(batch, len(names)):
+            for part in text_slices(batch, len(names), limit):
                 texts = [x or "" for x in part.column(len(names)).to_pylist()]
                 yield pa.RecordBatch.from_arrays(fn(texts, part), names=out_names)
 

@@ -29,7 +29,9 @@ from pyspark.sql import functions as F
 
 from webcorpus.llm.common import crc32_of_id, over_texts, text_slices
 
-SWITCH, OTHER_SCRIPT, SMOOTH, MIN_SHARE, CACHE_ENTRIES = 12.0, 30.0, 0.5, 0.01, 600_000
+SWITCH, OTHER_SCRIPT, SMOOTH, MIN_SHARE, CACHE_ENTRIES = 12.0, 30.0, 0.5, 0.01, 150_000
+#: Text bytes whose words lie in memory as strings at once.
+SLICE_BYTES = 1 << 20
 #: Longest piece of a run in characters; every one of them is scored.
 PIECE = 60
 #: Words per block of a path, and scores that blocks walk with at once.
@@ -351,7 +353,7 @@ def identify(df: DataFrame, model: LanguageModel, text_col: str = "text", id_col
         answers = shared.value.label(texts)[2]
         return [part.column(0), pa.array([a for a, _ in answers], pa.string()), pa.array([s for _, s in answers], pa.float64())]
 
-    return over_texts(df, text_col, [id_col], f"{id_col} {df.schema[id_col].dataType.simpleString()}, lang_pred string, score double", run)
+    return over_texts(df, text_col, [id_col], f"{id_col} {df.schema[id_col].dataType.simpleString()}, lang_pred string, score double", run, SLICE_BYTES)
 
 
 def language_spans(df: DataFrame, model: LanguageModel, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
@@ -372,7 +374,7 @@ def language_spans(df: DataFrame, model: LanguageModel, text_col: str = "text",
         return [part.column(0), pa.array(out, kind)]
 
     schema = f"{id_col} {df.schema[id_col].dataType.simpleString()}, spans array<struct<lang:string,first_word:bigint,words:bigint>>"
-    return over_texts(df, text_col, [id_col], schema, run)
+    return over_texts(df, text_col, [id_col], schema, run, SLICE_BYTES)
 
 
 def keep_identified(df: DataFrame, model: LanguageModel, min_score: float = 0.2, langs: tuple[str, ...] | None = None, text_col: str = "text", min_known: float = 0.5) -> DataFrame:
@@ -387,7 +389,7 @@ def keep_identified(df: DataFrame, model: LanguageModel, min_score: float = 0.2,
 
     def run(batches):
         for batch in batches:
-            for part in text_slices(batch, at):
+            for part in text_slices(batch, at, SLICE_BYTES):
                 answers = shared.value.trusted([t or "" for t in part.column(at).to_pylist()])
                 yield part.filter(pa.array([p != "und" and k >= min_known and s >= min_score and (langs is None or p in langs) for p, k, s in answers], pa.bool_()))
 
