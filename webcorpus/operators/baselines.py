@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from webcorpus.functions.text import tokenize
+from webcorpus.operators.pairs import candidate_pairs
 
 # The tags that a page's source is compared by; others share one code.
 TAGS = ("html", "head", "meta", "title", "style", "script", "body", "nav", "ul", "li", "a", "div", "article", "h1", "h2", "h3", "p", "b", "br", "footer", "img", "table", "tr", "td")
@@ -39,8 +40,20 @@ def tag_sequence(html: Column) -> Column:
     return F.array_join(F.transform(names, lambda t: F.char(F.array_position(known, t) + 64)), "")
 
 
-def source_similarity(pairs: DataFrame, pages: DataFrame) -> DataFrame:
-    """Pairs (a, b) with the edit distance of their tag sequences by the longer one."""
+def source_similarity(features: DataFrame, pages: DataFrame, l1: str, l2: str, parts: int = 16) -> DataFrame:
+    """Candidate pairs (a, b) with the edit distance of their tag sequences by the longer one.
+
+    Pages of a site, depth and sequence meet as one group (dealt over ``parts``), and every two sequences that meet are compared once.
+    """
     seq = pages.select("page_id", tag_sequence(F.col("html")).alias("s"))
-    both = pairs.join(seq.withColumnsRenamed({"page_id": "a", "s": "s_a"}), "a").join(seq.withColumnsRenamed({"page_id": "b", "s": "s_b"}), "b")
-    return both.select("a", "b", (F.levenshtein("s_a", "s_b") / F.greatest(F.length("s_a"), F.length("s_b"), F.lit(1))).alias("distance"))
+    kinds = seq.groupBy("s").agg(F.min("page_id").alias("kind"))
+    placed = features.select("page_id", "host", "lang", "depth").join(seq.join(kinds, "s").select("page_id", "kind"), "page_id")
+    groups = placed.groupBy("host", "lang", "depth", "kind", F.pmod("page_id", F.lit(parts)).alias("part")).agg(F.collect_list("page_id").alias("page_id"))
+    met = candidate_pairs(groups, l1, l2, cols=("kind",)).select("a", "b", "kind_a", "kind_b")
+    both = met.select("kind_a", "kind_b").distinct()
+    both = both.join(kinds.withColumnsRenamed({"kind": "kind_a", "s": "s_a"}), "kind_a").join(kinds.withColumnsRenamed({"kind": "kind_b", "s": "s_b"}), "kind_b")
+    distance = F.levenshtein("s_a", "s_b") / F.greatest(F.length("s_a"), F.length("s_b"), F.lit(1))
+    apart = met.join(both.select("kind_a", "kind_b", distance.alias("distance")), ["kind_a", "kind_b"])
+    # few rows, of which each stands for many pairs
+    apart = apart.repartition(int(pages.sparkSession.conf.get("spark.sql.shuffle.partitions")), "a", "b")
+    return apart.select(F.explode("a").alias("a"), "b", "distance").select("a", F.explode("b").alias("b"), "distance")
