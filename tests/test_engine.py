@@ -258,6 +258,32 @@ def test_terms_that_share_a_stem_count_once_by_the_largest_weight(spark):
     assert [(r["weight"], r["subdomain"], r["n"]) for r in rows] == [(5.0, "a,b", 2)]
 
 
+def test_topic_marks_shuffle_what_can_be_a_term(spark, tmp_path):
+    text = "concat_ws(' ', transform(sequence(0, 199), i -> concat('w', id, 'x', i))) || if(id % 2 = 0, ' rare term here', '')"
+    marked = spark.range(100).selectExpr("id AS page_id", "0 AS pos", f"{text} AS text")
+    marked.write.parquet(f"{tmp_path}/blocks")
+    domain = spark.createDataFrame([(1.0, "rare term", "s"), (1.0, "here", "s"), (1.0, "absent", "s")], "weight double, term string, subdomain string")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")  # as for a domain that is too large for it
+    rows = topic.annotate_topic(spark.read.parquet(f"{tmp_path}/blocks"), domain, lang=None)
+
+    def written(plan):
+        kids = [plan.children().apply(i) for i in range(plan.children().size())]
+        name = plan.nodeName()
+        if name == "AdaptiveSparkPlan":
+            kids = [plan.executedPlan()]
+        elif "QueryStage" in name:
+            kids = [plan.plan()]
+        own = plan.metrics().apply("shuffleRecordsWritten").value() if name == "Exchange" else 0
+        return own + sum(map(written, kids))
+
+    try:
+        rows._jdf.queryExecution().executedPlan().execute().count()
+        assert {(r["page_id"], tuple(r["topic"] or ())) for r in rows.collect()} == {(i, ("here", "rare term") if i % 2 == 0 else ()) for i in range(100)}
+        assert written(rows._jdf.queryExecution().executedPlan()) < 30_000  # of 80,000 runs; the sieve's own bits are 16,384
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+
+
 def test_foreign_paragraphs_are_marked_and_pages_filtered(spark):
     from webcorpus.operators import language
 
