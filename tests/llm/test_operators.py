@@ -514,3 +514,96 @@ def test_language_pass_holds_few_words_at_once(spark, monkeypatch):
     langid.keep_identified(spark.createDataFrame([("",)], "text string"), model)
     list(run[0]([batch]))
     assert sum(n for n, _ in held) > 7 << 20 and max(n for n, _ in held) < 1_100_000 and max(words for _, words in held) < 320_000
+
+
+def plain_lzw_encode(data: bytes) -> bytes:
+    """Byte by byte and code by code."""
+    acc, filled, out = 0, 0, bytearray()
+    width, table, w = 9, {bytes([i]): i for i in range(256)}, b""
+
+    def put(code: int) -> None:
+        nonlocal acc, filled
+        acc, filled = (acc << width) | code, filled + width
+        while filled >= 8:
+            filled -= 8
+            out.append((acc >> filled) & 255)
+        acc &= (1 << filled) - 1
+
+    put(256)
+    for i in range(len(data)):
+        longer = w + data[i : i + 1]
+        if longer in table:
+            w = longer
+            continue
+        put(table[w])
+        table[longer] = len(table) + 2
+        w = data[i : i + 1]
+        if len(table) + 2 >= 1 << width:
+            width += 1
+        if len(table) + 2 >= 4094:
+            put(256)
+            width, table = 9, {bytes([i]): i for i in range(256)}
+    if w:
+        put(table[w])
+        if len(table) + 3 >= (1 << width) and width < 12:
+            width += 1
+    put(257)
+    if filled:
+        out.append((acc << (8 - filled)) & 255)
+    return bytes(out)
+
+
+def plain_lzw_decode(data: bytes) -> bytes:
+    base = [bytes([i]) for i in range(256)] + [b"", b""]
+    table, width, out = list(base), 9, []
+    acc = filled = at = 0
+    before = None
+    while True:
+        while filled < width:
+            if at >= len(data):
+                return b"".join(out)
+            acc, filled, at = ((acc & ((1 << filled) - 1)) << 8) | data[at], filled + 8, at + 1
+        filled -= width
+        code = (acc >> filled) & ((1 << width) - 1)
+        if code == 257:
+            return b"".join(out)
+        if code == 256:
+            table, width, before = list(base), 9, None
+            continue
+        if before is None:
+            word = table[code]
+        else:
+            word = table[code] if code < len(table) else before + before[:1]
+            if code > len(table):
+                raise ValueError("LZW code out of order")
+            table.append(before + word[:1])
+        out.append(word)
+        before = word
+        if len(table) + 1 >= 1 << width and width < 12:
+            width += 1
+
+
+def test_lzw_equals_the_plain_loops_in_less_time():
+    import random
+    import time
+
+    from webcorpus.llm.tiff import lzw_decode, lzw_encode
+
+    r = random.Random(3)
+    noise = bytes(r.randrange(256) for _ in range(8000))
+    some = [b"", b"a", b"a" * 9216, bytes(r.randrange(3) for _ in range(20_000)), *(noise[:n] for n in (253, 254, 255, 765, 766, 767, 1789, 1790, 1791, 3835, 3836, 3837, 3838, 7673, 7674, 8000))]
+    for data in some:
+        stored = lzw_encode(data)
+        assert stored == plain_lzw_encode(data) and lzw_decode(stored) == data
+        for broken in (stored[:-2], stored[: len(stored) // 2]):
+            assert lzw_decode(broken) == plain_lzw_decode(broken)
+    words = [bytes(r.randrange(97, 123) for _ in range(r.randrange(2, 9))) for _ in range(3000)]
+    text = b" ".join(r.choice(words) for _ in range(60_000))
+
+    def seconds(encode, decode):
+        began = time.process_time()
+        for at in range(0, len(text), 9216):
+            assert decode(encode(text[at : at + 9216])) == text[at : at + 9216]
+        return time.process_time() - began
+
+    assert min(seconds(lzw_encode, lzw_decode) for _ in range(3)) < 0.75 * min(seconds(plain_lzw_encode, plain_lzw_decode) for _ in range(3))

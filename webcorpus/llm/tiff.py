@@ -68,71 +68,87 @@ def packbits_decode(data: bytes) -> bytes:
     return b"".join(out)
 
 
+#: Codes that follow a clear code before the table is full and cleared again.
+_FULL = 4094 - 258
+_BITS = np.arange(16)
+
+
+def _widths(n: int) -> np.ndarray:
+    """Widths of the first n codes after a clear code: 9 to 12 bits, widened one code early."""
+    known = 258 + np.arange(n)
+    return 9 + (known >= 512) + (known >= 1024) + (known >= 2048)
+
+
+_MASKS = _BITS >= 16 - _widths(_FULL + 1)[:, None]
+_ENDS = np.concatenate([[0], np.cumsum(_widths(8192))])
+
+
 def lzw_encode(data: bytes) -> bytes:
     """Most significant bit first, codes of 9 to 12 bits that widen one code early."""
-    acc, filled, out = 0, 0, bytearray()
-    width, table, w = 9, {bytes([i]): i for i in range(256)}, b""
-
-    def put(code: int) -> None:
-        nonlocal acc, filled
-        acc, filled = (acc << width) | code, filled + width
-        while filled >= 8:
-            filled -= 8
-            out.append((acc >> filled) & 255)
-        acc &= (1 << filled) - 1
-
-    put(256)
-    for i in range(len(data)):
-        longer = w + data[i : i + 1]
-        if longer in table:
-            w = longer
+    codes: list[int] = []
+    put, table, following, w = codes.append, {}, 258, -1
+    known = table.get  # a string by its prefix's code and last byte
+    for c in data:
+        key = w << 8 | c
+        code = known(key) if w >= 0 else c
+        if code is not None:
+            w = code
             continue
-        put(table[w])
-        table[longer] = len(table) + 2
-        w = data[i : i + 1]
-        if len(table) + 2 >= 1 << width:
-            width += 1
-        if len(table) + 2 >= 4094:
+        put(w)
+        table[key] = following
+        following += 1
+        w = c
+        if following == 4094:
             put(256)
-            width, table = 9, {bytes([i]): i for i in range(256)}
-    if w:
-        put(table[w])
-        if len(table) + 3 >= (1 << width) and width < 12:
-            width += 1
+            table.clear()
+            following = 258
+    if w >= 0:
+        put(w)
     put(257)
-    if filled:
-        out.append((acc << (8 - filled)) & 255)
-    return bytes(out)
+    bits = np.unpackbits(np.array([256, *codes], ">u2").view(np.uint8)).reshape(-1, 16)
+    # the clear code at the start has 9 bits; from there on widths repeat with every clear code
+    masks = [_BITS[None] >= 7, *[_MASKS] * (len(codes) // len(_MASKS)), _MASKS[: len(codes) % len(_MASKS)]]
+    return np.packbits(bits[np.concatenate(masks)]).tobytes()
 
 
 def lzw_decode(data: bytes) -> bytes:
     base = [bytes([i]) for i in range(256)] + [b"", b""]
-    table, width, out = list(base), 9, []
-    acc = filled = at = 0
-    before = None
+    x = np.frombuffer(data + b"\0\0\0", np.uint8).astype(np.uint32)
+    window = x[:-2] << 16 | x[1:-1] << 8 | x[2:]  # 24 bits from every byte on
+    start, total, out = 0, 8 * len(data), []
     while True:
-        while filled < width:
-            if at >= len(data):
+        # from a clear code on, the place of a code says where its bits are: they are cut out in growing runs
+        table, before, done, many = list(base), None, 0, 1024
+        while True:
+            ends = _ENDS if done + many < len(_ENDS) else np.concatenate([[0], np.cumsum(_widths(done + many))])
+            n = min(int(np.searchsorted(ends[: done + many + 1], total - start, "right")) - 1 - done, many)
+            if n <= 0:
                 return b"".join(out)
-            acc, filled, at = ((acc & ((1 << filled) - 1)) << 8) | data[at], filled + 8, at + 1
-        filled -= width
-        code = (acc >> filled) & ((1 << width) - 1)
-        if code == 257:
+            at, width = start + ends[done : done + n], np.diff(ends[done : done + n + 1])
+            codes = window[at >> 3] >> (24 - (at & 7) - width) & ((1 << width) - 1)
+            stops = np.flatnonzero((codes == 256) | (codes == 257))
+            some = codes[: stops[0] if len(stops) else n].tolist()
+            if before is None and some:
+                before = table[some.pop(0)]
+                out.append(before)
+            size = len(table)
+            for code in some:
+                if code < size:
+                    word = table[code]
+                elif code == size:
+                    word = before + before[:1]
+                else:
+                    raise ValueError("LZW code out of order")
+                table.append(before + word[:1])
+                size += 1
+                out.append(word)
+                before = word
+            if len(stops):
+                break
+            done, many = done + n, 2 * many
+        if codes[stops[0]] == 257:
             return b"".join(out)
-        if code == 256:
-            table, width, before = list(base), 9, None
-            continue
-        if before is None:
-            word = table[code]
-        else:
-            word = table[code] if code < len(table) else before + before[:1]
-            if code > len(table):
-                raise ValueError("LZW code out of order")
-            table.append(before + word[:1])
-        out.append(word)
-        before = word
-        if len(table) + 1 >= 1 << width and width < 12:
-            width += 1
+        start += int(ends[done + stops[0] + 1])
 
 
 def compress(data: bytes, scheme: int, line: int) -> bytes:
