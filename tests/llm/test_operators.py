@@ -607,3 +607,31 @@ def test_lzw_equals_the_plain_loops_in_less_time():
         return time.process_time() - began
 
     assert min(seconds(lzw_encode, lzw_decode) for _ in range(3)) < 0.75 * min(seconds(plain_lzw_encode, plain_lzw_decode) for _ in range(3))
+
+
+def test_a_worker_keeps_nothing_for_stages_that_are_over(spark):
+    import os
+
+    from webcorpus import _tokenizer_assets
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    docs = spark.createDataFrame([(1, "some words of a text")], "doc_id long, text string").coalesce(1)
+
+    def state(batches):
+        for _ in batches:
+            pass
+        yield pa.RecordBatch.from_pydict({"pid": [os.getpid()], "n": [len(packing._tokenizers)]})
+
+    def kept():
+        rows = spark.range(0, 1, 1, 1).mapInArrow(state, "pid long, n long").collect()
+        return {r["pid"]: r["n"] for r in rows}
+
+    held = {}
+    for _ in range(6):  # idle workers take turns
+        packing.tokenised(docs, path, "text", "doc_id", 1).collect()
+        held |= kept()
+    assert 1 in held.values()
+    for _ in range(6):
+        neardup.signatures(docs, "text", "doc_id", 5).collect()
+        held |= kept()
+    assert set(held.values()) == {0}

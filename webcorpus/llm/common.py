@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -15,6 +17,44 @@ from pyspark.sql import functions as F
 BATCH_BYTES = 4 << 20
 
 
+#: What a Python worker keeps between its tasks: by module, how to let go of it. A worker outlives stages.
+kept: dict[str, Callable[[], None]] = {}
+_serving = ""
+
+
+def give_back() -> None:
+    """Memory that is free inside this process goes back to the system."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
+def serve(module: str) -> None:
+    """A task of ``module`` begins in this worker: what the worker kept for other modules goes."""
+    global _serving
+    if module == _serving:
+        return
+    _serving = module
+    for name, let_go in kept.items():
+        if name != module:
+            let_go()
+    gc.collect()
+    give_back()
+
+
+def served(run: Callable, module: str | None = None) -> Callable:
+    """``run`` for ``mapInArrow``, as a task that holds no more of its worker's memory than its own module needs."""
+    module = module or run.__module__
+
+    def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        serve(module)
+        yield from run(batches)
+        give_back()
+
+    return task
+
+
 def text_slices(batch: pa.RecordBatch, text: int, limit: int = BATCH_BYTES) -> Iterator[pa.RecordBatch]:
     """Cut a batch into runs of rows whose texts hold about ``limit`` bytes, so that Python's copy stays bounded."""
     if batch.num_rows == 0:
@@ -50,7 +90,7 @@ def over_texts(
                 texts = [x or "" for x in part.column(len(names)).to_pylist()]
                 yield pa.RecordBatch.from_arrays(fn(texts, part), names=out_names)
 
-    return narrow.mapInArrow(run, schema)
+    return narrow.mapInArrow(served(run, fn.__module__), schema)
 
 
 def _parse(spark: SparkSession, ddl: str):

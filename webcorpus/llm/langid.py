@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from webcorpus.llm.common import crc32_of_id, over_texts, text_slices
+from webcorpus.llm.common import crc32_of_id, over_texts, served, text_slices
 
 SWITCH, OTHER_SCRIPT, SMOOTH, MIN_SHARE, CACHE_ENTRIES = 12.0, 30.0, 0.5, 0.01, 150_000
 #: Text bytes whose words lie in memory as strings at once.
@@ -335,7 +335,7 @@ def train_languages(docs: DataFrame, per_language: int = 300, text_col: str = "t
                     kind = pa.array([True] * len(found) + [False] * len(scripts))
                     yield pa.RecordBatch.from_arrays([pa.array([lang] * len(k), pa.string()), kind, pa.array(names, pa.string()), pa.array(k, pa.int64())], names=["lang", "is_gram", "name", "k"])
 
-    sums = texts.mapInArrow(run, "lang string, is_gram boolean, name string, k bigint").groupBy("lang", "is_gram", "name").agg(F.sum("k").alias("k")).collect()
+    sums = texts.mapInArrow(served(run), "lang string, is_gram boolean, name string, k bigint").groupBy("lang", "is_gram", "name").agg(F.sum("k").alias("k")).collect()
     counts: dict[str, Counter] = {}
     scripts: dict[str, Counter] = {}
     for lang, is_gram, name, k in sums:
@@ -393,4 +393,4 @@ def keep_identified(df: DataFrame, model: LanguageModel, min_score: float = 0.2,
                 answers = shared.value.trusted([t or "" for t in part.column(at).to_pylist()])
                 yield part.filter(pa.array([p != "und" and k >= min_known and s >= min_score and (langs is None or p in langs) for p, k, s in answers], pa.bool_()))
 
-    return df.mapInArrow(run, df.schema)
+    return df.mapInArrow(served(run), df.schema)

@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from webcorpus.llm.common import BATCH_BYTES, materialise, over_texts, remove, text_slices
+from webcorpus.llm.common import BATCH_BYTES, kept, materialise, over_texts, remove, served, text_slices
 
 CHUNKS, CHUNK, ERRORS = 8, 5, 1
 SYMBOLS = CHUNKS * CHUNK
@@ -61,6 +61,7 @@ HASH_BYTES = 1 << 19
 _BASE = 0x9E3779B97F4A7C15
 _LETTERS = np.random.default_rng(17).integers(0, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _powers: list[np.ndarray] = []
+kept[__name__] = _powers.clear
 
 
 def _base_powers(n: int) -> list[np.ndarray]:
@@ -203,7 +204,7 @@ def _keys_of(reps: DataFrame) -> DataFrame:
             rows = np.repeat(np.arange(b.num_rows), keys.shape[1])
             yield pa.RecordBatch.from_arrays([pa.array(keys.ravel()), b.column(0).take(pa.array(rows))], names=["_key", "_doc"])
 
-    return reps.select("_doc", *(f"_l{i}" for i in range(lanes))).mapInArrow(run, f"_key bigint, _doc {id_type}")
+    return reps.select("_doc", *(f"_l{i}" for i in range(lanes))).mapInArrow(served(run), f"_key bigint, _doc {id_type}")
 
 
 def _distance(a: str, b: str):
@@ -265,7 +266,7 @@ def confirm(pairs: DataFrame, texts: DataFrame, words: int, percent: int) -> Dat
                 kind = part.schema.field(0).type
                 yield pa.RecordBatch.from_arrays([pa.array(left, kind), pa.array(right, kind)], names=["_a", "_b"])
 
-    return rows.mapInArrow(run, f"_a {id_type}, _b {id_type}")
+    return rows.mapInArrow(served(run), f"_a {id_type}, _b {id_type}")
 
 
 def tokens_of(texts: DataFrame, words: int) -> DataFrame:
@@ -281,7 +282,7 @@ def tokens_of(texts: DataFrame, words: int) -> DataFrame:
                 hashes = np.concatenate(sets).view(np.int64)
                 yield pa.RecordBatch.from_arrays([part.column(0).take(pa.array(rows)), pa.array(sizes[rows]), pa.array(hashes)], names=["_doc", "_n", "_h"])
 
-    return texts.select("_id", "_text").mapInArrow(run, f"_doc {id_type}, _n bigint, _h bigint")
+    return texts.select("_id", "_text").mapInArrow(served(run), f"_doc {id_type}, _n bigint, _h bigint")
 
 
 def residual_pairs(residue: DataFrame, tokens: DataFrame, percent: int) -> DataFrame:

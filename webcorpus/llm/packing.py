@@ -25,7 +25,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from webcorpus.llm.common import materialise, text_slices
+from webcorpus.llm.common import kept, materialise, served, text_slices
 
 WINDOW, END_ID, CACHE_ENTRIES = 2048, 1, 250_000
 #: Letters that stay single under NFC and lower case to one letter each, with at most one mark.
@@ -101,6 +101,7 @@ class ChunkTokenizer:
 
 
 _tokenizers: dict[str, ChunkTokenizer] = {}
+kept[__name__] = _tokenizers.clear
 
 
 def tokenizer(path: str) -> ChunkTokenizer:
@@ -127,7 +128,7 @@ def tokenised(df: DataFrame, path: str, text_col: str, id_col: str, end_id: int)
                 parts = pa.array(np.full(len(ids), part, np.int64))
                 yield pa.RecordBatch.from_arrays([some.column(0), parts, pa.array(starts), pa.array(n), pa.array(ids, pa.binary())], names=["_id", "_part", "_start", "_n", "_ids"])
 
-    return narrow.mapInArrow(run, f"_id {id_type}, _part bigint, _start bigint, _n bigint, _ids binary")
+    return narrow.mapInArrow(served(run), f"_id {id_type}, _part bigint, _start bigint, _n bigint, _ids binary")
 
 
 def partition_offsets(tokens: DataFrame) -> DataFrame:
@@ -181,7 +182,7 @@ def pack(
         return pa.RecordBatch.from_arrays(columns, names=names)
 
     schema = f"{id_col} {id_type}, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, `offset` bigint" + ", token_ids array<int>" * with_ids
-    return placed.mapInArrow(run, schema)
+    return placed.mapInArrow(served(run), schema)
 
 
 def padding_report(pieces: DataFrame, window: int = WINDOW) -> DataFrame:

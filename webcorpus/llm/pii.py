@@ -25,7 +25,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from webcorpus.llm.common import over_texts, text_slices
+from webcorpus.llm.common import over_texts, served, text_slices
 
 KINDS = ("email", "ip", "card", "phone")
 WINDOW, HOP, HIDDEN = 96, 48, 16
@@ -499,4 +499,4 @@ def mask_personal_data(df: DataFrame, net: Tagger, text_col: str = "text", lengt
                     columns[length_at] = pa.array([None if t is None else len(t) for t in new], part.schema.field(length_at).type)
                 yield pa.RecordBatch.from_arrays(columns, schema=part.schema)
 
-    return df.mapInArrow(run, df.schema)
+    return df.mapInArrow(served(run), df.schema)

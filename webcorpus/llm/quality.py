@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from webcorpus.llm.common import crc32_of_id, over_texts, text_slices
+from webcorpus.llm.common import crc32_of_id, over_texts, served, text_slices
 
 FILTERS, WIDTH, STRIDE, CHUNK, HOP = 16, 16, 1, 512, 448
 LAGS, REPEAT_SCALE = 32, 4.0
@@ -203,4 +203,4 @@ def keep_good(df: DataFrame, net: ByteConvNet, threshold: float = 0.3, text_col:
                 score = net.scores([(t or "").encode("utf-8", "surrogatepass") for t in part.column(at).to_pylist()])
                 yield part.filter(pa.array(score >= threshold))
 
-    return df.mapInArrow(run, df.schema)
+    return df.mapInArrow(served(run), df.schema)
