@@ -429,6 +429,38 @@ def test_bpe_tree_equals_the_library_and_is_a_monoid():
         assert fresh.join((), x) == x == fresh.join(x, ()) and fresh.decode(x) == a
 
 
+def test_bpe_nodes_are_shared_by_words_with_one_beginning():
+    """A word that differs from a known one only after its first eight bytes takes two joins at most, not one per byte."""
+    import tiktoken
+
+    path, pattern = queries.vocabulary("byte_bpe_multi_50k.tiktoken"), queries.splitting_pattern()
+    tree = byte_bpe.BytePairTree(byte_bpe.load_ranks(path), pattern)
+    library = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=tree.ranks, special_tokens={})
+    assert list(tree.encode_piece(b" zqxjkvwyq")) == library.encode_ordinary(" zqxjkvwyq")
+    joins = tree.joins
+    assert list(tree.encode_piece(b" zqxjkvwzz")) == library.encode_ordinary(" zqxjkvwzz")
+    assert 1 <= tree.joins - joins <= 2
+
+
+def test_bpe_chunks_with_loose_spaces_are_not_mixed_up_with_kept_ones(monkeypatch):
+    import tiktoken
+
+    path, pattern = queries.vocabulary("byte_bpe_multi_50k.tiktoken"), queries.splitting_pattern()
+    tree = byte_bpe.BytePairTree(byte_bpe.load_ranks(path), pattern)
+    library = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=tree.ranks, special_tokens={})
+    monkeypatch.setattr(byte_bpe, "CACHE_ENTRIES", 7)  # every cache turns over and over
+    rng = random.Random(3)
+    parts = ["word", "wört,###", "b\n", "\nb", "b", "", "\x1f", "\u3000x", "x\u00a0", "don't", "'s", "'", "a\n\nb", "中文", "9.5", "w" * 70, "\n", "d'###", "été***"]
+    for _ in range(1500):
+        text = " ".join(rng.choice(parts) for _ in range(rng.randint(0, 12)))
+        want = library.encode_ordinary(text)
+        rows = tree.rows(text)
+        assert ",".join(r[0] for r in rows) == ",".join(map(str, want)) and sum(r[1] for r in rows) == len(want)
+        assert b"".join(r[2] for r in rows) == text.encode()
+        kept = [*tree._chunks[0], *tree._chunks[1]]
+        assert all(k == k.strip() and 0 < len(k) <= byte_bpe.KEPT_CHARS for k in kept)
+
+
 def test_wrapped_and_commented_licences_are_found(spark):
     import textwrap
 
