@@ -429,6 +429,25 @@ def test_bpe_tree_equals_the_library_and_is_a_monoid():
         assert fresh.join((), x) == x == fresh.join(x, ()) and fresh.decode(x) == a
 
 
+def test_packing_looks_words_with_runs_of_marks_up_by_their_parts(monkeypatch):
+    """Letters with marks after them never go through the whole tokenizer again, and come out as it would give them."""
+    from tokenizers import Tokenizer
+
+    path = queries.vocabulary("word_bpe_49k.json")
+    tok, plain = packing.ChunkTokenizer(path), Tokenizer.from_file(path)
+    rng = random.Random(5)
+    marks = [c for c in map(chr, range(33, 127)) if not c.isalnum()]
+    words = ["Straße", "été", "L", "don", "it", "re", "ÀÉÎ", "word", "zqxj", "s"]
+    chunks = [rng.choice(words) + "".join(rng.choice(marks) for _ in range(rng.choice((0, 1, 1, 2, 3, 9, 64, 65)))) for _ in range(3000)]
+    want = [np.array(plain.encode(c, add_special_tokens=False).ids, tok.dtype).tobytes() for c in chunks]
+    monkeypatch.setattr(packing, "CACHE_ENTRIES", 8)
+    assert [x for some in (chunks[i : i + 5] for i in range(0, 3000, 5)) for x in tok.encode(some)] == want
+    seen = []
+    monkeypatch.setattr(tok, "_learn_whole", seen.extend)
+    tok._learn(["fresh###", "Fresh&&&", "fresh!"])
+    assert seen == []
+
+
 def test_bpe_nodes_are_shared_by_words_with_one_beginning():
     """A word that differs from a known one only after its first eight bytes takes two joins at most, not one per byte."""
     import tiktoken

@@ -28,8 +28,8 @@ from pyspark.sql import functions as F
 from webcorpus.llm.common import kept, materialise, served, text_slices
 
 WINDOW, END_ID, CACHE_ENTRIES = 2048, 1, 250_000
-#: Letters that stay single under NFC and lower case to one letter each, with at most one mark.
-PLAIN_WORD = re.compile(r"([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,]?)")
+#: Letters that stay single under NFC and lower case to one letter each, with a run of marks.
+PLAIN_WORD = re.compile(r"([A-Za-zÀ-ÖØ-öø-ÿ]+)([!-/:-@\[-`{-~]{0,64})")
 
 
 class ChunkTokenizer:
@@ -48,20 +48,25 @@ class ChunkTokenizer:
         hidden = [b for b in range(256) if b not in shown]
         self.written = {chr(b): chr(b) for b in shown} | {chr(b): chr(256 + i) for i, b in enumerate(hidden)}
         self.words: dict[str, bytes] = {}
-        self.marks = {m: self._whole(m) for m in ("", ".", ",")}
+        self.old_words: dict[str, bytes] = {}
+        self.marks: dict[str, bytes] = {}
+        width = np.dtype(self.dtype).itemsize
+        self.code = [i.to_bytes(width, "little") for i in range(1 << 8 * width if width == 2 else self.tokenizer.get_vocab_size())]
 
     def _splits_words_off(self) -> bool:
         """True if a run of letters and a following mark are pieces of their own, so that the merges apply to each."""
-        return all(self._whole(a) + self._whole(b) == self._whole(a + b) for a in ("tests", "Été", "x") for b in (".", ","))
+        return all(self._whole(a) + self._whole(b) == self._whole(a + b) for a in ("tests", "Été", "x") for b in (".", ",", "'", "###", "<|", ".'-_"))
 
     def _whole(self, text: str) -> bytes:
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, self.dtype).tobytes()
 
     def _learn(self, chunks: list[str]) -> None:
-        """Letters with at most one mark after them go straight to the merges; the rest through the whole tokenizer."""
-        rest, merges, words = [], self.tokenizer.model.tokenize, self.words
-        if len(words) >= CACHE_ENTRIES:
-            words.clear()
+        """Letters with nothing but marks after them go straight to the merges; the rest through the whole tokenizer."""
+        if len(self.words) >= CACHE_ENTRIES // 2:
+            self.old_words, self.words = self.words, {}
+        if len(self.marks) >= CACHE_ENTRIES // 2:
+            self.marks.clear()
+        rest, merges, words, old_words, marks, code = [], self.tokenizer.model.tokenize, self.words, self.old_words, self.marks, self.code
         for chunk in chunks:
             m = self.plain.fullmatch(chunk)
             if m is None:
@@ -70,9 +75,16 @@ class ChunkTokenizer:
             word = m[1].lower()
             ids = words.get(word)
             if ids is None:
+                ids = words[word] = old_words.get(word, b"")
+            if not ids:
                 as_bytes = word if word.isascii() else "".join(map(self.written.__getitem__, word.encode().decode("latin-1")))
-                ids = words[word] = np.array([t.id for t in merges(as_bytes)], self.dtype).tobytes()
-            self.new[chunk] = ids + self.marks[m[2]]
+                ids = words[word] = b"".join([code[t.id] for t in merges(as_bytes)])
+            run = m[2]
+            if run:
+                if run not in marks:
+                    marks[run] = self._whole(run)
+                ids += marks[run]
+            self.new[chunk] = ids
         self._learn_whole(rest)
 
     def _learn_whole(self, chunks: list[str]) -> None:
@@ -87,9 +99,7 @@ class ChunkTokenizer:
         split = [t.replace("\n", " ").split(" ") for t in texts]
         new, old = self.new, self.old
         missing = []
-        for chunk in set().union(*split):
-            if chunk in new:
-                continue
+        for chunk in set().union(*split).difference(new):
             got = old.get(chunk)
             if got is None:
                 missing.append(chunk)
